@@ -18,8 +18,8 @@ same document and smaller start) is removed, whatever else is removed. Steps:
 Equality of cells rests on 64-bit anchor and 64-bit content hashes together; windows of cells
 that differ are compared by the suffix order of their bytes.
 
-Edge cases: a null text counts as empty; texts shorter than the window are kept whole; tied rows
-with one id are told apart by nothing, so ids must be unique; an empty table gives no rows.
+Edge cases: a null text counts as empty; texts shorter than the window are kept whole; ids must be
+unique (a null id is one more id); an empty table gives no rows.
 Extra columns are carried by `strip_repeats` and may have any name.
 """
 
@@ -188,12 +188,20 @@ def _sort_shard(window: int, memory: int):
     return run
 
 
+NO_ID = -(1 << 63)
+
+
+def _keyed(docs: DataFrame) -> DataFrame:
+    """(doc_id, text) with an id that cannot be null, so that both joins with the texts share one exchange."""
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), "text")
+
+
 def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memory: int = 96 << 20) -> DataFrame:
     """docs(doc_id, text) -> (doc_id, start, count): byte spans to remove; they may overlap."""
     if not 0 < gram <= window:
         raise ValueError("the gram must fit the window")
     spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    docs = _keyed(docs)
     cells = docs.mapInArrow(_find_cells(window, gram), CELLS)
     same = Window.partitionBy("anchor", "content").orderBy("doc_id", "start")
     shared = Window.partitionBy("anchor")
@@ -269,18 +277,19 @@ def _strip(batches):
 
 def digest_repeats(docs: DataFrame, **options) -> DataFrame:
     """One row per document: sizes before and removed, spans, and the hash of what is kept."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return _with_spans(docs, repeated_spans(docs, **options)).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    docs = _keyed(docs)
+    out = _with_spans(docs, repeated_spans(docs, **options)).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return out.withColumn("doc_id", F.nullif(F.col("doc_id"), F.lit(NO_ID)))
 
 
 def strip_repeats(docs: DataFrame, **options) -> DataFrame:
     """docs with the repeats cut out of `text` (broken characters at a cut go too); other columns as they were."""
     names = docs.columns
-    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    plain = _keyed(docs)
     spans = repeated_spans(plain, **options).groupBy("doc_id").agg(F.collect_list(F.struct("start", "count")).alias("spans"))
     done = plain.join(spans, "doc_id").select("doc_id", "text", "spans").mapInArrow(_strip, "doc_id long, stripped string")
     done = done.select(F.col("doc_id").alias("__id"), F.col("stripped").alias("__stripped"))
-    joined = docs.join(done, F.col("doc_id") == F.col("__id"), "left")
+    joined = docs.join(done, F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)) == F.col("__id"), "left")
     return joined.withColumn("text", F.coalesce("__stripped", "text")).select(*[f"`{c}`" for c in names])
 
 

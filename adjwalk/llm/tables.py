@@ -27,10 +27,11 @@ def shared_folder(spark: SparkSession, purpose: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise df in the shared folder, so that a lost executor never needs its lineage."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+def cut(df: DataFrame, purpose: str = "cut") -> DataFrame:
+    """Write df as a table in the shared folder and read it again: a lost executor never needs its lineage."""
+    path = shared_folder(df.sparkSession, purpose)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def width(spark: SparkSession) -> int:
