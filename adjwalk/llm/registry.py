@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from adjwalk.llm import suffix_dedup
+from adjwalk.llm import source_mix, suffix_dedup, url_filter
 
 MODULES = {
     "op1_suffix_dedup": suffix_dedup,
+    "op6_source_mix": source_mix,
+    "op10_url_trie": url_filter,
 }
 
 
