@@ -20,6 +20,9 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
+NOT_WORD = np.ones(256, bool)  # all but ASCII letters, digits and the bytes of other characters
+for _lo, _hi in ((48, 58), (65, 91), (97, 123), (128, 256)):
+    NOT_WORD[_lo:_hi] = False
 _powers = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
 
 
@@ -80,13 +83,13 @@ def range_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarr
     return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
 
 
-def word_bounds(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end and row of each maximal run of bytes other than 0x20 and 0x09-0x0D."""
+def word_bounds(buf: np.ndarray, offs: np.ndarray, between: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Start, end and row of each maximal run of bytes that don't stand between words."""
     n = len(buf)
     if not n:
         none = np.zeros(0, np.int64)
         return none, none, none
-    solid = ~SPACE[buf]
+    solid = ~between[buf]
     edge = np.zeros(n + 1, bool)
     edge[offs] = True
     before = np.empty(n, bool)
@@ -98,10 +101,10 @@ def word_bounds(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return start, end, np.searchsorted(offs[1:], start, side="right")
 
 
-def word_hashes(buf: np.ndarray, offs: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """(hash, row) of every word, in order."""
-    buf = LOWER[buf] if lower else buf
-    start, end, row = word_bounds(buf, offs)
+def word_hashes(buf: np.ndarray, offs: np.ndarray, between: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, row) of every word with A-Z in lower case, in order."""
+    buf = LOWER[buf]
+    start, end, row = word_bounds(buf, offs, between)
     if not len(start):
         return np.zeros(0, np.uint64), row
     return range_hash(prefix_sums(buf), start, end), row
@@ -129,10 +132,10 @@ def shingle_sets(buf: np.ndarray, offs: np.ndarray, size: int) -> list[np.ndarra
             s = np.sort(grams[lo : hi - size + 1])
             out.append(s[np.concatenate(([True], s[1:] != s[:-1]))])
         elif hi > lo:
-            whole = U(hi - lo) * U(0xD6E8FEB86659FD93)
+            whole = np.full(1, hi - lo, np.uint64) * U(0xD6E8FEB86659FD93)
             for j in range(lo, hi):
-                whole = whole + words[j] * _PLACES[j - lo]
-            out.append(mix(np.array([whole], np.uint64)))
+                whole += words[j : j + 1] * _PLACES[j - lo]
+            out.append(mix(whole))
         else:
             out.append(np.zeros(0, np.uint64))
     return out

@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
-from adjwalk.llm import source_mix, suffix_dedup, url_filter
+from adjwalk.llm import decontaminate, jaccard_join, rule_ensemble, source_mix, suffix_dedup, url_filter, vector_search, warc
 
 MODULES = {
     "op1_suffix_dedup": suffix_dedup,
+    "op2_warc": warc,
+    "op3_vector_search": vector_search,
+    "op4_jaccard_join": jaccard_join,
     "op6_source_mix": source_mix,
+    "op8_rule_ensemble": rule_ensemble,
+    "op9_decontaminate": decontaminate,
     "op10_url_trie": url_filter,
 }
 
