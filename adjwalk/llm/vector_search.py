@@ -251,7 +251,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, rerank: int = RER
     if model is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     shared = spark.sparkContext.broadcast(model)
-    probes = max(min(4, len(model.centroids)), math.ceil(probed * len(model.centroids)))
+    probes = max(min(16, len(model.centroids)), math.ceil(probed * len(model.centroids)))
     index = cut(vectors.select("vec_id", "embedding").mapInArrow(_index(shared), "vec_id long, cell int, code binary, vector binary"), "index")
     asked = queries.select("query_id", "embedding").mapInArrow(_probes(shared, probes), "query_id long, cells array<int>, query binary")
     asked = cut(asked, "queries")
