@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.components import components
-from adjwalk.llm.tables import cut, table, width
+from adjwalk.llm.tables import cut, small_batches, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
@@ -231,7 +231,8 @@ def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t:
     texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)).alias("id"), "text")
     full = named.join(texts.select(F.col("id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a")
     full = full.join(texts.select(F.col("id").alias("doc_b"), F.col("text").alias("text_b")), "doc_b")
-    return full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long")
+    with small_batches(docs.sparkSession):
+        return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction = THRESHOLD) -> DataFrame:
@@ -271,7 +272,7 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     fits = lambda small, large: F.col(small).cast("long") * t.denominator >= F.col(large).cast("long") * t.numerator
     chained = shared.where((F.col("place") < FIRST) & F.col("before").isNotNull()).where(fits("before_n", "n"))
     chained = cut(chained.select(F.least("sig", "before").alias("u"), F.greatest("sig", "before").alias("v")).distinct(), "pairs")
-    links = cut(_verify(chained, people, docs, size, t), "links")
+    links = _verify(chained, people, docs, size, t)
     joined = components(links)
 
     # Pairs across components: lists that still meet in two of them.
