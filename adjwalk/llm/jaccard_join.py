@@ -16,9 +16,9 @@ elements among the first few plus one.
 is a valid order, so it moves cost, never results.
 
 Only connectivity is asked for, so a group of many near copies is never expanded into all pairs:
-first each list is chained in order of size over the first three elements, chained pairs are
-verified on whole texts and joined into components; then only pairs of different components that
-share list entries, and share enough of them, are verified. What is left out is provably below
+first each list is chained over the first elements of its sets, chained pairs are verified on
+whole texts and joined into components; then only pairs of different components that meet early
+enough in both prefixes, and share enough of them, are verified. What is left out is provably below
 the threshold or already connected.
 
 Edge cases: null, empty and blank texts have empty sets, linked with nothing; fewer words than
@@ -28,6 +28,7 @@ rows; extra columns play no part. Ids must be unique and not null.
 
 from __future__ import annotations
 
+import math
 from collections import Counter
 from fractions import Fraction
 
@@ -38,7 +39,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.components import components
-from adjwalk.llm.tables import cut, small_batches, table, width
+from adjwalk.llm.tables import cut, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
@@ -231,8 +232,7 @@ def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t:
     texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)).alias("id"), "text")
     full = named.join(texts.select(F.col("id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a")
     full = full.join(texts.select(F.col("id").alias("doc_b"), F.col("text").alias("text_b")), "doc_b")
-    with small_batches(docs.sparkSession):
-        return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
+    return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction = THRESHOLD) -> DataFrame:
@@ -259,7 +259,10 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
 
     listed = docs.mapInArrow(_entries(size, t, light, frequent), "element long, sig long, n int, place int, single boolean").repartition(width(spark), "element")
     by = Window.partitionBy("element")
-    chain = by.orderBy("n", "sig")
+    # Neighbours of a list are of like size and otherwise in an order of its own, so that a group
+    # of near copies is chained in another order by each element that it shares.
+    step = F.floor(F.ln("n") * F.lit(2 / -math.log(t)))
+    chain = by.orderBy(step, F.xxhash64("sig", "element"), "sig")
     shared = (
         listed.withColumn("before", F.lag("sig").over(chain))
         .withColumn("before_n", F.lag("n").over(chain))
@@ -269,26 +272,38 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
         .drop("least", "most")
     )
     shared = cut(shared, "lists")
-    fits = lambda small, large: F.col(small).cast("long") * t.denominator >= F.col(large).cast("long") * t.numerator
-    chained = shared.where((F.col("place") < FIRST) & F.col("before").isNotNull()).where(fits("before_n", "n"))
+    fits = F.least("n", "before_n").cast("long") * t.denominator >= F.greatest("n", "before_n").cast("long") * t.numerator
+    chained = shared.where((F.col("place") < FIRST) & F.col("before").isNotNull()).where(fits)
     chained = cut(chained.select(F.least("sig", "before").alias("u"), F.greatest("sig", "before").alias("v")).distinct(), "pairs")
     links = _verify(chained, people, docs, size, t)
     joined = components(links)
 
-    # Pairs across components: lists that still meet in two of them.
-    placed = shared.drop("before", "before_n", "place").join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    open_lists = placed.withColumn("low", F.min("component").over(by)).withColumn("high", F.max("component").over(by)).where("low <> high").drop("low", "high")
-    a = open_lists.select("element", "single", F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("component").alias("cu"))
-    b = open_lists.select("element", F.col("single").alias("single_v"), F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("component").alias("cv"))
+    # Pairs across components, in lists that still meet in two of them. The first common element of
+    # two similar sets stands, in each, before more places than the set can miss; and in one of them
+    # (not in the larger alone) before what it can miss of a set of its own size: so of every pair one
+    # entry is shallow. A group that shares only what all its sets have further back makes no pair.
+    up = lambda x, y: -F.floor(-(x / y))
+    need = lambda a, b: up((F.col(a) + F.col(b)).cast("long") * t.numerator, F.lit(t.numerator + t.denominator))
+    shallow = ~F.col("single") | (F.col("place") <= F.col("n") - need("n", "n"))
+    placed = shared.drop("before", "before_n").join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+    placed = placed.withColumn("shallow", shallow).withColumn("low", F.min("component").over(by)).withColumn("high", F.max("component").over(by))
+    placed = placed.where("low <> high").drop("low", "high")
+    a = placed.where("shallow").select("element", "single", F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
+    b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
     heavy_pair = ~F.col("single") | (F.greatest("nu", "nv") > light)
-    met = a.join(b, "element").where("single = single_v and u < v and cu <> cv").where(heavy_pair)
+    near = ~F.col("single") | ((F.col("pu") <= F.col("nu") - need("nu", "nv")) & (F.col("pv") <= F.col("nv") - need("nu", "nv")))
+    met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & ((F.col("u") < F.col("v")) | ~F.col("shallow")) & heavy_pair & near)
     met = met.where(F.least("nu", "nv").cast("long") * t.denominator >= F.greatest("nu", "nv").cast("long") * t.numerator)
-    met = met.groupBy("u", "v", "nu", "nv", "single").agg(F.count(F.lit(1)).alias("common"))
-    up = lambda x, y: -F.floor(-(x / y))
-    need = up((F.col("nu") + F.col("nv")).cast("long") * t.numerator, F.lit(t.numerator + t.denominator))
-    missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - F.col("common") <= F.col(n) - need
-    # One of the two prefixes ends first, and all of it is compared: what it misses must be affordable.
-    left = met.where(~F.col("single") | missing("nu") | missing("nv")).select("u", "v").distinct().join(chained, ["u", "v"], "left_anti")
+    swap = F.col("u") > F.col("v")
+    met = met.select(*[F.when(swap, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("u", "v", "u"), ("v", "u", "v"), ("nu", "nv", "nu"), ("nv", "nu", "nv"))])
+    met = cut(met.distinct().join(chained, ["u", "v"], "left_anti"), "met")
+    # One of the two whole prefixes ends first in the order: what it misses of the other must be affordable.
+    asked = met.select(F.explode(F.array("u", "v")).alias("sig")).distinct()
+    heads = shared.where("single").join(asked, "sig", "left_semi").groupBy("sig").agg(F.collect_list("element").alias("head"))
+    full = met.join(heads.select(F.col("sig").alias("u"), F.col("head").alias("hu")), "u", "left").join(heads.select(F.col("sig").alias("v"), F.col("head").alias("hv")), "v", "left")
+    common = F.size(F.array_intersect("hu", "hv"))
+    missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - common <= F.col(n) - need("nu", "nv")
+    left = full.where((F.greatest("nu", "nv") <= light) | missing("nu") | missing("nv")).select("u", "v")
     more = _verify(cut(left, "pairs"), people, docs, size, t)
     joined = cut(components(links.unionByName(more)), "components")
 
