@@ -4,12 +4,29 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+BATCH = 8 << 20
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most BATCH bytes: rows hold whole texts, and each is copied several times on its way.
+
+    A runtime setting of the session, lowered where it is larger and left so, because queries are
+    run after they are made.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(name, "64m")
+    unit = {"b": 1, "k": 1 << 10, "m": 1 << 20, "g": 1 << 30}
+    size = int(now[:-1]) * unit[now[-1].lower()] if not now.lstrip("-").isdigit() else int(now)
+    if size <= 0 or size > BATCH:
+        spark.conf.set(name, f"{BATCH}b")
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    bound_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -30,23 +47,12 @@ def shared_folder(spark: SparkSession, purpose: str) -> str:
 
 def cut(df: DataFrame, purpose: str = "cut") -> DataFrame:
     """Write df as a table in the shared folder and read it again: a lost executor never needs its lineage."""
+    bound_batches(df.sparkSession)
     path = shared_folder(df.sparkSession, purpose)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-@contextmanager
-def small_batches(spark: SparkSession, size: str = "8m"):
-    """Arrow batches of at most `size` while an eager step runs, for rows that hold several texts."""
-    name = "spark.sql.execution.arrow.maxBytesPerBatch"
-    before = spark.conf.get(name)
-    spark.conf.set(name, size)
-    try:
-        yield
-    finally:
-        spark.conf.set(name, before)
-
-
 def width(spark: SparkSession) -> int:
     """Partitions for an explicit deal by key: the session's own shuffle width."""
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
