@@ -17,8 +17,9 @@ is a valid order, so it moves cost, never results.
 
 Only connectivity is asked for, so a group of many near copies is never expanded into all pairs:
 first each list is chained over the first elements of its sets, chained pairs are verified on
-whole texts and joined into components; then only pairs of different components that meet early
-enough in both prefixes, and share enough of them, are verified. What is left out is provably below
+whole texts and joined into components; then sets are compared with the hub of each list that
+still meets in two components; then only pairs of different components that meet early enough
+in both prefixes, and share enough of them, are verified. What is left out is provably below
 the threshold or already connected.
 
 Edge cases: null, empty and blank texts have empty sets, linked with nothing; fewer words than
@@ -276,33 +277,46 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     chained = shared.where((F.col("place") < FIRST) & F.col("before").isNotNull()).where(fits)
     chained = cut(chained.select(F.least("sig", "before").alias("u"), F.greatest("sig", "before").alias("v")).distinct(), "pairs")
     links = _verify(chained, people, docs, size, t)
-    joined = components(links)
 
-    # Pairs across components, in lists that still meet in two of them. The first common element of
-    # two similar sets stands, in each, before more places than the set can miss; and in one of them
-    # (not in the larger alone) before what it can miss of a set of its own size: so of every pair one
-    # entry is shallow. A group that shares only what all its sets have further back makes no pair.
+    # The first common element of two similar sets stands, in each, before more places than the set
+    # can miss; and in one of them before what it can miss of a set of its own size: so of every pair
+    # one entry is shallow. A group that shares only what all its sets have further back makes no pair.
     up = lambda x, y: -F.floor(-(x / y))
-    need = lambda a, b: up((F.col(a) + F.col(b)).cast("long") * t.numerator, F.lit(t.numerator + t.denominator))
-    shallow = ~F.col("single") | (F.col("place") <= F.col("n") - need("n", "n"))
-    placed = shared.drop("before", "before_n").join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    placed = placed.withColumn("shallow", shallow).withColumn("low", F.min("component").over(by)).withColumn("high", F.max("component").over(by))
-    placed = placed.where("low <> high").drop("low", "high")
+    need = lambda a, b: up((a + b).cast("long") * t.numerator, F.lit(t.numerator + t.denominator))
+    entries = shared.drop("before", "before_n").withColumn("shallow", ~F.col("single") | (F.col("place") <= F.col("n") - need(F.col("n"), F.col("n"))))
+
+    def can_meet(n, place, m, other):
+        early = ~F.col("single") | ((F.greatest(n, m) > light) & (place <= n - need(n, m)) & (other <= m - need(n, m)))
+        return early & (F.least(n, m).cast("long") * t.denominator >= F.greatest(n, m).cast("long") * t.numerator)
+
+    def open_lists(joined: DataFrame) -> DataFrame:
+        """Entries of the lists that meet in two components."""
+        placed = entries.join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+        return placed.withColumn("low", F.min("component").over(by)).withColumn("high", F.max("component").over(by)).where("low <> high").drop("low", "high")
+
+    # A set with few elements of its own stands early in the lists of what its family shares: it is
+    # the one to link the others to.
+    hub = open_lists(components(links)).withColumn("hub", F.min(F.struct("place", "sig", "n", "component")).over(by))
+    near_hub = (F.col("sig") != F.col("hub.sig")) & (F.col("component") != F.col("hub.component")) & can_meet(F.col("n"), F.col("place"), F.col("hub.n"), F.col("hub.place"))
+    to_hub = hub.where(near_hub).select(F.least("sig", "hub.sig").alias("u"), F.greatest("sig", "hub.sig").alias("v")).distinct()
+    to_hub = cut(to_hub.join(chained, ["u", "v"], "left_anti"), "pairs")
+    links = cut(links.unionByName(_verify(to_hub, people, docs, size, t)), "links")
+    tested = chained.unionByName(to_hub)
+
+    placed = open_lists(components(links))
     a = placed.where("shallow").select("element", "single", F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
     b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
-    heavy_pair = ~F.col("single") | (F.greatest("nu", "nv") > light)
-    near = ~F.col("single") | ((F.col("pu") <= F.col("nu") - need("nu", "nv")) & (F.col("pv") <= F.col("nv") - need("nu", "nv")))
-    met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & ((F.col("u") < F.col("v")) | ~F.col("shallow")) & heavy_pair & near)
-    met = met.where(F.least("nu", "nv").cast("long") * t.denominator >= F.greatest("nu", "nv").cast("long") * t.numerator)
+    once = (F.col("u") < F.col("v")) | ~F.col("shallow")
+    met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & once & can_meet(F.col("nu"), F.col("pu"), F.col("nv"), F.col("pv")))
     swap = F.col("u") > F.col("v")
     met = met.select(*[F.when(swap, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("u", "v", "u"), ("v", "u", "v"), ("nu", "nv", "nu"), ("nv", "nu", "nv"))])
-    met = cut(met.distinct().join(chained, ["u", "v"], "left_anti"), "met")
+    met = cut(met.distinct().join(tested, ["u", "v"], "left_anti"), "met")
     # One of the two whole prefixes ends first in the order: what it misses of the other must be affordable.
     asked = met.select(F.explode(F.array("u", "v")).alias("sig")).distinct()
     heads = shared.where("single").join(asked, "sig", "left_semi").groupBy("sig").agg(F.collect_list("element").alias("head"))
     full = met.join(heads.select(F.col("sig").alias("u"), F.col("head").alias("hu")), "u", "left").join(heads.select(F.col("sig").alias("v"), F.col("head").alias("hv")), "v", "left")
     common = F.size(F.array_intersect("hu", "hv"))
-    missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - common <= F.col(n) - need("nu", "nv")
+    missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - common <= F.col(n) - need(F.col("nu"), F.col("nv"))
     left = full.where((F.greatest("nu", "nv") <= light) | missing("nu") | missing("nv")).select("u", "v")
     more = _verify(cut(left, "pairs"), people, docs, size, t)
     joined = cut(components(links.unionByName(more)), "components")
