@@ -6,7 +6,7 @@
 2. Pairs. Pages of one host are ordered by path inside each directory and leading characters of the
    name; a page is paired with the one before it (the first with the one after it), and pages
    left alone are paired the same way in the directory, then on the host. Only ids and paths are dealt for that, and only line
-   hashes of the partner reach a page.
+   hashes of the partner reach a page, if it is one that they can change (see 3).
 3. Differences. The two pages' lines are aligned by their longest common subsequence, and shared
    lines are template: they are deleted. A page that declares its article (`article`, `main`)
    keeps the lines declared, shared or not, because copies of an article and common passages
@@ -139,42 +139,36 @@ def _hashes(lines: list[str]) -> np.ndarray:
     return np.array([xxhash.xxh3_64_intdigest(x) for x in lines], np.uint64).view(np.int64)
 
 
+def _rows(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Lengths of the longest common subsequences of a and each beginning of b."""
+    row = np.zeros(len(b) + 1, np.int32)
+    for x in a:
+        row[1:] = np.maximum.accumulate(np.maximum(row[1:], row[:-1] + (b == x)))
+    return row
+
+
 def common(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Mask of a longest common subsequence of a and b in a; memory and time by the smaller differing middle."""
+    """Mask of a longest common subsequence of a and b in a, by halving: memory grows with the lengths, not their product."""
     mask = np.zeros(len(a), bool)
-    lo = 0
-    while lo < min(len(a), len(b)) and a[lo] == b[lo]:
-        lo += 1
-    hi = 0
-    while hi < min(len(a), len(b)) - lo and a[len(a) - 1 - hi] == b[len(b) - 1 - hi]:
-        hi += 1
-    mask[:lo] = True
-    mask[len(a) - hi :] = hi > 0
-    place = np.arange(lo, len(a) - hi)
-    there = np.isin(a[place], b[lo : len(b) - hi])
-    place, other = place[there], b[lo : len(b) - hi]
-    other = other[np.isin(other, a[place])]
-    # Matches in order of a, places in b falling: a longest rising sequence of b places is a common subsequence.
-    spots: dict[int, list[int]] = {}
-    for j, v in enumerate(other.tolist()):
-        spots.setdefault(v, []).append(j)
-    from bisect import bisect_left
-
-    tails: list[int] = []
-    nodes: list[tuple] = []
-    for i in place.tolist():
-        for j in reversed(spots[int(a[i])]):
-            k = bisect_left(tails, j)
-            node = (i, nodes[k - 1] if k else None)
-            if k == len(tails):
-                tails.append(j)
-                nodes.append(node)
-            else:
-                tails[k], nodes[k] = j, node
-    node = nodes[-1] if nodes else None
-    while node is not None:
-        mask[node[0]] = True
-        node = node[1]
+    work = [(0, len(a), 0, len(b))]
+    while work:
+        lo, hi, left, right = work.pop()
+        while lo < hi and left < right and a[lo] == b[left]:
+            mask[lo] = True
+            lo, left = lo + 1, left + 1
+        while lo < hi and left < right and a[hi - 1] == b[right - 1]:
+            mask[hi - 1] = True
+            hi, right = hi - 1, right - 1
+        if lo >= hi or left >= right:
+            continue
+        part = b[left:right]
+        place = lo + np.flatnonzero(np.isin(a[lo:hi], part))
+        if len(place) < 2:
+            mask[place] = True
+            continue
+        mid = (lo + hi) // 2
+        best = int(np.argmax(_rows(a[lo:mid], part) + _rows(a[mid:hi][::-1], part[::-1])[::-1]))
+        work += [(lo, mid, left, left + best), (mid, hi, left + best, right)]
     return mask
 
 
@@ -194,8 +188,10 @@ def difference(lines: list[tuple[str, bool]], own: np.ndarray, partner: np.ndarr
 
 def _lines(batches):
     for batch in batches:
-        found = [_hashes([t for t, _ in blocks(page)]) for page in batch.column(3).to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array([x.tolist() for x in found], pa.list_(pa.int64()))], ["page_id", "host", "path", "lines"])
+        found = [blocks(page) for page in batch.column(3).to_pylist()]
+        lines = pa.array([_hashes([t for t, _ in x]).tolist() for x in found], pa.list_(pa.int64()))
+        declared = pa.array([any(d for _, d in x) for x in found], pa.bool_())
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), lines, declared], ["page_id", "host", "path", "lines", "declared"])
 
 
 def partners(pages: DataFrame) -> DataFrame:
@@ -231,8 +227,9 @@ def extract(pages: DataFrame) -> DataFrame:
     pages = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html")
     host = F.lower(F.regexp_extract(url, r"://([^/?#]*)", 1)).alias("host")
     path = F.regexp_extract(url, r"://[^/?#]*([^?#]*)", 1).alias("path")
-    lines = cut(pages.select("page_id", host, path, "html").mapInArrow(_lines, "page_id long, host string, path string, lines array<long>"), "lines")
+    lines = cut(pages.select("page_id", host, path, "html").mapInArrow(_lines, "page_id long, host string, path string, lines array<long>, declared boolean"), "lines")
     pairs = partners(lines.select("page_id", "host", "path"))
+    pairs = pairs.join(lines.where("not declared").select("page_id"), "page_id", "left_semi")
     other = pairs.join(lines.select(F.col("page_id").alias("partner_id"), "lines"), "partner_id").select(F.col("page_id").alias("__id"), "lines")
     full = pages.join(other, F.col("page_id") == F.col("__id"), "left")
     return full.select("page_id", "url", "html", "lines").mapInArrow(_extract, "page_id long, url string, text string, n_chars long")
