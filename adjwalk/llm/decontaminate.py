@@ -5,7 +5,7 @@ survives substitutions at the ignored places. Seeds of all masks are taken from
 item and from every place of every document (tokens are runs of ASCII letters, digits and
 non-ASCII characters, A-Z lowered) and joined by hash. Each hit fixes an alignment of document
 and item; along it a match counts 1 and a substitution minus `penalty`, and the best-scoring
-stretch is the overlap. With penalty 4 at least four fifths of its tokens agree. A document is
+stretch is the overlap. With penalty 3 at least three quarters of its tokens agree. A document is
 contaminated by an item if the overlap has `least` tokens (all, of a shorter item).
 
 The benchmark side is broadcast in blocks of at most `block` tokens, each scanned against all
@@ -30,7 +30,7 @@ from adjwalk.llm import octets
 from adjwalk.llm.tables import table
 
 MASKS = ("110111", "1101011", "11100101")
-LEAST, PENALTY, BLOCK, PIECE, CHUNK = 10, 4, 1_000_000, 1 << 20, 1 << 15
+LEAST, PENALTY, BLOCK, PIECE, CHUNK = 10, 3, 1_000_000, 1 << 20, 1 << 15
 MAP = 22
 U = np.uint64
 _PLACES = np.random.default_rng(5).integers(1, 1 << 63, 64, dtype=np.uint64) | U(1)
