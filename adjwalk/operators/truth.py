@@ -21,9 +21,12 @@ def variants(tokens: DataFrame, bases: DataFrame, m: int, *keys: str) -> DataFra
     return marked.withColumn("unit", F.when(F.col("__b") == 1, F.concat_ws("~", "unit", F.pmod(_draw(*keys), F.lit(m)).cast("string"))).otherwise(F.col("unit"))).drop("__b")
 
 
-def successors(tokens: DataFrame, bases: DataFrame, m: int, *keys: str, before: bool = False) -> DataFrame:
-    """tokens with one of m markers `unit>j` put after (before) half of the occurrences of each base."""
-    marked = tokens.join(F.broadcast(bases.select("unit", F.lit(1).alias("__b"))), "unit", "left").withColumn("__d", _draw(*keys))
+def successors(tokens: DataFrame, bases: DataFrame, m: int, *keys: str, before: bool = False, drawn: tuple[str, ...] | None = None) -> DataFrame:
+    """tokens with one of m markers `unit>j` put after (before) half of the occurrences of each base.
+
+    drawn: the keys that the draw hashes with the place (all of keys unless given).
+    """
+    marked = tokens.join(F.broadcast(bases.select("unit", F.lit(1).alias("__b"))), "unit", "left").withColumn("__d", _draw(*(drawn or keys)))
     marked = marked.where((F.col("__b") == 1) & (F.pmod("__d", F.lit(2)) == 0))
     tag = F.concat_ws("<" if before else ">", "unit", F.pmod(F.floor(F.col("__d") / 2), F.lit(m)).cast("string"))
     extra = marked.select(*keys, (F.col("pos") + (-0.5 if before else 0.5)).alias("pos"), tag.alias("unit"))

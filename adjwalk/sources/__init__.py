@@ -1 +1 @@
-
+"""Reading and writing sequences, edges and relation lists."""

@@ -124,7 +124,7 @@ def sql_z(alpha: dict[int, float], direction: str = "forward", flow: str = "flow
     if alpha.get(1):
         parts.append(f"SELECT a.gap, a.{here} AS seed, a.{there} AS node, {alpha[1]} * a.pf * a.pb AS z FROM {flow} a {only}")
     if alpha.get(2):
-        parts.append(f"SELECT a.gap, a.{here}, b.{there}, {alpha[2]} * sum(a.pf * b.pf) * sum(a.pb * b.pb) FROM {flow} a JOIN {flow} b ON a.gap = b.gap AND a.{there} = b.{here} {only} GROUP BY a.gap, a.{here}, b.{there}")
+        parts.append(f"SELECT a.gap, a.{here} AS seed, b.{there} AS node, {alpha[2]} * sum(a.pf * b.pf) * sum(a.pb * b.pb) AS z FROM {flow} a JOIN {flow} b ON a.gap = b.gap AND a.{there} = b.{here} {only} GROUP BY a.gap, a.{here}, b.{there}")
     return f"{name} AS MATERIALIZED (SELECT gap, seed, node, sum(z) AS z FROM ({' UNION ALL '.join(parts)}) GROUP BY gap, seed, node)"
 
 
