@@ -44,7 +44,7 @@ from adjwalk.llm.tables import cut, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
-FREQUENT, LOCAL = 48, 4  # an element in so many prefixes is ordered last; a task reports those it saw LOCAL times
+FREQUENT, LOCAL = 48, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
 LIGHT_MOST = 64
 FIRST = 3
 U = np.uint64
@@ -90,12 +90,12 @@ def _survey(size: int, t: Fraction):
                         seen.clear()
                     seen.add(sig)
                     sizes[min(len(s), LIGHT_MOST + 1)] += prefix(len(s), t) if len(s) > LIGHT_MOST else 1
-                    tops.append(s[: prefix(len(s), t)])
+                    tops.append(s)
             if rows:
                 yield _four(*(np.array(x, np.int64) for x in zip(*rows)))
             if tops:
                 pending.append(np.concatenate(tops))
-                if sum(map(len, pending)) > 2_000_000:
+                if sum(map(len, pending)) > 4_000_000:
                     yield from flush(totals)
         yield from flush(totals)
         if sizes:
