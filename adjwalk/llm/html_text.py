@@ -210,19 +210,30 @@ def partners(pages: DataFrame) -> DataFrame:
     return found
 
 
-def _extract(batches):
+def _parsed(batches):
+    """The text of a page that declares its article, or else all its blocks."""
+    for batch in batches:
+        found = [blocks(page) for page in batch.column(2).to_pylist()]
+        declared = [any(d for _, d in x) for x in found]
+        texts = ["\n".join(t for t, d in x if d) if done else None for x, done in zip(found, declared)]
+        left = [None if done else [t for t, _ in x] for x, done in zip(found, declared)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(left, pa.list_(pa.string()))], ["page_id", "url", "text", "blocks"])
+
+
+def _differ(batches):
     for batch in batches:
         texts = []
-        partner = batch.column(3).to_pylist()
-        for page, other in zip(batch.column(2).to_pylist(), partner):
-            lines = blocks(page)
-            own = _hashes([t for t, _ in lines]) if other else np.zeros(0, np.int64)
-            texts.append("\n".join(difference(lines, own, np.array(other, np.int64) if other else None)))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
+        for own, other in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
+            hashes = _hashes(own) if other else np.zeros(0, np.int64)
+            texts.append("\n".join(difference([(t, False) for t in own], hashes, np.array(other, np.int64) if other else None)))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string())], ["page_id", "url", "text"])
 
 
 def extract(pages: DataFrame) -> DataFrame:
-    """pages(page_id, url, html) -> page_id, url, text, n_chars."""
+    """pages(page_id, url, html) -> page_id, url, text, n_chars.
+
+    Pages that declare their article never move; of the others the blocks do, once.
+    """
     url = F.coalesce("url", F.lit(""))
     pages = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html")
     host = F.lower(F.regexp_extract(url, r"://([^/?#]*)", 1)).alias("host")
@@ -231,8 +242,10 @@ def extract(pages: DataFrame) -> DataFrame:
     pairs = partners(lines.select("page_id", "host", "path"))
     pairs = pairs.join(lines.where("not declared").select("page_id"), "page_id", "left_semi")
     other = pairs.join(lines.select(F.col("page_id").alias("partner_id"), "lines"), "partner_id").select(F.col("page_id").alias("__id"), "lines")
-    full = pages.join(other, F.col("page_id") == F.col("__id"), "left")
-    return full.select("page_id", "url", "html", "lines").mapInArrow(_extract, "page_id long, url string, text string, n_chars long")
+    parsed = pages.mapInArrow(_parsed, "page_id long, url string, text string, blocks array<string>")
+    left = parsed.where("text is null").join(other, F.col("page_id") == F.col("__id"), "left").select("page_id", "url", "blocks", "lines")
+    texts = parsed.where("text is not null").select("page_id", "url", "text").unionByName(left.mapInArrow(_differ, "page_id long, url string, text string"))
+    return texts.withColumn("n_chars", F.char_length("text").cast("long"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
