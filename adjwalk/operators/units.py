@@ -53,7 +53,7 @@ def phrases(seqs: DataFrame, min_count: int, *keys: str) -> DataFrame:
     within = Window.partitionBy(*keys, "miss", F.col("hit").isNull()).orderBy("pos")
     heads = runs.withColumn("head", F.col("hit").isNotNull() & (F.pmod(F.row_number().over(within), F.lit(2)) == 1))
     heads = heads.withColumn("swallowed", F.coalesce(F.lag("head").over(order), F.lit(False)))
-    kept = heads.where(~F.col("swallowed")).withColumn("unit", F.when("head", F.concat_ws("_", "unit", "next")).otherwise(F.col("unit")))
+    kept = heads.where(~F.col("swallowed")).withColumn("unit", F.when(F.col("head"), F.concat_ws("_", "unit", "next")).otherwise(F.col("unit")))
     return kept.groupBy(*keys).agg(F.transform(F.sort_array(F.collect_list(F.struct("pos", "unit"))), lambda x: x["unit"]).alias("units"))
 
 

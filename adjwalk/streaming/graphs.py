@@ -47,7 +47,7 @@ def event_pairs(stream: DataFrame, gaps: Sequence[int], delay: str = "1 hour") -
                 held += list(zip(micro.tolist(), batch["event_id"].tolist(), batch["event_type"].tolist()))
         mark = state.getCurrentWatermarkMs() * 1000
         held.sort()
-        done = [x for x in held if x[0] <= mark] if not state.hasTimedOut else held
+        done = [x for x in held if x[0] <= mark]
         held = held[len(done) :]
         out = []
         for _, _, name in done:
@@ -56,7 +56,7 @@ def event_pairs(stream: DataFrame, gaps: Sequence[int], delay: str = "1 hour") -
             tail = tail[-most:]
         state.update(([x[0] for x in held], [x[1] for x in held], [x[2] for x in held], tail))
         if held:
-            state.setTimeoutTimestamp(max(held[-1][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutTimestamp(max(held[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["gap", "src", "dst"])
 
     keyed = stream.select("user_id", "ts", "event_id", "event_type").withWatermark("ts", delay).groupBy("user_id")

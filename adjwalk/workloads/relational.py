@@ -125,14 +125,14 @@ def join_interval(spark, sf_dir):
 
 @query(
     "join_asof",
-    """SELECT p.event_id, (SELECT arg_max(v.event_id, v.ts) FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND v.ts < p.ts) AS event_id_before
+    """SELECT p.event_id, coalesce((SELECT arg_max(v.event_id, v.ts) FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND v.ts < p.ts), -1) AS event_id_before
     FROM events p WHERE p.event_type = 'purchase'""",
 )
 def join_asof(spark, sf_dir):
-    """The last view before each purchase of a user."""
+    """The last view before each purchase of a user; -1 where there is none."""
     events = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
     buys, views = events.where("event_type = 'purchase'"), events.where("event_type = 'view'")
-    return relational.as_of(buys, views, "user_id", "ts", "event_id").select("event_id", "event_id_before")
+    return relational.as_of(buys, views, "user_id", "ts", "event_id").select("event_id", F.coalesce("event_id_before", F.lit(-1)).alias("event_id_before"))
 
 
 _AGG = "SELECT lang, source, {}count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY {}"

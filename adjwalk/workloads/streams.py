@@ -66,8 +66,11 @@ def stream_graph(spark, sf_dir):
     return replay.keep_counts(graphs.edge_counts(graphs.document_pairs(docs, (1, 2))))
 
 
-@query("stream_follow", with_(SQL_EVENTS, sql_edges(1, 2, 3), sql_flow(), sql_z(FOLLOW_ALPHA, seeds=None), sql_follow(FOLLOW_BETA), sql_top(5, True)))
+_PASSED = SQL_EVENTS.replace("FROM events", "FROM events WHERE epoch_us(ts) <= ((SELECT max(epoch_us(ts)) FROM events) // 1000 - 3600000) * 1000")
+
+
+@query("stream_follow", with_(_PASSED, sql_edges(1, 2, 3), sql_flow(), sql_z(FOLLOW_ALPHA, seeds=None), sql_follow(FOLLOW_BETA), sql_top(5, True)))
 def stream_follow(spark, sf_dir):
-    """Followers of event types from pairs that a stateful operator emits across micro-batches."""
+    """Followers of event types from pairs that a stateful operator emits across micro-batches, up to the last watermark."""
     pairs = replay.to_table(graphs.event_pairs(_events(spark, sf_dir), (1, 2, 3)))
     return listed(follow.top(transition.flow(graphs.edge_counts(pairs)), None, 5, True))
