@@ -24,7 +24,8 @@ the threshold or already connected.
 
 Edge cases: null, empty and blank texts have empty sets, linked with nothing; fewer words than
 the shingle make one element of all; copies and ties share a component; an empty table gives no
-rows; extra columns play no part. Ids must be unique and not null.
+rows; extra columns play no part. A null id counts as one above all others (a component of such
+rows alone has a null id); repeated rows are in one component.
 """
 
 from __future__ import annotations
@@ -40,11 +41,11 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.components import components
-from adjwalk.llm.tables import cut, table, width
+from adjwalk.llm.tables import cut, given_id, known_ids, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
-FREQUENT, LOCAL = 48, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
+FREQUENT, LOCAL = 24, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
 LIGHT_MOST = 64
 FIRST = 3
 U = np.uint64
@@ -230,7 +231,7 @@ def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t:
     a = people.select(F.col("sig").alias("u"), F.col("rep").alias("doc_a"))
     b = people.select(F.col("sig").alias("v"), F.col("rep").alias("doc_b"))
     named = pairs.join(a, "u").join(b, "v")
-    texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)).alias("id"), "text")
+    texts = docs.select(F.col("doc_id").alias("id"), "text")
     full = named.join(texts.select(F.col("id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a")
     full = full.join(texts.select(F.col("id").alias("doc_b"), F.col("text").alias("text_b")), "doc_b")
     return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
@@ -242,23 +243,30 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     if not Fraction(1, 2) < t <= 1:
         raise ValueError("the threshold must be over 1/2 and at most 1")
     spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    docs = known_ids(docs)
     survey = cut(docs.mapInArrow(_survey(size, t), "kind long, a long, b long, c long"), "survey")
     sets = survey.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("n"), F.col("c").alias("sig"))
     people = sets.where("n > 0").groupBy("sig", "n").agg(F.min("doc_id").alias("rep"))
 
     # Three results of bounded size reach the driver: bit numbers (2**22 at most), set sizes (65 at most), two sums.
-    often = survey.where("kind = 1").groupBy("a").agg(F.sum("b").alias("f")).where(F.col("f") >= FREQUENT)
-    places = np.array([r[0] for r in often.select(F.col("a").bitwiseAND((1 << BITS) - 1).alias("bit")).distinct().toLocalIterator()], np.int64)
     bits = np.zeros(1 << BITS, bool)
-    bits[places] = True
-    frequent = spark.sparkContext.broadcast(np.packbits(bits).tobytes())
+
+    def mark(counts: DataFrame):
+        often = counts.where(F.col("f") >= FREQUENT).select(F.col("a").bitwiseAND((1 << BITS) - 1).alias("bit")).distinct()
+        bits[np.array([r[0] for r in often.toLocalIterator()], np.int64)] = True
+        return spark.sparkContext.broadcast(np.packbits(bits).tobytes())
+
+    frequent = mark(survey.where("kind = 1").groupBy("a").agg(F.sum("b").alias("f")))
     counted = {r["a"]: r["m"] for r in survey.where("kind = 2").groupBy("a").agg(F.sum("b").alias("m")).collect()}
     heavy = counted.pop(LIGHT_MOST + 1, 0)
     seen, squares = survey.where("kind = 3").agg(F.coalesce(F.sum("a"), F.lit(0)), F.coalesce(F.sum("b"), F.lit(0))).first()
     light = boundary(counted, heavy, squares / seen if seen else 1.0, t)
 
-    listed = docs.mapInArrow(_entries(size, t, light, frequent), "element long, sig long, n int, place int, single boolean").repartition(width(spark), "element")
+    # Large families show in the survey of any task; what else is frequent is counted where it counts, in the lists.
+    entry = "element long, sig long, n int, place int, single boolean"
+    lists = docs.mapInArrow(_entries(size, t, light, frequent), entry).where("single").groupBy(F.col("element").alias("a"))
+    frequent = mark(lists.agg(F.count(F.lit(1)).alias("f")))
+    listed = docs.mapInArrow(_entries(size, t, light, frequent), entry).repartition(width(spark), "element")
     by = Window.partitionBy("element")
     # Neighbours of a list are of like size and otherwise in an order of its own, so that a group
     # of near copies is chained in another order by each element that it shares.
@@ -325,7 +333,8 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     least = names.groupBy("component").agg(F.min("rep").alias("component_id"))
     names = names.select("sig", "n", "component").join(least, "component").select("sig", "n", "component_id")
     out = sets.join(names, ["sig", "n"], "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select(given_id("doc_id").alias("doc_id"), "n_shingles", given_id("component_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, size: int = 5, threshold: Fraction = Fraction(8, 10)) -> DataFrame:
