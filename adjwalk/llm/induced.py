@@ -6,11 +6,14 @@ in rising order of that place, so the front of the lowest bucket is always the l
 Queues, the text and the output keep at most `memory` bytes resident and go to scratch files
 beyond that; the scratch files belong to the task and go with it. Common-prefix values travel
 along: of two neighbours with one leading symbol it is one more than the least value between the
-suffixes that induced them, so the text is never compared for it.
+suffixes that induced them; only the seeds' own values come from comparing text.
 
 The order of the seeds (leftmost smaller suffixes) comes from naming their pieces and solving
 the string of names by the same procedure, until its alphabet is too wide for buckets; that
 last string is solved by doubling. Each string ends in its own terminator (symbol 0, below all others).
+
+What stays in memory beyond `memory` is some 50 bytes for each seed (one in three or four places)
+and the two arrays returned; text, kinds, run lengths, output, prefix values and queues are files.
 """
 
 from __future__ import annotations
@@ -86,22 +89,51 @@ class Buckets:
         return np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found])
 
 
-def _next_change(text: np.ndarray) -> np.ndarray:
-    """For each place the next one with another symbol."""
-    n = len(text)
-    at = np.full(n, n, np.int64)
-    change = np.flatnonzero(text[1:] != text[:-1])
-    at[change] = change + 1
-    return np.minimum.accumulate(at[::-1])[::-1]
+BLOCK = 1 << 20
 
 
-def _names(packed: np.ndarray, per: int, bits: int, start: np.ndarray, length: np.ndarray) -> np.ndarray:
+def _classify(text: np.ndarray, scratch: Scratch) -> tuple[np.ndarray, np.ndarray]:
+    """Whether each suffix is larger than the next one, and how long its first symbol repeats; from right to left in blocks."""
+    n = len(text)
+    large, run = scratch.array(n, bool), scratch.array(n, np.uint8)
+    symbol, next_large, next_run = -1, False, 0
+    for hi in range(n, 0, -BLOCK):
+        lo = max(0, hi - BLOCK)
+        t = np.append(text[lo:hi].astype(np.int64), symbol)
+        change = np.flatnonzero(t[:-1] != t[1:])
+        place = np.arange(hi - lo)
+        at = np.searchsorted(change, place)
+        inside = at < len(change)
+        end = change[np.minimum(at, max(0, len(change) - 1))] if len(change) else place
+        block = np.where(inside, t[end] > t[np.minimum(end + 1, len(t) - 1)], next_large)
+        length = np.where(inside, end - place + 1, hi - lo - place + next_run)
+        large[lo:hi] = block & (t[:-1] != 0)  # the terminator is the least symbol, so the last place of a string is large
+        run[lo:hi] = np.minimum(length, CAP)
+        symbol, next_large, next_run = int(t[0]), bool(large[lo]), int(length[0])
+    return large, run
+
+
+def _seeds(text: np.ndarray, large: np.ndarray) -> np.ndarray:
+    """Places that are not large after one that is."""
+    found = []
+    for lo in range(0, len(text), BLOCK):
+        part = large[max(0, lo - 1) : lo + BLOCK]
+        found.append(max(0, lo - 1) + 1 + np.flatnonzero(~part[1:] & part[:-1]))
+    return np.concatenate(found)
+
+
+def _names(text: np.ndarray, large: np.ndarray, per: int, bits: int, start: np.ndarray, length: np.ndarray) -> np.ndarray:
     """Ranks of the pieces, equal pieces sharing one; one round per `per` symbols, over ties only."""
     rank = np.zeros(len(start), np.int64)
     live, done = np.arange(len(start)), 0
     while len(live):
-        left = np.minimum(length[live] - done, per)
-        word = packed[start[live] + done] >> ((per - left) * bits).astype(np.uint64) << ((per - left) * bits).astype(np.uint64)
+        word = np.zeros(len(live), np.uint64)
+        for j in range(per):
+            at = start[live] + done + j
+            here = done + j < length[live]
+            at = np.where(here, at, 0)
+            symbol = 2 * text[at].astype(np.uint64) + (~large[at]).astype(np.uint64)
+            word |= np.where(here, symbol, np.uint64(0)) << np.uint64(bits * (per - 1 - j))
         order = np.lexsort((word, rank[live]))
         r, w = rank[live][order], word[order]
         new = np.concatenate(([True], (r[1:] != r[:-1]) | (w[1:] != w[:-1])))
@@ -199,7 +231,7 @@ class _Pass:
             suffix, place = self._induce(suffix, first, symbol)
         if len(seeds):
             lcp = seed_lcp.copy()
-            lcp[0] = 0 if last is None or symbol == 0 else min(self.run[last], self.run[seeds[0]])
+            lcp[0] = 0 if last is None or symbol == 0 else min(int(self.run[last]), int(self.run[seeds[0]]))
             first = self._emit(seeds, lcp)
             self._induce(seeds, first, -1)
 
@@ -214,27 +246,16 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     scratch = scratch or Scratch(memory)
-    top = int(text.max())
-    wide = text.astype(np.int32)
-    change = _next_change(wide)
-    run = np.minimum(change - np.arange(n), CAP)
-    inside = np.minimum(change, n - 1)
-    large = (wide > wide[inside]) & (wide != 0)  # the terminator is the least symbol, so the last place of a string is large
-    seed = np.flatnonzero(~large & np.concatenate(([False], large[:-1])))
+    if text[-1] != 0:
+        raise ValueError("the text must end in a terminator")
+    top = max(int(text[lo : lo + BLOCK].max()) for lo in range(0, n, BLOCK))
+    large, run = _classify(text, scratch)
+    seed = _seeds(text, large)
     if not len(seed):  # only empty strings
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     bits = max(2, int(2 * top + 1).bit_length())
-    per = 62 // bits
-    symbol = (2 * wide.astype(np.uint64) + (~large).astype(np.uint64))
-    packed = np.zeros(n, np.uint64)
-    for j in range(min(per, n)):
-        packed[: n - j] |= symbol[j:] << np.uint64(bits * (per - 1 - j))
-    length = np.where(wide[seed] == 0, 1, np.append(seed[1:], n) - seed + 1)
-    names = _names(packed, per, bits, seed, length)
-    del packed, symbol
-    if wide[seed].min() != 0:
-        raise ValueError("the text must end in a terminator")
-    # An empty string in between adds terminators that no large place precedes; they are no seeds.
+    length = np.where(text[seed] == 0, 1, np.append(seed[1:], n) - seed + 1)
+    names = _names(text, large, 62 // bits, bits, seed, length)
     count = int(names.max()) + 1
     if count <= 4096 and len(seed) > 65536:
         order, _ = sort_suffixes(names, memory, scratch)
@@ -242,11 +263,11 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     else:
         order = _double(names)
     seeds = seed[order]
-    seed_lcp = np.concatenate(([0], _compare(wide, seeds[:-1], seeds[1:])))
-    symbols = wide[seeds]
+    seed_lcp = np.concatenate(([0], _compare(text, seeds[:-1], seeds[1:])))
+    symbols = text[seeds]
 
-    up = _Pass(wide, large, True, run, scratch)
-    alphabet = np.unique(wide)
+    up = _Pass(text, large, True, run, scratch)
+    alphabet = np.unique(np.concatenate([np.unique(text[lo : lo + BLOCK]) for lo in range(0, n, BLOCK)]))
     lo = np.searchsorted(symbols, alphabet)
     hi = np.searchsorted(symbols, alphabet, side="right")
     for c, a, b in zip(alphabet.tolist(), lo.tolist(), hi.tolist()):
@@ -255,9 +276,9 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     larges = up.out[placed][::-1]
     near = np.concatenate(([0], _between(up.lcp[: up.n], placed)))  # of each with the one below it
     near = np.concatenate(([0], near[1:][::-1]))
-    symbols = wide[larges]
+    symbols = text[larges]
 
-    down = _Pass(wide, large, False, run, scratch)
+    down = _Pass(text, large, False, run, scratch)
     rising = symbols[::-1]
     for c in alphabet[::-1].tolist():
         if c == 0:

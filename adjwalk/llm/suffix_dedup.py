@@ -11,21 +11,24 @@ same document and smaller start) is removed, whatever else is removed. Steps:
 2. Repeats. Cells are dealt and sorted by anchor in the JVM. A cell equal to an earlier one is
    removed whole; an anchor with one text needs no more; first cells of other anchors go on.
 3. Shards. The texts of those cells are dealt by anchor and each shard is put in suffix order by
-   `induced.sort_suffixes`, which spills beyond `memory` bytes; suffixes that share `window`
-   bytes stand together, and all but the earliest of them are repeats.
+   `induced.sort_suffixes`; suffixes that share `window` bytes stand together, and all but the
+   earliest of them are repeats. A shard over `memory` bytes waits on the task's disk in parts by
+   anchor, and a part over it is sorted with its queues and arrays in files.
 4. Spans are merged per document and cut out.
 
 Equality of cells rests on 64-bit anchor and 64-bit content hashes together; windows of cells
 that differ are compared by the suffix order of their bytes.
 
-Edge cases: a null text counts as empty; texts shorter than the window are kept whole; ids must be
-unique (a null id is one more id); an empty table gives no rows.
+Edge cases: a null text counts as empty; texts shorter than the window are kept whole; a null id counts as
+one above all others; a repeated row is the same text and no repeat of itself; an empty table gives no rows.
 Extra columns are carried by `strip_repeats` and may have any name.
 """
 
 from __future__ import annotations
 
 import hashlib
+import os
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,7 +38,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.induced import Scratch, sort_suffixes
-from adjwalk.llm.tables import cut, table, width
+from adjwalk.llm.tables import NO_ID, cut, given_id, known_ids, table, width
 
 WINDOW, GRAM, PIECE = 100, 24, 1 << 20
 U = np.uint64
@@ -89,9 +92,11 @@ def _find_cells(window: int, gram: int):
             order = np.lexsort((start, doc, content, anchor))
             a, c = anchor[order], content[order]
             again = np.concatenate(([False], (a[1:] == a[:-1]) & (c[1:] == c[:-1])))
+            first = order[np.maximum.accumulate(np.where(again, 0, np.arange(len(order))))]
+            itself = (doc[order] == doc[first]) & (start[order] == start[first])  # of a repeated row
             keep = order[~again]
             yield _rows(anchor[keep].view(np.int64), content[keep].view(np.int64), doc[keep], start[keep], count[keep])
-            spans = order[again]
+            spans = order[again & ~itself]
             if len(spans):
                 spans = spans[np.lexsort((start[spans], doc[spans]))]
                 d, s, e = _merge(doc[spans], start[spans], start[spans] + count[spans] - 1 + window)
@@ -132,6 +137,8 @@ def _slice_texts(window: int):
                 hi = min(len(ids), lo + 64)
                 at = np.arange(bounds[lo], bounds[hi])
                 row = np.repeat(np.arange(lo, hi), np.diff(bounds[lo : hi + 1]))
+                fit = start[at] + count[at] + window - 1 <= offs[row + 1] - offs[row]  # another row may share the id
+                at, row = at[fit], row[fit]
                 raw = buf.tobytes() if lo == 0 and hi == len(ids) else buf[offs[lo] : offs[hi]].tobytes()
                 base = 0 if lo == 0 and hi == len(ids) else int(offs[lo])
                 begin = offs[row] + start[at] - base
@@ -144,70 +151,91 @@ def _slice_texts(window: int):
 SPANS = "doc_id long, start long, count long"
 
 
+def _sort_cells(batches, window: int, memory: int) -> pa.RecordBatch:
+    """The cells' suffixes in order, then the windows that are not the first of their text."""
+    doc, start, count = (np.concatenate([b.column(k).to_numpy() for b in batches]) for k in (1, 2, 3))
+    size = np.concatenate([np.diff(octets.buffer(b.column(4))[1]) for b in batches])
+    scratch = Scratch(memory)
+    begin = np.concatenate(([0], np.cumsum(size + 1)[:-1]))
+    text = scratch.array(int(size.sum()) + len(size), np.int16)
+    at = 0
+    for b in batches:
+        body, offs = octets.buffer(b.column(4))
+        row = np.repeat(np.arange(len(offs) - 1), np.diff(offs))
+        text[at + np.arange(len(body)) + row] = body.astype(np.int16) + 1
+        at += len(body) + len(offs) - 1
+    suffixes, common = sort_suffixes(text, memory, scratch)
+    cell = np.searchsorted(begin, suffixes, side="right") - 1
+    offset = suffixes - begin[cell]
+    group = np.cumsum(common < window)
+    ok = offset < count[cell]
+    cell, offset, group = cell[ok], offset[ok], group[ok]
+    where = start[cell] + offset
+    order = np.lexsort((where, doc[cell], group))
+    g = group[order]
+    again = np.concatenate((np.zeros(min(1, len(g)), bool), g[1:] == g[:-1]))
+    first = order[np.maximum.accumulate(np.where(again, 0, np.arange(len(g))))] if len(g) else order
+    later = order[(doc[cell[order]] != doc[cell[first]]) | (where[order] != where[first])]
+    d, s = doc[cell[later]], where[later]
+    order = np.lexsort((s, d))
+    d, s, e = _merge(d[order], s[order], s[order] + window)
+    scratch.close()
+    return pa.RecordBatch.from_arrays([pa.array(d), pa.array(s), pa.array(e - s)], ["doc_id", "start", "count"])
+
+
+PARTS = 64
+
+
 def _sort_shard(window: int, memory: int):
-    """All cells of one partition: their suffixes in order, then the windows that are not the first of their text."""
+    """A shard in one go, or beyond `memory` in parts by anchor that wait on the task's own disk; no window lies in two parts."""
 
     def run(batches):
-        doc, start, count, bodies, sizes = [], [], [], [], []
+        held, size, folder, files = [], 0, None, {}
+
+        def spill():
+            for batch in held:
+                part = (octets.mix(batch.column(0).to_numpy().view(np.uint64)) % U(PARTS)).astype(np.int64)
+                for k in np.unique(part).tolist():
+                    if k not in files:
+                        sink = pa.OSFile(f"{folder.name}/{k}", "wb")
+                        files[k] = (sink, pa.ipc.new_stream(sink, batch.schema))
+                    files[k][1].write_batch(batch.take(pa.array(np.flatnonzero(part == k))))
+            held.clear()
+
         for batch in batches:
-            doc.append(batch.column(1).to_numpy())
-            start.append(batch.column(2).to_numpy())
-            count.append(batch.column(3).to_numpy())
-            buf, offs = octets.buffer(batch.column(4))
-            bodies.append(buf.copy())
-            sizes.append(np.diff(offs))
-        if not doc or not sum(map(len, doc)):
+            held.append(batch)
+            size += batch.nbytes
+            if size > memory:
+                folder = folder or tempfile.TemporaryDirectory(prefix="shard-")
+                spill()
+        if folder is None:
+            if sum(map(len, held)):
+                yield _sort_cells(held, window, memory)
             return
-        doc, start, count, size = (np.concatenate(x) for x in (doc, start, count, sizes))
-        scratch = Scratch(memory)
-        n = int(size.sum()) + len(size)
-        text = scratch.array(n, np.int16)
-        begin = np.concatenate(([0], np.cumsum(size + 1)[:-1]))
-        row = np.repeat(np.arange(len(size)), size)
-        body = np.concatenate(bodies)
-        del bodies
-        text[np.arange(len(body)) + row] = body.astype(np.int16) + 1
-        del body, row
-        suffixes, common = sort_suffixes(text, memory, scratch)
-        cell = np.searchsorted(begin, suffixes, side="right") - 1
-        offset = suffixes - begin[cell]
-        group = np.cumsum(common < window)
-        ok = offset < count[cell]
-        cell, offset, group = cell[ok], offset[ok], group[ok]
-        where = start[cell] + offset
-        order = np.lexsort((where, doc[cell], group))
-        g = group[order]
-        later = order[np.concatenate(([False], g[1:] == g[:-1]))]
-        d, s = doc[cell[later]], where[later]
-        # Cells of one document may share a window's text but never a window, so only the first is kept.
-        order = np.lexsort((s, d))
-        d, s, e = _merge(d[order], s[order], s[order] + window)
-        scratch.close()
-        yield pa.RecordBatch.from_arrays([pa.array(d), pa.array(s), pa.array(e - s)], ["doc_id", "start", "count"])
+        spill()
+        for k, (sink, writer) in sorted(files.items()):
+            writer.close()
+            sink.close()
+            with pa.memory_map(f"{folder.name}/{k}") as source:
+                yield _sort_cells(list(pa.ipc.open_stream(source)), window, memory)
+            os.unlink(f"{folder.name}/{k}")
+        folder.cleanup()
 
     return run
 
 
-NO_ID = -(1 << 63)
-
-
-def _keyed(docs: DataFrame) -> DataFrame:
-    """(doc_id, text) with an id that cannot be null, so that both joins with the texts share one exchange."""
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), "text")
-
-
 def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memory: int = 96 << 20) -> DataFrame:
     """docs(doc_id, text) -> (doc_id, start, count): byte spans to remove; they may overlap."""
     if not 0 < gram <= window:
         raise ValueError("the gram must fit the window")
     spark = docs.sparkSession
-    docs = _keyed(docs)
+    docs = known_ids(docs)  # never null, so that both joins with the texts share one exchange
     cells = docs.mapInArrow(_find_cells(window, gram), CELLS)
     same = Window.partitionBy("anchor", "content").orderBy("doc_id", "start")
     shared = Window.partitionBy("anchor")
     ranked = (
         cells.repartition(width(spark), "anchor")
-        .withColumn("first", F.row_number().over(same) == 1)
+        .withColumn("first", F.rank().over(same) == 1)
         .withColumn("mixed", F.min("content").over(shared) != F.max("content").over(shared))
     )
     kind = F.when(F.col("content").isNull(), "whole").when(~F.col("first"), "cell").when(F.col("mixed"), "sort")
@@ -238,6 +266,8 @@ def _cut_texts(make, names):
                 base, end = int(offs[i]), int(offs[i + 1])
                 at, kept, removed = base, [], 0
                 for k in range(cuts[i], cuts[i + 1]):
+                    if e[k] > end - base:  # of another row with this id
+                        continue
                     kept.append(raw[at : base + int(s[k])])
                     at = base + int(e[k])
                     removed += int(e[k] - s[k])
@@ -277,19 +307,20 @@ def _strip(batches):
 
 def digest_repeats(docs: DataFrame, **options) -> DataFrame:
     """One row per document: sizes before and removed, spans, and the hash of what is kept."""
-    docs = _keyed(docs)
+    docs = known_ids(docs)
     out = _with_spans(docs, repeated_spans(docs, **options)).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
-    return out.withColumn("doc_id", F.nullif(F.col("doc_id"), F.lit(NO_ID)))
+    return out.withColumn("doc_id", given_id("doc_id"))
 
 
 def strip_repeats(docs: DataFrame, **options) -> DataFrame:
     """docs with the repeats cut out of `text` (broken characters at a cut go too); other columns as they were."""
     names = docs.columns
-    plain = _keyed(docs)
+    plain = known_ids(docs)
     spans = repeated_spans(plain, **options).groupBy("doc_id").agg(F.collect_list(F.struct("start", "count")).alias("spans"))
     done = plain.join(spans, "doc_id").select("doc_id", "text", "spans").mapInArrow(_strip, "doc_id long, stripped string")
     done = done.select(F.col("doc_id").alias("__id"), F.col("stripped").alias("__stripped"))
-    joined = docs.join(done, F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)) == F.col("__id"), "left")
+    stand_in = F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61))
+    joined = docs.join(done.dropDuplicates(["__id"]), F.coalesce(F.col("doc_id").cast("long"), stand_in) == F.col("__id"), "left")
     return joined.withColumn("text", F.coalesce("__stripped", "text")).select(*[f"`{c}`" for c in names])
 
 
