@@ -14,8 +14,8 @@
 
 Edge cases: null, empty and blank pages give an empty text; unclosed and stray tags end with
 their parent; a null url is a host of its own with an empty path; a page alone on its host keeps
-all its blocks; pages with equal urls are ordered by page_id; repeated ids are not supported; an
-empty table gives no rows; extra columns are left out.
+all its blocks; pages with equal urls are ordered by page_id; pages that share an id or have none
+share a partner or have none; an empty table gives no rows; extra columns are left out.
 """
 
 from __future__ import annotations
@@ -241,7 +241,7 @@ def extract(pages: DataFrame) -> DataFrame:
     lines = cut(pages.select("page_id", host, path, "html").mapInArrow(_lines, "page_id long, host string, path string, lines array<long>, declared boolean"), "lines")
     pairs = partners(lines.select("page_id", "host", "path"))
     pairs = pairs.join(lines.where("not declared").select("page_id"), "page_id", "left_semi")
-    other = pairs.join(lines.select(F.col("page_id").alias("partner_id"), "lines"), "partner_id").select(F.col("page_id").alias("__id"), "lines")
+    other = pairs.join(lines.select(F.col("page_id").alias("partner_id"), "lines"), "partner_id").select(F.col("page_id").alias("__id"), "lines").dropDuplicates(["__id"])
     parsed = pages.mapInArrow(_parsed, "page_id long, url string, text string, blocks array<string>")
     left = parsed.where("text is null").join(other, F.col("page_id") == F.col("__id"), "left").select("page_id", "url", "blocks", "lines")
     texts = parsed.where("text is not null").select("page_id", "url", "text").unionByName(left.mapInArrow(_differ, "page_id long, url string, text string"))

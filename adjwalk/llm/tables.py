@@ -5,7 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 BATCH = 8 << 20
@@ -30,6 +31,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+NO_ID = 1 << 62
+
+
+def known_ids(docs: DataFrame) -> DataFrame:
+    """(doc_id, text) with a stand-in above all given ids, from a hash of the text, where the id is null."""
+    stand_in = F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61))
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), stand_in).alias("doc_id"), "text")
+
+
+def given_id(column: str) -> Column:
+    return F.when(F.col(column) < NO_ID, F.col(column))
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder named by spark.checkpoint.dir; a temporary one is set only where none is (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)

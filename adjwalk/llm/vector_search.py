@@ -14,7 +14,7 @@ vectors, and the best `k` of each block meet per query.
 
 Broadcast: centroids and codewords, at most CELLS * d + 16 * d numbers.
 
-Edge cases: vectors that are null, zero, of another length than most of the sample, or hold null
+Edge cases: rows without an id and vectors that are null, zero, of another length than most of the sample, or hold null
 or non-finite components take no part; equal scores go to the smaller vec_id, in the code ranking
 as well; with fewer than k candidates all are returned; an empty table gives no rows; repeated
 ids of a query are candidates only under other ids; extra columns play no part.
@@ -236,7 +236,7 @@ def _meet(shared, k: int, rerank: int):
 
 def train(vectors: DataFrame, sample: int = SAMPLE, cells: int = CELLS) -> Quantiser | None:
     """Quantiser of vectors(vec_id, embedding), or None without usable vectors."""
-    rows = vectors.where("embedding is not null").orderBy(F.md5(F.col("vec_id").cast("string")), "vec_id").limit(sample).select("embedding").toArrow()
+    rows = vectors.where("embedding is not null and vec_id is not null").orderBy(F.md5(F.col("vec_id").cast("string")), "vec_id").limit(sample).select("embedding").toArrow()
     _, x = _matrix(rows["embedding"], None)
     if not len(x):
         return None
@@ -252,6 +252,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, rerank: int = RER
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     shared = spark.sparkContext.broadcast(model)
     probes = max(min(16, len(model.centroids)), math.ceil(probed * len(model.centroids)))
+    vectors, queries = vectors.where("vec_id is not null"), queries.where("query_id is not null")
     index = cut(vectors.select("vec_id", "embedding").mapInArrow(_index(shared), "vec_id long, cell int, code binary, vector binary"), "index")
     asked = queries.select("query_id", "embedding").mapInArrow(_probes(shared, probes), "query_id long, cells array<int>, query binary")
     asked = cut(asked, "queries")

@@ -38,8 +38,8 @@ def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document with its words in the mix."""
-    plan = source_mix.mix(docs).withColumnRenamed("doc_id", "__id")
-    return docs.join(plan, F.col("doc_id") == F.col("__id")).drop("__id")
+    plan = source_mix.mix(docs).withColumnRenamed("doc_id", "__id").dropDuplicates(["__id"])
+    return docs.join(plan, F.col("doc_id").eqNullSafe(F.col("__id")), "left").drop("__id")
 
 
 STAGES = [

@@ -131,6 +131,11 @@ def test_repeats(docs, window, gram):
     assert rows(suffix_dedup.digest_repeats(docs, window=window, gram=gram)) == brute_repeats([(r[0], r[1]) for r in made_documents()], window)
 
 
+def test_repeats_in_shards_beyond_memory(docs):
+    got = rows(suffix_dedup.digest_repeats(docs, window=30, gram=8, memory=2000))
+    assert got == brute_repeats([(r[0], r[1]) for r in made_documents()], 30)
+
+
 def test_repeats_in_one_long_text(spark):
     rng = random.Random(5)
     long = "".join(rng.choices("abcdefgh ", k=30_000)) + "xyz" * 5000
@@ -138,6 +143,19 @@ def test_repeats_in_one_long_text(spark):
     assert rows(suffix_dedup.digest_repeats(df)) == brute_repeats([(1, long), (2, long[5000:9000]), (3, None)], 100)
 
 
+def test_null_and_repeated_ids(spark):
+    text, other = "abcdefghij" * 30 + "k", "lmnop qrstu " * 40
+    df = spark.createDataFrame([(1, text), (1, text), (None, text + "!"), (None, None), (2, other), (2, text)], "doc_id long, text string")
+    got = sorted(map(tuple, suffix_dedup.digest_repeats(df).collect()), key=str)
+    assert [r[0] for r in got].count(None) == 2 and len(got) == 6
+    first = [r for r in got if r[0] == 1]
+    own = brute_repeats([(1, text)], 100)[1]
+    assert [r[1:] for r in first] == [own, own]
+    assert suffix_dedup.strip_repeats(df).count() == 6
+    linked = sorted(map(tuple, jaccard_join.jaccard_components(spark.createDataFrame([(5, "a b c d e"), (None, "a b c d e"), (None, "x y"), (5, "a b c d e")], "doc_id long, text string")).collect()), key=str)
+    assert linked == [(5, 2, 5), (5, 2, 5), (None, 1, None), (None, 2, 5)]
+
+
 def test_strip_repeats_keeps_columns(docs, no_docs):
     out = suffix_dedup.strip_repeats(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
