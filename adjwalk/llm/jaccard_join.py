@@ -40,12 +40,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.components import components
+from adjwalk.llm.components import components, extend, neighbourhoods
 from adjwalk.llm.tables import cut, given_id, known_ids, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
-FREQUENT, LOCAL = 24, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
+FREQUENT, LOCAL = 12, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
 LIGHT_MOST = 64
 FIRST = 3
 U = np.uint64
@@ -304,14 +304,15 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
 
     # A set with few elements of its own stands early in the lists of what its family shares: it is
     # the one to link the others to.
-    hub = open_lists(components(links)).withColumn("hub", F.min(F.struct("place", "sig", "n", "component")).over(by))
+    hub = open_lists(neighbourhoods(links)).withColumn("hub", F.min(F.struct("place", "sig", "n", "component")).over(by))
     near_hub = (F.col("sig") != F.col("hub.sig")) & (F.col("component") != F.col("hub.component")) & can_meet(F.col("n"), F.col("place"), F.col("hub.n"), F.col("hub.place"))
     to_hub = hub.where(near_hub).select(F.least("sig", "hub.sig").alias("u"), F.greatest("sig", "hub.sig").alias("v")).distinct()
     to_hub = cut(to_hub.join(chained, ["u", "v"], "left_anti"), "pairs")
     links = cut(links.unionByName(_verify(to_hub, people, docs, size, t)), "links")
     tested = chained.unionByName(to_hub)
 
-    placed = open_lists(components(links))
+    joined = components(links)
+    placed = open_lists(joined)
     a = placed.where("shallow").select("element", "single", F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
     b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
     once = (F.col("u") < F.col("v")) | ~F.col("shallow")
@@ -327,7 +328,7 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - common <= F.col(n) - need(F.col("nu"), F.col("nv"))
     left = full.where((F.greatest("nu", "nv") <= light) | missing("nu") | missing("nv")).select("u", "v")
     more = _verify(cut(left, "pairs"), people, docs, size, t)
-    joined = cut(components(links.unionByName(more)), "components")
+    joined = cut(extend(joined, more), "components")
 
     names = people.join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
     least = names.groupBy("component").agg(F.min("rep").alias("component_id"))

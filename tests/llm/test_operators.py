@@ -17,7 +17,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from adjwalk.llm import decontaminate, html_text, jaccard_join, license_scan, octets, registry, rule_ensemble, source_mix, suffix_dedup, url_filter, vector_search, warc
-from adjwalk.llm.components import components
+from adjwalk.llm.components import components, extend, neighbourhoods
 from adjwalk.llm.induced import sort_suffixes
 from adjwalk.llm.tables import shared_folder
 
@@ -301,6 +301,10 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(60)] + [(100, 200), (200, 150), (7, 7), (None, 3)]
     got = rows(components(spark.createDataFrame(edges, "u long, v long")))
     assert got == {**{i: (0,) for i in range(61)}, 100: (100,), 150: (100,), 200: (100,)}
+    found, more = components(spark.createDataFrame([(1, 2), (3, 4), (8, 9)], "u long, v long")), spark.createDataFrame([(2, 3), (4, 6), (6, 5)], "u long, v long")
+    assert rows(extend(found, more)) == {**{i: (1,) for i in range(1, 7)}, 8: (8,), 9: (8,)}
+    assert rows(extend(found, more.limit(0))) == rows(found)
+    assert rows(neighbourhoods(more)) == {2: (2,), 3: (2,), 4: (4,), 5: (5,), 6: (4,)}
 
 
 # Licences -------------------------------------------------------------------------------------------
