@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -25,6 +25,17 @@ def pairs(seqs: DataFrame, gaps: Sequence[int], *keep: str) -> DataFrame:
     return seqs.select(*keep, F.explode(gap_pairs(gaps)).alias("p")).select(*keep, "p.gap", "p.src", "p.dst", "p.at")
 
 
+def pairs_from_rows(df: DataFrame, keys: Sequence[str], order_by: Sequence[str], unit_col: str, gaps: Sequence[int]) -> DataFrame:
+    """(gap, src, dst) of an ordered table without building its sequences.
+
+    One sort a key serves all gaps and spills like any sort, so a key that holds a third of all rows
+    needs no array of them; `sequences.from_rows` and `pairs` give the same for keys of moderate length.
+    """
+    order = Window.partitionBy(*keys).orderBy(*order_by)
+    ahead = df.select(F.col(unit_col).alias("src"), F.array(*[F.struct(F.lit(k).alias("gap"), F.lead(unit_col, k).over(order).alias("dst")) for k in gaps]).alias("ahead"))
+    return ahead.select("src", F.explode("ahead").alias("p")).where("p.dst is not null").select("p.gap", "src", "p.dst")
+
+
 def build(seqs: DataFrame, gaps: Sequence[int] = (1,), weight: str = "occurrences", *keys: str) -> DataFrame:
     """edges(gap, src, dst, w) of seqs(keys..., units).
 

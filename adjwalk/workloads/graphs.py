@@ -51,6 +51,13 @@ def seq_events(spark, sf_dir):
     return event_sequences(spark, sf_dir).select("user_id", F.array_join("units", " ").alias("units"))
 
 
+@query("graph_from_rows", with_(SQL_EVENTS, sql_edges(1, 2, 3), "SELECT * FROM edges"))
+def graph_from_rows(spark, sf_dir):
+    """Gap graphs of events by windows; the SQL builds the sequences."""
+    pairs = graph.pairs_from_rows(table(spark, sf_dir, "events"), ["user_id"], ["ts", "event_id"], "event_type", (1, 2, 3))
+    return pairs.groupBy("gap", "src", "dst").agg(F.count(F.lit(1)).alias("w"))
+
+
 SQL_BRANDS = """seq AS MATERIALIZED (
   SELECT o_custkey AS doc_id, list(p_brand ORDER BY o_orderdate, o_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) AS u
   FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN part ON l_partkey = p_partkey GROUP BY o_custkey

@@ -255,7 +255,7 @@ def table4_listing(spark, sf_dir):
     return part("forward").unionByName(part("backward"))
 
 
-_RANKED = (SQL_SENTENCES, sql_bases(QUERIES), "tok AS (SELECT doc_id, sid, i - 1 AS pos, u[i] AS unit FROM (SELECT doc_id, sid, u, unnest(range(1, len(u) + 1)) AS i FROM seq))",
+SQL_RANKED = (SQL_SENTENCES, sql_bases(QUERIES), "tok AS (SELECT doc_id, sid, i - 1 AS pos, u[i] AS unit FROM (SELECT doc_id, sid, u, unnest(range(1, len(u) + 1)) AS i FROM seq))",
     f"planted AS MATERIALIZED (SELECT 0 AS corpus, doc_id, sid, list(CASE WHEN unit IN (SELECT unit FROM base) THEN unit || '~' || ({_HASH} % {VARIANTS}) ELSE unit END ORDER BY pos) AS u FROM tok GROUP BY doc_id, sid)",
     sql_corpus_edges(1, 2), sql_flow(), "seeds AS (SELECT unit || '~0' AS unit FROM base)", sql_circle(), sql_swap(SWAP_BETA),
     f"truth AS (SELECT unit || '~0' AS target, unit || '~' || v AS associate FROM base, range(1, {VARIANTS}) t(v))",
@@ -263,7 +263,7 @@ _RANKED = (SQL_SENTENCES, sql_bases(QUERIES), "tok AS (SELECT doc_id, sid, i - 1
     "hits AS (SELECT target, r, h, sum(h) OVER (PARTITION BY target ORDER BY r) AS so_far FROM (SELECT ranked.*, CASE WHEN truth.target IS NULL THEN 0 ELSE 1 END AS h FROM ranked LEFT JOIN truth USING (target, associate)))")
 
 
-def _whole(spark, sf_dir):
+def planted_ranking(spark, sf_dir):
     """Ranked substitutes of the planted words in all documents, the truth and the queries."""
     base = bases(spark, sf_dir, QUERIES)
     split = truth.variants(units.explode(sentences(spark, sf_dir), "doc_id", "sid"), base, VARIANTS, "doc_id", "sid")
@@ -273,9 +273,9 @@ def _whole(spark, sf_dir):
     return found, truth.variant_truth(base, VARIANTS), wanted.withColumnRenamed("unit", "target")
 
 
-@query("eval_precision", with_(*_RANKED, f"SELECT CAST(k AS INTEGER) AS k, round(sum(CASE WHEN r <= k THEN h ELSE 0 END) / (k * {float(QUERIES)}), 6) AS precision FROM hits, range(1, 11) t(k) GROUP BY k"))
+@query("eval_precision", with_(*SQL_RANKED, f"SELECT CAST(k AS INTEGER) AS k, round(sum(CASE WHEN r <= k THEN h ELSE 0 END) / (k * {float(QUERIES)}), 6) AS precision FROM hits, range(1, 11) t(k) GROUP BY k"))
 def eval_precision(spark, sf_dir):
-    return measure.precision_at(*_whole(spark, sf_dir)).select("k", F.round("precision", 6).alias("precision"))
+    return measure.precision_at(*planted_ranking(spark, sf_dir)).select("k", F.round("precision", 6).alias("precision"))
 
 
 _AP = {"cutoff": "10.0", "hits": "sum(h)", "known": f"{VARIANTS - 1}.0"}
@@ -284,7 +284,7 @@ _AP = {"cutoff": "10.0", "hits": "sum(h)", "known": f"{VARIANTS - 1}.0"}
 @query(
     "eval_map",
     with_(
-        *_RANKED,
+        *SQL_RANKED,
         " UNION ALL ".join(
             f"SELECT '{n}' AS denominator, round(sum(a) / {float(QUERIES)}, 6) AS map FROM (SELECT target, CASE WHEN sum(h) = 0 THEN 0.0 ELSE sum(CASE WHEN h = 1 THEN so_far / r ELSE 0.0 END) / {d} END AS a FROM hits GROUP BY target)"
             for n, d in _AP.items()
@@ -293,7 +293,7 @@ _AP = {"cutoff": "10.0", "hits": "sum(h)", "known": f"{VARIANTS - 1}.0"}
 )
 def eval_map(spark, sf_dir):
     """Mean average precision under the three denominators."""
-    ranked, known, wanted = _whole(spark, sf_dir)
+    ranked, known, wanted = planted_ranking(spark, sf_dir)
     parts = [measure.mean_average_precision(ranked, known, wanted, denominator=n).select(F.lit(n).alias("denominator"), F.round("map", 6).alias("map")) for n in _AP]
     return parts[0].unionByName(parts[1]).unionByName(parts[2])
 

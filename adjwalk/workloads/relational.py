@@ -323,9 +323,9 @@ def udtf_gap_pairs(spark, sf_dir):
     return found.groupBy("gap", "src", "dst").agg(F.count(F.lit(1)).alias("w"))
 
 
-@query("udaf_ap", with_(*measures._RANKED, "SELECT target, round(sum(CASE WHEN h = 1 THEN so_far / r ELSE 0.0 END) / 10, 6) AS ap FROM hits GROUP BY target"))
+@query("udaf_ap", with_(*measures.SQL_RANKED, "SELECT target, round(sum(CASE WHEN h = 1 THEN so_far / r ELSE 0.0 END) / 10, 6) AS ap FROM hits GROUP BY target"))
 def udaf_ap(spark, sf_dir):
-    ranked, known, _ = measures._whole(spark, sf_dir)
+    ranked, known, _ = measures.planted_ranking(spark, sf_dir)
     marked = measure.judged(ranked, known)
     return marked.groupBy("target").agg(udfs.average_precision("rank", F.col("hit").cast("double")).alias("ap")).select("target", F.round("ap", 6).alias("ap"))
 

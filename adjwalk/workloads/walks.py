@@ -64,6 +64,16 @@ def walk_power_events(spark, sf_dir):
     return _shown(walk.power(event_flows(spark, sf_dir, (1, 2)), 5))
 
 
+_CUT = [h.replace(f"GROUP BY d.gap, seed, {_END['fwd', 'row'][1]}", f"GROUP BY d.gap, seed, {_END['fwd', 'row'][1]} HAVING sum(p * pf) >= 0.001") for h in _hops(2, "fwd")]
+
+
+@query("walk_cut", with_(*_BASE, *_CUT, "SELECT CAST(gap AS INTEGER) AS gap, seed, round(1 - sum(p), 9) AS dropped_mass FROM d2 GROUP BY gap, seed"))
+def walk_cut(spark, sf_dir):
+    """The flagged approximation: steps below 0.001 are dropped, and what that loses is told."""
+    dist = walk.reach(flows(spark, sf_dir), seeds(spark, sf_dir, 5), 2, "fwd", min_p=0.001)
+    return walk.lost_mass(dist).select("gap", "seed", F.round("dropped_mass", 9).alias("dropped_mass"))
+
+
 def _types(spark):
     return spark.createDataFrame([("purchase",), ("click",)], "unit string")
 

@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from adjwalk.operators import follow, graph, swap, transition, walk
+from adjwalk.operators.units import tokenize
 from adjwalk.plans.mix import GapMix, LengthMix, decaying, uniform
 
 A = [list("abc"), list("adc"), list("abd"), list("ebc")]
@@ -159,3 +160,19 @@ def test_edge_cases(spark):
         graph.pairs(odd, (0,))
     with pytest.raises(ValueError):
         swap.all_pairs(f, limit=0)
+
+
+def test_tokenizer_options(spark):
+    df = spark.createDataFrame([(1, "The cat's year-and-a-half, the END"), (2, None), (3, "")], "doc_id long, text string")
+    read = lambda **o: {r["doc_id"]: r["units"] for r in tokenize(df, "text", **o).collect()}
+    assert read() == {1: ["the", "cat", "s", "year", "and", "a", "half", "the", "end"], 2: [], 3: []}
+    assert read(lower=False, inner_punct=True)[1] == ["The", "cat's", "year-and-a-half", "the", "END"]
+    stop = spark.createDataFrame([("the",), ("a",)], "unit string")
+    assert read(stop=stop)[1] == ["cat", "s", "year", "and", "half", "end"]
+    assert read(stem=lambda u: F.substring(u, 1, 2))[1][:2] == ["th", "ca"]
+
+
+def test_no_sequence_builds_no_graph(spark):
+    none = corpus(spark, [["a"]]).where("false")
+    f = transition.flow(graph.build(none, (1, 2)))
+    assert f.count() == 0 and swap.score(f, None).count() == 0 and follow.score(f, None).count() == 0
