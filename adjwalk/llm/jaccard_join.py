@@ -17,7 +17,7 @@ is a valid order, so it moves cost, never results.
 
 Only connectivity is asked for, so a group of many near copies is never expanded into all pairs:
 first each list is chained over the first elements of its sets, chained pairs are verified on
-whole texts and joined into components; then sets are compared with the hub of each list that
+whole texts and joined into components; then sets are compared with the hubs of each list that
 still meets in two components; then only pairs of different components that meet early enough
 in both prefixes, and share enough of them, are verified. What is left out is provably below
 the threshold or already connected.
@@ -47,7 +47,7 @@ SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
 FREQUENT, LOCAL = 12, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
 LIGHT_MOST = 64
-FIRST = 3
+FIRST, HUBS, LARGE = 4, 3, 8  # places that are chained, hubs of a list, entries of a large list
 U = np.uint64
 
 
@@ -302,21 +302,33 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
         placed = entries.join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
         return placed.withColumn("low", F.min("component").over(by)).withColumn("high", F.max("component").over(by)).where("low <> high").drop("low", "high")
 
-    # A set with few elements of its own stands early in the lists of what its family shares: it is
-    # the one to link the others to.
-    hub = open_lists(neighbourhoods(links)).withColumn("hub", F.min(F.struct("place", "sig", "n", "component")).over(by))
-    near_hub = (F.col("sig") != F.col("hub.sig")) & (F.col("component") != F.col("hub.component")) & can_meet(F.col("n"), F.col("place"), F.col("hub.n"), F.col("hub.place"))
-    to_hub = hub.where(near_hub).select(F.least("sig", "hub.sig").alias("u"), F.greatest("sig", "hub.sig").alias("v")).distinct()
-    to_hub = cut(to_hub.join(chained, ["u", "v"], "left_anti"), "pairs")
+    # Sets with few elements of their own stand early in the lists of what their family shares: they
+    # are the ones to link the others to.
+    front = by.orderBy("place", "sig").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    entry_of = F.struct("place", "sig", "n", "component")
+    hubs = open_lists(neighbourhoods(links)).select("*", *[F.nth_value(entry_of, k).over(front).alias(f"hub{k}") for k in range(1, HUBS + 1)])
+
+    def with_hub(hub: str) -> DataFrame:
+        near = (F.col("sig") != F.col(f"{hub}.sig")) & (F.col("component") != F.col(f"{hub}.component")) & can_meet(F.col("n"), F.col("place"), F.col(f"{hub}.n"), F.col(f"{hub}.place"))
+        return hubs.where(near).select(F.least("sig", f"{hub}.sig").alias("u"), F.greatest("sig", f"{hub}.sig").alias("v"))
+
+    to_hub = with_hub("hub1")
+    for k in range(2, HUBS + 1):
+        to_hub = to_hub.unionByName(with_hub(f"hub{k}"))
+    to_hub = cut(to_hub.distinct().join(chained, ["u", "v"], "left_anti"), "pairs")
     links = cut(links.unionByName(_verify(to_hub, people, docs, size, t)), "links")
     tested = chained.unionByName(to_hub)
 
     joined = components(links)
-    placed = open_lists(joined)
-    a = placed.where("shallow").select("element", "single", F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
-    b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
+    placed = open_lists(joined).withColumn("large", F.col("single") & (F.count(F.lit(1)).over(by) >= LARGE))
+    # Two sets of a family meet in many of its large lists; the first of them in the order is enough.
+    heads = placed.where("large").groupBy("sig").agg(F.transform(F.array_sort(F.collect_list(F.struct("place", "element"))), lambda x: x["element"]).alias("head"))
+    placed = placed.join(heads, "sig", "left").withColumn("head", F.when(F.col("large"), F.col("head")))
+    a = placed.where("shallow").select("element", "single", "large", F.col("head").alias("ha"), F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
+    b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("head").alias("hb"), F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
     once = (F.col("u") < F.col("v")) | ~F.col("shallow")
-    met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & once & can_meet(F.col("nu"), F.col("pu"), F.col("nv"), F.col("pv")))
+    first = ~F.col("large") | (a["element"] == F.try_element_at(F.array_intersect("ha", "hb"), F.lit(1)))
+    met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & once & can_meet(F.col("nu"), F.col("pu"), F.col("nv"), F.col("pv")) & first)
     swap = F.col("u") > F.col("v")
     met = met.select(*[F.when(swap, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("u", "v", "u"), ("v", "u", "v"), ("nu", "nv", "nu"), ("nv", "nu", "nv"))])
     met = cut(met.distinct().join(tested, ["u", "v"], "left_anti"), "met")
