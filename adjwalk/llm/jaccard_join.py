@@ -333,8 +333,7 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     met = met.select(*[F.when(swap, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("u", "v", "u"), ("v", "u", "v"), ("nu", "nv", "nu"), ("nv", "nu", "nv"))])
     met = cut(met.distinct().join(tested, ["u", "v"], "left_anti"), "met")
     # One of the two whole prefixes ends first in the order: what it misses of the other must be affordable.
-    asked = met.select(F.explode(F.array("u", "v")).alias("sig")).distinct()
-    heads = shared.where("single").join(asked, "sig", "left_semi").groupBy("sig").agg(F.collect_list("element").alias("head"))
+    heads = shared.where("single").groupBy("sig").agg(F.collect_list("element").alias("head"))
     full = met.join(heads.select(F.col("sig").alias("u"), F.col("head").alias("hu")), "u", "left").join(heads.select(F.col("sig").alias("v"), F.col("head").alias("hv")), "v", "left")
     common = F.size(F.array_intersect("hu", "hv"))
     missing = lambda n: F.col(n) - up(F.col(n).cast("long") * t.numerator, F.lit(t.denominator)) + 1 - common <= F.col(n) - need(F.col("nu"), F.col("nv"))
