@@ -4,9 +4,10 @@ A fixed mask such as 1101011 reads some tokens of a window and ignores the other
 survives substitutions at the ignored places. Seeds of all masks are taken from every benchmark
 item and from every place of every document (tokens are runs of ASCII letters, digits and
 non-ASCII characters, A-Z lowered) and joined by hash. Each hit fixes an alignment of document
-and item; along it a match counts 1 and a substitution minus `penalty`, and the best-scoring
-stretch is the overlap. With penalty 3 at least three quarters of its tokens agree. A document is
-contaminated by an item if the overlap has `least` tokens (all, of a shorter item).
+and item; along it a match counts 1 and a substitution minus `penalty`, and the longest stretch
+whose sum is not below 0 is the overlap: with penalty 3 at least three quarters of its tokens agree,
+wherever the others stand, at its ends too. A document is contaminated by an item if the overlap
+has `least` tokens (all, of a shorter item).
 
 The benchmark side is broadcast in blocks of at most `block` tokens, each scanned against all
 documents; no more than one block of it is on the driver at a time.
@@ -78,7 +79,7 @@ def blocks(benchmark: DataFrame, masks, block: int) -> Iterator[dict]:
 
 
 def _overlaps(tokens, begin, end, known, row, item, shift, penalty: int):
-    """Length of the best stretch of each alignment, in chunks of one bounded matrix each."""
+    """Length of the longest stretch of each alignment with the agreement, in chunks of one bounded matrix each."""
     out = np.zeros(len(item), np.int64)
     first, sizes = known["first"], np.diff(known["first"])
     order = np.argsort(sizes[item], kind="stable")
@@ -94,13 +95,14 @@ def _overlaps(tokens, begin, end, known, row, item, shift, penalty: int):
         ok = there & (p >= begin[row[now]][:, None]) & (p < end[row[now]][:, None])
         left = known["tokens"][np.minimum(first[item[now]][:, None] + q, len(known["tokens"]) - 1)]
         same = ok & (left == tokens[np.clip(p, 0, len(tokens) - 1)])
-        total = np.concatenate((np.zeros((len(now), 1), np.int64), np.cumsum(np.where(same, 1, -penalty), axis=1)), axis=1)
-        low = np.minimum.accumulate(total, axis=1)
-        stop = np.argmax(total - low, axis=1)
-        base = low[np.arange(len(now)), stop]
-        hit = (total == base[:, None]) & (np.arange(w + 1)[None, :] <= stop[:, None])
-        start = w - np.argmax(hit[:, ::-1], axis=1)
-        out[now] = np.maximum(0, stop - start)
+        # No stretch of sum 0 or more can hold a place outside the document or the item.
+        step = np.where(same, 1, np.where(ok, -penalty, -(w + 1)))
+        total = np.concatenate((np.zeros((len(now), 1), np.int64), np.cumsum(step, axis=1)), axis=1)
+        # For each stop the first start whose sum is no higher; the rows are searched as one rising array.
+        fall = -np.minimum.accumulate(total, axis=1)
+        base = np.arange(len(now), dtype=np.int64)[:, None] * (int(fall.max()) + w + 1)
+        start = np.searchsorted((fall + base).ravel(), (base - total).ravel()).reshape(total.shape) - np.arange(len(now))[:, None] * (w + 1)
+        out[now] = (np.arange(w + 1) - start).max(axis=1)
     return out
 
 

@@ -483,6 +483,51 @@ def test_leaks_are_found(spark, no_docs):
     assert decontaminate.scan(no_docs, bench).count() == 0
 
 
+def _longest(a, b):
+    """Longest stretch of two aligned texts with three quarters agreement, from all stretches."""
+    same = [x == y for x, y in zip(a, b)]
+    return max((j - i for i in range(len(same)) for j in range(i + 1, len(same) + 1) if 4 * sum(same[i:j]) >= 3 * (j - i)), default=0)
+
+
+def test_overlaps_count_wherever_the_substitutions_stand(spark):
+    item = {n: [f"t{n}x{k}" for k in range(n)] for n in (8, 10, 11, 12, 24)}
+    held = []
+    for n, words in item.items():
+        held += [(n, [*words[:k], "zzz", *words[k + 1 :]]) for k in range(n)]  # one substitution
+        held += [(n, ["zzz" if (k + s) % 4 == 0 else w for k, w in enumerate(words)]) for s in range(4)]  # every fourth
+        held += [(n, ["zzz" if (k + s) % 3 == 0 else w for k, w in enumerate(words)]) for s in range(3)]  # too many
+    docs = [(d, " ".join([*(f"a{d}x{k}" for k in range(5)), *words, *(f"b{d}x{k}" for k in range(d % 3))])) for d, (_, words) in enumerate(held)]
+    got = rows(decontaminate.scan(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(n, " ".join(w)) for n, w in item.items()], "item_id long, text string")))
+    hit = {d for d, (_, words) in enumerate(held) if any(all(words[o + j] != "zzz" for j, m in enumerate(mask) if m == "1") for mask in decontaminate.MASKS for o in range(len(words) - len(mask) + 1))}
+    want = {d: _longest(words, item[n]) for d, (n, words) in enumerate(held)}
+    for d, (n, words) in enumerate(held):
+        found = d in hit and want[d] >= min(n, decontaminate.LEAST)
+        assert got[d] == ((1, n, want[d], True) if found else (0, None, 0, False)), (n, words)
+    assert all(got[d][3] for d, (n, words) in enumerate(held) if n >= 10 and words.count("zzz") == 1)
+    assert sum(got[d][3] for d, (n, words) in enumerate(held) if n == 24 and words.count("zzz") == 6) == 4
+
+
+def test_overlap_stays_inside_document_and_item(spark):
+    words = [f"t{k}" for k in range(20)]
+    docs = [(1, " ".join(words[:7])), (2, " ".join(words[13:])), (3, " ".join(words[:10]))]
+    got = rows(decontaminate.scan(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(5, " ".join(words))], "item_id long, text string")))
+    assert [got[d][2] for d in (1, 2, 3)] == [0, 0, 10]
+
+
+def test_overlaps_equal_brute_force_on_random_agreement():
+    rng = np.random.default_rng(3)
+    sizes = rng.integers(1, 30, 300)
+    first = np.concatenate(([0], np.cumsum(sizes)))
+    known = {"first": first, "tokens": rng.integers(0, 2, first[-1]).astype(np.uint64)}
+    tokens, begin, end = np.zeros(400, np.uint64), np.arange(0, 400, 20), np.arange(20, 420, 20)
+    row, shift = rng.integers(0, 20, 300), rng.integers(-10, 15, 300)
+    got = decontaminate._overlaps(tokens, begin, end, known, row, np.arange(300), begin[row] + shift, 3)
+    for k in range(300):
+        mine = known["tokens"][first[k] : first[k + 1]]
+        inside = [q for q in range(sizes[k]) if 0 <= shift[k] + q < 20]
+        assert got[k] == _longest(mine[inside], np.zeros(len(inside))), k
+
+
 # URLs -----------------------------------------------------------------------------------------------
 
 
