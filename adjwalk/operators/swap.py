@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.operators import ranking, walk
 from adjwalk.plans.mix import SWAP_ALPHA, SWAP_BETA, GapMix, LengthMix
+from adjwalk.sources.io import shared
 
 KEY = ["gap", "i", "j"]
 
@@ -147,21 +148,37 @@ def work(flows: DataFrame, seeds: DataFrame | None = None) -> DataFrame:
     return right.join(left, "gap", "full").select("gap", F.coalesce("right_rows", F.lit(0)).alias("right_rows"), F.coalesce("left_rows", F.lit(0)).alias("left_rows"))
 
 
-def all_pairs(flows: DataFrame, max_degree: int | None = None, limit: int = 10**11, **options) -> DataFrame:
+def all_pairs(flows: DataFrame, max_degree: int | None = None, limit: int = 10**11, block: int | None = None, **options) -> DataFrame:
     """Scores of every pair of units (both orders), at length 1.
 
-    The predicted rows are compared with `limit` first. max_degree leaves out contexts with more
-    neighbours: an approximation; `dropped` tells the share of edge weight it leaves out.
+    The predicted rows are compared with `limit` first. With `block` nothing is refused: the units are
+    dealt by hash into as many blocks as have about `block` predicted rows each, and each block is
+    scored against all units over all contexts and written; a context that many units share has no
+    more than its part of a block in one task. max_degree leaves out contexts with more neighbours: an
+    approximation; `dropped` tells the share of edge weight it leaves out.
     """
     kept = flows
     if max_degree is not None:
         out = flows.groupBy("gap", "src").agg(F.count(F.lit(1)).alias("n_out")).where(F.col("n_out") <= max_degree)
         into = flows.groupBy("gap", "dst").agg(F.count(F.lit(1)).alias("n_in")).where(F.col("n_in") <= max_degree)
         kept = flows.join(out, ["gap", "src"], "left_semi").join(into, ["gap", "dst"], "left_semi")
+    spark = flows.sparkSession
+    if block is not None:
+        path = shared(spark, "flows")
+        kept.write.parquet(path)
+        kept = spark.read.schema(kept.schema).parquet(path)
     rows = kept.transform(work).agg(F.sum(F.col("right_rows") + F.col("left_rows"))).first()[0] or 0
-    if rows > limit:
-        raise ValueError(f"{rows} rows to join; the limit is {limit}: give seeds, a max_degree or a higher limit")
-    return score(kept, None, **options)
+    if block is None:
+        if rows > limit:
+            raise ValueError(f"{rows} rows to join; the limit is {limit}: give seeds, a block, a max_degree or a higher limit")
+        return score(kept, None, **options)
+    n, path = max(1, -(-rows // block)), shared(spark, "pairs")
+    # A unit without edges on one side has no pair.
+    units = kept.select(F.col("src").alias("unit")).distinct().withColumn("block", F.pmod(F.xxhash64("unit"), F.lit(n)))
+    for k in range(n):
+        part = score(kept, units.where(F.col("block") == k).select("unit"), **options)
+        part.write.mode("append").parquet(path)
+    return spark.read.schema(part.schema).parquet(path)
 
 
 def dropped(flows: DataFrame, max_degree: int) -> DataFrame:

@@ -142,6 +142,15 @@ def swap_all_events(spark, sf_dir):
     return shown(swap.all_pairs(event_flows(spark, sf_dir, (1, 2))))
 
 
+_BLOCK = 2 * 10**8
+
+
+@query("swap_all", with_(SQL_SENTENCES, sql_edges(1, 2), sql_flow(), sql_circle(seeds=None), sql_swap(SWAP_BETA), SQL_SHOWN))
+def swap_all(spark, sf_dir):
+    """All pairs of the documents over all contexts, in blocks of units."""
+    return shown(swap.all_pairs(flows(spark, sf_dir, (1, 2)), block=_BLOCK))
+
+
 _CAP = 8
 
 

@@ -176,3 +176,14 @@ def test_no_sequence_builds_no_graph(spark):
     none = corpus(spark, [["a"]]).where("false")
     f = transition.flow(graph.build(none, (1, 2)))
     assert f.count() == 0 and swap.score(f, None).count() == 0 and follow.score(f, None).count() == 0
+
+
+def test_all_pairs_in_blocks_are_exact(spark):
+    """More blocks than one, over contexts of any degree, and no refusal above the limit."""
+    f = flows(spark, B, (1, 2))
+    rows = f.transform(swap.work).agg(F.sum(F.col("right_rows") + F.col("left_rows"))).first()[0]
+    want = read(swap.score(f, None))
+    with pytest.raises(ValueError):
+        swap.all_pairs(f, limit=rows - 1)
+    for block in (rows, rows // 3):
+        close(read(swap.all_pairs(f, limit=rows - 1, block=block)), want)
