@@ -9,7 +9,7 @@ from adjwalk.operators import follow, transition
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA
 from adjwalk.registry import query
 from adjwalk.streaming import graphs, replay
-from adjwalk.workloads.common import SQL_EVENTS, SQL_SENTENCES, listed, sql_edges, sql_flow, sql_follow, sql_top, sql_z, with_
+from adjwalk.workloads.common import SQL_EVENTS, SQL_SENTENCES, listed, sql_edges, sql_flow, sql_follow, sql_top, sql_z, table, with_
 
 
 def _events(spark, sf_dir):
@@ -69,8 +69,21 @@ def stream_graph(spark, sf_dir):
 _PASSED = SQL_EVENTS.replace("FROM events", "FROM events WHERE epoch_us(ts) <= ((SELECT max(epoch_us(ts)) FROM events) // 1000 - 3600000) * 1000")
 
 
+def _followers(spark, sf_dir, flush=None):
+    plan = lambda events: graphs.event_pairs(events.withColumn("ts", F.col("ts").cast("timestamp")), (1, 2, 3))
+    pairs = replay.in_time(spark, sf_dir, "events", schemas.EVENTS, plan, flush=flush)
+    return listed(follow.top(transition.flow(graphs.edge_counts(pairs)), None, 5, True))
+
+
 @query("stream_follow", with_(_PASSED, sql_edges(1, 2, 3), sql_flow(), sql_z(FOLLOW_ALPHA, seeds=None), sql_follow(FOLLOW_BETA), sql_top(5, True)))
 def stream_follow(spark, sf_dir):
     """Followers of event types from pairs that a stateful operator emits across micro-batches, up to the last watermark."""
-    pairs = replay.to_table(graphs.event_pairs(_events(spark, sf_dir), (1, 2, 3)))
-    return listed(follow.top(transition.flow(graphs.edge_counts(pairs)), None, 5, True))
+    return _followers(spark, sf_dir)
+
+
+@query("stream_follow_all", with_(SQL_EVENTS, sql_edges(1, 2, 3), sql_flow(), sql_z(FOLLOW_ALPHA, seeds=None), sql_follow(FOLLOW_BETA), sql_top(5, True)))
+def stream_follow_all(spark, sf_dir):
+    """The same with the last hour: a row past the end takes the watermark over all events."""
+    end = table(spark, sf_dir, "events").agg(F.max("ts").alias("ts")).where("ts is not null")
+    mark = end.select(*[(F.col("ts") + F.expr("interval 2 hours")).alias("ts") if f.name == "ts" else F.lit(0 if f.name == "event_id" else None).cast(f.dataType).alias(f.name) for f in schemas.EVENTS.fields])
+    return _followers(spark, sf_dir, mark)
