@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from adjwalk.operators import baselines, follow, graph, ranking, sequences, swap, transition
@@ -369,3 +370,34 @@ def para_by_language(spark, sf_dir):
     return listed(swap.top(transition.flow(graph.build(seqs, (1, 2))), wanted)).select(F.lit("de").alias("lang"), "*")
 
 
+# One language's graph is apart from the others' if each unit carries its language; a tab is never part of a unit.
+_SQL_BY_LANG = (
+    SQL_SENTENCES.replace("seq AS", "seq_of AS").replace("FROM documents", "FROM (SELECT lang AS doc_id, text FROM documents)"),
+    "seq AS MATERIALIZED (SELECT [coalesce('=' || doc_id, '') || chr(9) || x FOR x IN u] AS u FROM seq_of)",
+)
+_SQL_LANG_SEEDS = f"""
+seeds AS MATERIALIZED (
+  SELECT unit FROM (SELECT unit, row_number() OVER (PARTITION BY regexp_extract(unit, '^(.*)\t', 1, 's') ORDER BY md5(regexp_extract(unit, '[^\t]*$')), unit) AS r
+    FROM (SELECT unnest(u) AS unit FROM seq) GROUP BY unit HAVING count(*) BETWEEN 50 AND 2000) WHERE r <= {N}
+)"""
+_TAG, _BARE = r"(?s)^(.*)\t", r"[^\t]*$"
+
+
+@query(
+    "para_all_languages",
+    with_(
+        *_SQL_BY_LANG, sql_edges(1, 2), sql_flow(), _SQL_LANG_SEEDS, sql_circle(), sql_swap(SWAP_BETA),
+        f"SELECT CASE WHEN target LIKE '=%' THEN substr(regexp_extract(target, '^(.*)\t', 1, 's'), 2) END AS lang, regexp_extract(target, '[^\t]*$') AS target, rank, regexp_extract(associate, '[^\t]*$') AS associate, ln_score FROM ({sql_top()})",
+    ),
+)
+def para_all_languages(spark, sf_dir):
+    """The graphs of all languages, each alone, in one plan; documents without a language are one more."""
+    seqs = sequences.from_text(table(spark, sf_dir, "documents"), "doc_id", "lang")
+    tag = F.concat(F.coalesce(F.concat(F.lit("="), "lang"), F.lit("")), F.lit("\t"))
+    seqs = seqs.withColumn("tag", tag).select("doc_id", "sid", F.transform("units", lambda u: F.concat("tag", u)).alias("units"))
+    order = Window.partitionBy(F.regexp_extract("unit", _TAG, 1)).orderBy(F.md5(F.regexp_extract("unit", _BARE, 0)), "unit")
+    wanted = counts(seqs).where(F.col("n_occ").between(50, 2000)).withColumn("r", F.row_number().over(order)).where(F.col("r") <= N).select("unit")
+    found = listed(swap.top(transition.flow(graph.build(seqs, (1, 2))), wanted))
+    bare = lambda c: F.regexp_extract(c, _BARE, 0).alias(c)
+    lang = F.when(F.col("target").startswith("="), F.substring(F.regexp_extract("target", _TAG, 1), 2, 1 << 30))
+    return found.select(lang.alias("lang"), bare("target"), "rank", bare("associate"), "ln_score")
