@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.tables import table
+from adjwalk.llm.tables import known_ids, table, without
 
 MASKS = ("110111", "1101011", "11100101")
 LEAST, PENALTY, BLOCK, PIECE, CHUNK = 10, 3, 1_000_000, 1 << 20, 1 << 15
@@ -180,8 +180,7 @@ def scan(docs: DataFrame, benchmark: DataFrame, masks=MASKS, least: int = LEAST,
 
 def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """docs without the contaminated ones; columns and clean rows as they were."""
-    bad = scan(docs, benchmark, **options).where("contaminated").select(F.col("doc_id").alias("__id"))
-    return docs.join(bad, F.col("doc_id") == F.col("__id"), "left_anti")
+    return without(docs, scan(known_ids(docs), benchmark, **options).where("contaminated"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.components import components, extend, neighbourhoods
-from adjwalk.llm.tables import cut, given_id, known_ids, table, width
+from adjwalk.llm.tables import NO_ID, cut, given_id, known_id, known_ids, table, width, without
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
@@ -237,8 +237,8 @@ def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t:
     return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
 
 
-def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction = THRESHOLD) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_shingles, component_id."""
+def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
+    """doc_id, n_shingles, component_id, with the stand-ins of null ids."""
     t = Fraction(threshold)
     if not Fraction(1, 2) < t <= 1:
         raise ValueError("the threshold must be over 1/2 and at most 1")
@@ -345,14 +345,26 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction =
     least = names.groupBy("component").agg(F.min("rep").alias("component_id"))
     names = names.select("sig", "n", "component").join(least, "component").select("sig", "n", "component_id")
     out = sets.join(names, ["sig", "n"], "left")
-    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction = THRESHOLD) -> DataFrame:
+    """docs(doc_id, text) -> doc_id, n_shingles, component_id."""
+    out = _components(docs, size, threshold)
     return out.select(given_id("doc_id").alias("doc_id"), "n_shingles", given_id("component_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, size: int = 5, threshold: Fraction = Fraction(8, 10)) -> DataFrame:
     """docs with one document, that of the smallest id, of each component."""
-    found = jaccard_components(docs, size, threshold).where("doc_id <> component_id").select(F.col("doc_id").alias("__id"))
-    return docs.join(found, F.col("doc_id") == F.col("__id"), "left_anti")
+    found = cut(_components(docs, size, threshold), "found")
+    left = without(docs, found.where("doc_id <> component_id"))
+    # Equal texts without ids share their stand-in: one stays, if it has shingles to be compared by.
+    linked = found.where((F.col("doc_id") >= NO_ID) & (F.col("n_shingles") > 0)).select(F.col("doc_id").alias("__id")).distinct()
+    unnamed = left.where("doc_id is null").withColumn("__id", known_id())
+    one = unnamed.join(linked, "__id", "left_semi").dropDuplicates(["__id"])
+    rest = unnamed.join(linked, "__id", "left_anti")
+    return left.where("doc_id is not null").unionByName(one.unionByName(rest).drop("__id"))
+
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

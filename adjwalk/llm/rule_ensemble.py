@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.tables import table
+from adjwalk.llm.tables import known_ids, table, without
 
 SAMPLE, TREES, DEPTH, PIECE, ACCEPT = 6000, 40, 3, 1 << 20, 0.7
 STATISTICS = (
@@ -256,8 +256,7 @@ def score(docs: DataFrame, labels: DataFrame, accept: float = ACCEPT) -> DataFra
 
 def keep_good(docs: DataFrame, labels: DataFrame, accept: float = ACCEPT) -> DataFrame:
     """docs that the classifier accepts."""
-    bad = score(docs, labels, accept).where("predicted = 0").select(F.col("doc_id").alias("__id"))
-    return docs.join(bad, F.col("doc_id") == F.col("__id"), "left_anti")
+    return without(docs, score(known_ids(docs), labels, accept).where("predicted = 0"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -34,10 +34,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 NO_ID = 1 << 62
 
 
+def known_id() -> Column:
+    """doc_id, or where it is null a stand-in above all given ids, from a hash of the text."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61)))
+
+
 def known_ids(docs: DataFrame) -> DataFrame:
-    """(doc_id, text) with a stand-in above all given ids, from a hash of the text, where the id is null."""
-    stand_in = F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61))
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), stand_in).alias("doc_id"), "text")
+    """(doc_id, text) with a stand-in for each null id."""
+    return docs.select(known_id().alias("doc_id"), "text")
+
+
+def without(docs: DataFrame, bad: DataFrame) -> DataFrame:
+    """docs but those whose id or stand-in is in bad(doc_id)."""
+    return docs.join(bad.select(F.col("doc_id").alias("__id")), known_id() == F.col("__id"), "left_anti")
 
 
 def given_id(column: str) -> Column:
