@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.induced import Scratch, sort_suffixes
+from adjwalk.llm.induced import CAP, Scratch, sort_suffixes
 from adjwalk.llm.tables import NO_ID, cut, given_id, known_ids, table, width
 
 WINDOW, GRAM, PIECE = 100, 24, 1 << 20
@@ -228,6 +228,8 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memo
     """docs(doc_id, text) -> (doc_id, start, count): byte spans to remove; they may overlap."""
     if not 0 < gram <= window:
         raise ValueError("the gram must fit the window")
+    if window > CAP:
+        raise ValueError(f"common prefixes are counted up to {CAP} bytes: no window can be longer")
     spark = docs.sparkSession
     docs = known_ids(docs)  # never null, so that both joins with the texts share one exchange
     cells = docs.mapInArrow(_find_cells(window, gram), CELLS)
