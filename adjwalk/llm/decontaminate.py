@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.tables import known_ids, table, without
+from adjwalk.llm.tables import bound_batches, table
 
 MASKS = ("110111", "1101011", "11100101")
 LEAST, PENALTY, BLOCK, PIECE, CHUNK = 10, 3, 1_000_000, 1 << 20, 1 << 15
@@ -106,14 +106,16 @@ def _overlaps(tokens, begin, end, known, row, item, shift, penalty: int):
     return out
 
 
-def _scan(shared, least: int, penalty: int):
+def _scan(shared, least: int, penalty: int, clean: bool = False):
+    """Rows of SCHEMA, or with `clean` the given rows that no item overlaps."""
+
     def run(batches):
         known = shared.value
         sizes = np.diff(known["first"])
         need = np.minimum(least, sizes)
         for batch in batches:
-            buf, offs = octets.buffer(batch.column(1))
-            ids, n = batch.column(0), len(batch)
+            buf, offs = octets.buffer(batch.column(batch.schema.get_field_index("text")))
+            n = len(batch)
             items, best_item, best = np.zeros(n, np.int64), np.full(n, -1, np.int64), np.zeros(n, np.int64)
             for lo, hi in octets.slices(offs, PIECE):
                 tokens, row = octets.word_hashes(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo], octets.NOT_WORD)
@@ -151,7 +153,10 @@ def _scan(shared, least: int, penalty: int):
                 best[lo + r[top]], best_item[lo + r[top]] = length[top], known["ids"][i[top]]
                 pairs = np.unique(np.stack((r, known["ids"][i])), axis=1)[0]
                 np.add.at(items, lo + pairs, 1)
-            yield pa.RecordBatch.from_arrays([ids, pa.array(items), pa.array(best_item, mask=best == 0), pa.array(best)], ["doc_id", "n_items", "best_item", "best_overlap"])
+            if clean:
+                yield batch.filter(pa.array(items == 0))
+                continue
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(items), pa.array(best_item, mask=best == 0), pa.array(best)], ["doc_id", "n_items", "best_item", "best_overlap"])
 
     return run
 
@@ -178,9 +183,13 @@ def scan(docs: DataFrame, benchmark: DataFrame, masks=MASKS, least: int = LEAST,
     return out.withColumn("contaminated", F.col("n_items") > 0)
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """docs without the contaminated ones; columns and clean rows as they were."""
-    return without(docs, scan(known_ids(docs), benchmark, **options).where("contaminated"))
+def clean(docs: DataFrame, benchmark: DataFrame, masks=MASKS, least: int = LEAST, penalty: int = PENALTY, block: int = BLOCK) -> DataFrame:
+    """docs without the contaminated rows; each row is judged by its own text, whatever its id, and never moves."""
+    bound_batches(docs.sparkSession)
+    context, left = docs.sparkSession.sparkContext, docs
+    for known in blocks(benchmark, masks, block):
+        left = left.mapInArrow(_scan(context.broadcast(known), least, penalty, True), docs.schema)
+    return left
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,8 +12,9 @@ elements among the first few plus one.
 * The boundary minimises the summed cost: subsets listed against entries times the mean list
   length, both from a histogram of all set sizes.
 
-"Frequent" is a bit in a map of 2**22 bits, which is all that is broadcast; every choice of bits
-is a valid order, so it moves cost, never results.
+"Frequent" is a bit in a map of 2**22 bits, which is all that is broadcast. The count from which an
+element is frequent is the least that fills no more than an eighth of the map, so it rises with the
+corpus; every choice of bits is a valid order, so it moves cost, never results.
 
 Only connectivity is asked for, so a group of many near copies is never expanded into all pairs:
 first each list is chained over the first elements of its sets, chained pairs are verified on
@@ -41,11 +42,12 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.components import components, extend, neighbourhoods
-from adjwalk.llm.tables import NO_ID, cut, given_id, known_id, known_ids, table, width, without
+from adjwalk.llm.tables import KEY, cut, given_id, keyed, known_ids, sieve, table, width
 
 SIZE, THRESHOLD, PIECE = 4, Fraction(85, 100), 1 << 20
 BITS = 22
-FREQUENT, LOCAL = 12, 4  # an element of so many sets is ordered last; a task reports those it saw LOCAL times in 4 million
+FREQUENT, LOCAL, HELD = 12, 3, 1 << 20  # an element of at least FREQUENT sets is ordered last; a task reports those it saw LOCAL times in HELD
+LEVELS = 16  # doublings of FREQUENT that are tried
 LIGHT_MOST = 64
 FIRST, HUBS, LARGE = 4, 3, 8  # places that are chained, hubs of a list, entries of a large list
 U = np.uint64
@@ -68,41 +70,40 @@ def _signature(s: np.ndarray) -> int:
 
 
 def _sets(batches, size: int):
+    """(rows, sets) of a few rows at a time."""
     for batch in batches:
-        ids = batch.column(0).to_pylist()
-        buf, offs = octets.buffer(batch.column(1))
+        buf, offs = octets.buffer(batch.column("text"))
         for lo, hi in octets.slices(offs, PIECE):
-            yield ids[lo:hi], octets.shingle_sets(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo], size)
+            yield batch.slice(lo, hi - lo), octets.shingle_sets(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo], size)
 
 
 def _survey(size: int, t: Fraction):
-    """Rows (kind, a, b, c): 0 document, set size, signature; 1 element, count; 2 set size, sets; 3 sums of counts and their squares."""
+    """Rows (kind, a, b, c, d): 0 document, set size, signature, text hash; 1 element, count; 2 set size, sets; 3 sums of counts and their squares."""
 
     def run(batches):
         seen, sizes = set(), Counter()
         totals = [0, 0]
-        for ids, sets in _sets(batches, size):
-            rows, tops = [], []
-            for i, s in zip(ids, sets):
+        for rows, sets in _sets(batches, size):
+            sigs, tops = [], []
+            for s in sets:
                 sig = _signature(s) if len(s) else 0
-                rows.append((0, i, len(s), sig))
+                sigs.append(sig)
                 if len(s) and sig not in seen:
                     if len(seen) > 200_000:
                         seen.clear()
                     seen.add(sig)
                     sizes[min(len(s), LIGHT_MOST + 1)] += prefix(len(s), t) if len(s) > LIGHT_MOST else 1
                     tops.append(s)
-            if rows:
-                yield _four(*(np.array(x, np.int64) for x in zip(*rows)))
+            yield _five(np.zeros(len(sets)), rows.column("doc_id"), np.array([len(s) for s in sets]), np.array(sigs, np.int64), rows.column("hash"))
             if tops:
                 pending.append(np.concatenate(tops))
-                if sum(map(len, pending)) > 4_000_000:
+                if sum(map(len, pending)) > HELD:
                     yield from flush(totals)
         yield from flush(totals)
         if sizes:
             k = np.array(sorted(sizes), np.int64)
-            yield _four(np.full(len(k), 2), k, np.array([sizes[x] for x in k.tolist()]), np.zeros(len(k)))
-            yield _four(np.array([3]), np.array([totals[0]]), np.array([totals[1]]), np.zeros(1))
+            yield _five(np.full(len(k), 2), k, np.array([sizes[x] for x in k.tolist()]))
+            yield _five(np.array([3]), np.array([totals[0]]), np.array([totals[1]]))
 
     pending: list[np.ndarray] = []
 
@@ -115,13 +116,14 @@ def _survey(size: int, t: Fraction):
         totals[1] += int((counts.astype(np.int64) ** 2).sum())
         often = counts >= LOCAL
         if often.any():
-            yield _four(np.ones(int(often.sum())), values[often].view(np.int64), counts[often], np.zeros(int(often.sum())))
+            yield _five(np.ones(int(often.sum())), values[often].view(np.int64), counts[often])
 
     return run
 
 
-def _four(kind, a, b, c):
-    return pa.RecordBatch.from_arrays([pa.array(np.asarray(x).astype(np.int64)) for x in (kind, a, b, c)], ["kind", "a", "b", "c"])
+def _five(kind, a, b, c=None, d=None):
+    whole = [pa.nulls(len(kind), pa.int64()) if x is None else x if isinstance(x, pa.Array) else pa.array(np.asarray(x).astype(np.int64)) for x in (kind, a, b, c, d)]
+    return pa.RecordBatch.from_arrays(whole, ["kind", "a", "b", "c", "d"])
 
 
 def boundary(histogram: dict[int, int], heavy_entries: int, mean_list: float, t: Fraction) -> int:
@@ -145,7 +147,7 @@ def _entries(size: int, t: Fraction, light: int, frequent):
 
     def run(batches):
         seen = set()
-        bits = np.unpackbits(np.frombuffer(frequent.value, np.uint8)).astype(bool)
+        bits = np.unpackbits(np.frombuffer(frequent.value, np.uint8), bitorder="little").astype(bool)
         mask = U((1 << BITS) - 1)
         for _, sets in _sets(batches, size):
             keys, sigs, ns, places, singles = [], [], [], [], []
@@ -199,7 +201,7 @@ def _compare(size: int, t: Fraction):
         for batch in batches:
             sets: dict[int, np.ndarray] = {}
             for side in ("a", "b"):
-                ids = batch.column(f"doc_{side}").to_pylist()
+                ids = batch.column("u" if side == "a" else "v").to_pylist()
                 fresh = {}
                 for k, i in enumerate(ids):
                     if i not in sets and i not in fresh:
@@ -210,7 +212,7 @@ def _compare(size: int, t: Fraction):
                     for lo, hi in octets.slices(offs, PIECE):
                         sets.update(zip(names[lo:hi], octets.shingle_sets(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo], size)))
             good = []
-            for a, b in zip(batch.column("doc_a").to_pylist(), batch.column("doc_b").to_pylist()):
+            for a, b in zip(batch.column("u").to_pylist(), batch.column("v").to_pylist()):
                 x, y = sets[a], sets[b]
                 if len(x) > len(y):
                     x, y = y, x
@@ -227,14 +229,35 @@ def _compare(size: int, t: Fraction):
 
 
 def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t: Fraction) -> DataFrame:
-    """pairs(u, v) of signatures -> those whose representatives are similar."""
-    a = people.select(F.col("sig").alias("u"), F.col("rep").alias("doc_a"))
-    b = people.select(F.col("sig").alias("v"), F.col("rep").alias("doc_b"))
-    named = pairs.join(a, "u").join(b, "v")
-    texts = docs.select(F.col("doc_id").alias("id"), "text")
-    full = named.join(texts.select(F.col("id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a")
-    full = full.join(texts.select(F.col("id").alias("doc_b"), F.col("text").alias("text_b")), "doc_b")
-    return cut(full.select("u", "v", "doc_a", "doc_b", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
+    """pairs(u, v) of signatures -> those whose texts are similar.
+
+    Only texts of a pair are moved.
+    """
+    ends = pairs.select(F.col("u").alias("sig")).union(pairs.select(F.col("v").alias("sig"))).distinct()
+    asked = people.join(ends, "sig", "left_semi").select("sig", "rep.doc_id", "rep.hash")
+    near = sieve(docs, asked, "doc_id", "hash").where("__maybe").drop("__maybe")
+    texts = near.join(asked, ["doc_id", "hash"]).dropDuplicates(["doc_id", "hash"])
+    texts = cut(texts.select("sig", "text"), "texts")
+    full = pairs.join(texts.select(F.col("sig").alias("u"), F.col("text").alias("text_a")), "u")
+    full = full.join(texts.select(F.col("sig").alias("v"), F.col("text").alias("text_b")), "v")
+    return cut(full.select("u", "v", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
+
+
+def _bits(counts: DataFrame) -> np.ndarray:
+    """The map of frequent elements of counts(a, f), in words of 64 bits; at most 2**(BITS - 6) rows reach the driver.
+
+    A row holds a word for each doubling of the least count, of which the fullest that may be is taken.
+    """
+    bit = F.col("a").bitwiseAND((1 << BITS) - 1)
+    word = F.call_function("shiftleft", F.lit(1).cast("long"), bit.bitwiseAND(63).cast("int"))
+    some = counts.where(F.col("f") >= FREQUENT).groupBy(F.shiftright(bit, 6).alias("at"))
+    found = some.agg(*[F.bit_or(F.when(F.col("f") >= FREQUENT << k, word).otherwise(0)).alias(f"w{k}") for k in range(LEVELS)]).toArrow()
+    for k in range(LEVELS):
+        out = np.zeros(1 << (BITS - 6), np.int64)
+        out[found["at"].to_numpy()] = found[f"w{k}"].to_numpy()
+        if int(np.bitwise_count(out).sum()) <= 1 << (BITS - 3):
+            break
+    return out
 
 
 def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
@@ -243,18 +266,17 @@ def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
     if not Fraction(1, 2) < t <= 1:
         raise ValueError("the threshold must be over 1/2 and at most 1")
     spark = docs.sparkSession
-    docs = known_ids(docs)
-    survey = cut(docs.mapInArrow(_survey(size, t), "kind long, a long, b long, c long"), "survey")
-    sets = survey.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("n"), F.col("c").alias("sig"))
-    people = sets.where("n > 0").groupBy("sig", "n").agg(F.min("doc_id").alias("rep"))
+    docs = known_ids(docs).withColumn("hash", F.xxhash64("text"))
+    survey = cut(docs.mapInArrow(_survey(size, t), "kind long, a long, b long, c long, d long"), "survey")
+    sets = survey.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("n"), F.col("c").alias("sig"), F.col("d").alias("hash"))
+    people = sets.where("n > 0").groupBy("sig", "n").agg(F.min(F.struct("doc_id", "hash")).alias("rep"))
 
-    # Three results of bounded size reach the driver: bit numbers (2**22 at most), set sizes (65 at most), two sums.
-    bits = np.zeros(1 << BITS, bool)
+    # What reaches the driver is of bounded size: the words of the map, set sizes (65 at most), two sums.
+    bits = np.zeros(1 << (BITS - 6), np.int64)
 
     def mark(counts: DataFrame):
-        often = counts.where(F.col("f") >= FREQUENT).select(F.col("a").bitwiseAND((1 << BITS) - 1).alias("bit")).distinct()
-        bits[np.array([r[0] for r in often.toLocalIterator()], np.int64)] = True
-        return spark.sparkContext.broadcast(np.packbits(bits).tobytes())
+        np.bitwise_or(bits, _bits(counts), out=bits)
+        return spark.sparkContext.broadcast(bits.tobytes())
 
     frequent = mark(survey.where("kind = 1").groupBy("a").agg(F.sum("b").alias("f")))
     counted = {r["a"]: r["m"] for r in survey.where("kind = 2").groupBy("a").agg(F.sum("b").alias("m")).collect()}
@@ -264,9 +286,9 @@ def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
 
     # Large families show in the survey of any task; what else is frequent is counted where it counts, in the lists.
     entry = "element long, sig long, n int, place int, single boolean"
-    lists = docs.mapInArrow(_entries(size, t, light, frequent), entry).where("single").groupBy(F.col("element").alias("a"))
+    lists = docs.select("text").mapInArrow(_entries(size, t, light, frequent), entry).where("single").groupBy(F.col("element").alias("a"))
     frequent = mark(lists.agg(F.count(F.lit(1)).alias("f")))
-    listed = docs.mapInArrow(_entries(size, t, light, frequent), entry).repartition(width(spark), "element")
+    listed = docs.select("text").mapInArrow(_entries(size, t, light, frequent), entry).repartition(width(spark), "element")
     by = Window.partitionBy("element")
     # Neighbours of a list are of like size and otherwise in an order of its own, so that a group
     # of near copies is chained in another order by each element that it shares.
@@ -342,29 +364,33 @@ def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
     joined = cut(extend(joined, more), "components")
 
     names = people.join(joined.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    least = names.groupBy("component").agg(F.min("rep").alias("component_id"))
-    names = names.select("sig", "n", "component").join(least, "component").select("sig", "n", "component_id")
+    least = names.groupBy("component").agg(F.min("rep").alias("first"))
+    names = names.select("sig", "n", "component").join(least, "component").select("sig", "n", "first")
     out = sets.join(names, ["sig", "n"], "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", "hash", F.col("n").alias("n_shingles"), F.coalesce("first", F.struct("doc_id", "hash")).alias("first"))
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, threshold: Fraction = THRESHOLD) -> DataFrame:
     """docs(doc_id, text) -> doc_id, n_shingles, component_id."""
-    out = _components(docs, size, threshold)
+    out = _components(docs, size, threshold).withColumn("component_id", F.col("first.doc_id"))
     return out.select(given_id("doc_id").alias("doc_id"), "n_shingles", given_id("component_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, size: int = 5, threshold: Fraction = Fraction(8, 10)) -> DataFrame:
-    """docs with one document, that of the smallest id, of each component."""
-    found = cut(_components(docs, size, threshold), "found")
-    left = without(docs, found.where("doc_id <> component_id"))
-    # Equal texts without ids share their stand-in: one stays, if it has shingles to be compared by.
-    linked = found.where((F.col("doc_id") >= NO_ID) & (F.col("n_shingles") > 0)).select(F.col("doc_id").alias("__id")).distinct()
-    unnamed = left.where("doc_id is null").withColumn("__id", known_id())
-    one = unnamed.join(linked, "__id", "left_semi").dropDuplicates(["__id"])
-    rest = unnamed.join(linked, "__id", "left_anti")
-    return left.where("doc_id is not null").unionByName(one.unionByName(rest).drop("__id"))
-
+    """docs with one row of each component: that of the smallest id, and of its texts that of the least hash.
+
+    Rows without shingles all stay. Only rows that may go are moved.
+    """
+    found = cut(_components(docs, size, threshold).select(F.col("doc_id").alias("__id"), F.col("hash").alias("__text"), "n_shingles", "first"), "found")
+    bad = found.where((F.col("__id") != F.col("first.doc_id")) | (F.col("__text") != F.col("first.hash"))).select(*KEY)
+    again = found.where("n_shingles > 0").groupBy(*KEY).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(*KEY)
+    asked = cut(bad.distinct().withColumn("__bad", F.lit(True)).unionByName(again.join(bad, KEY, "left_anti").withColumn("__bad", F.lit(False))), "asked")
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    sifted = sieve(keyed(docs), asked, *KEY)
+    near = sifted.where("__maybe").join(asked, KEY, "left")
+    rest = near.where("__bad is null").select(*names)
+    one = near.where("not __bad").dropDuplicates(KEY).select(*names)
+    return sifted.where("not __maybe").select(*names).unionByName(rest).unionByName(one)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,9 +19,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from adjwalk.llm import octets
-from adjwalk.llm.tables import known_ids, table, without
+from adjwalk.llm.tables import table
 
 SAMPLE, TREES, DEPTH, PIECE, ACCEPT = 6000, 40, 3, 1 << 20, 0.7
 STATISTICS = (
@@ -104,13 +105,13 @@ def statistics(buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
     )
 
 
-def _measure(names):
+def _measure(names, prefix=""):
     def run(batches):
         for batch in batches:
             buf, offs = octets.buffer(batch.column(batch.schema.get_field_index("text")))
             parts = [statistics(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo]) for lo, hi in octets.slices(offs, PIECE)]
             made = np.concatenate(parts) if parts else np.zeros((0, len(STATISTICS)))
-            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], *[pa.array(made[:, k].copy()) for k in range(len(STATISTICS))]], [*names, *STATISTICS])
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], *[pa.array(made[:, k].copy()) for k in range(len(STATISTICS))]], [*names, *(prefix + x for x in STATISTICS)])
 
     return run
 
@@ -215,13 +216,13 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = TREES, depth: int = DEPTH) ->
     return b, [(rule, float(v)) for rule, v in zip(rules, w) if abs(v) > 1e-6]
 
 
-def compile_rules(constant: float, rules) -> Column:
-    """The score of the ensemble as an expression over the statistics."""
+def compile_rules(constant: float, rules, prefix: str = "") -> Column:
+    """The score of the ensemble as an expression over the statistics, whose columns may have a prefix."""
     total = F.lit(constant)
     for rule, weight in rules:
         fires = F.lit(True)
         for f, limit, above in rule:
-            c = F.col(STATISTICS[f])
+            c = F.col(prefix + STATISTICS[f])
             fires = fires & ((c > limit) if above else (c <= limit))
         total = total + F.when(fires, F.lit(weight)).otherwise(0.0)
     return 1 / (1 + F.exp(-total))
@@ -255,8 +256,11 @@ def score(docs: DataFrame, labels: DataFrame, accept: float = ACCEPT) -> DataFra
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, accept: float = ACCEPT) -> DataFrame:
-    """docs that the classifier accepts."""
-    return without(docs, score(known_ids(docs), labels, accept).where("predicted = 0"))
+    """docs that the classifier accepts; each row is judged by its own text, whatever its id, and never moves."""
+    model, names = learn(docs, labels.where(~held_out(F.col("doc_id")))), docs.columns
+    fields = T.StructType([*docs.schema.fields, *[T.StructField("__" + s, T.DoubleType()) for s in STATISTICS]])
+    rated = docs.mapInArrow(_measure(names, "__"), fields)
+    return rated.where(compile_rules(*model, prefix="__") >= accept).select(*[F.col(f"`{c}`") for c in names])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -44,9 +44,29 @@ def known_ids(docs: DataFrame) -> DataFrame:
     return docs.select(known_id().alias("doc_id"), "text")
 
 
-def without(docs: DataFrame, bad: DataFrame) -> DataFrame:
-    """docs but those whose id or stand-in is in bad(doc_id)."""
-    return docs.join(bad.select(F.col("doc_id").alias("__id")), known_id() == F.col("__id"), "left_anti")
+MAP = 24
+
+
+def sieve(rows: DataFrame, keys: DataFrame, *on: str) -> DataFrame:
+    """rows with `__maybe`, which is false only where no row of keys has the same values of `on`.
+
+    A map of the keys' hashes is broadcast: at most 2**(MAP - 6) words, however many the keys are;
+    a fuller map lets more through. What it turns away needs no exchange.
+    """
+    bit = F.xxhash64(*on).bitwiseAND((1 << MAP) - 1)
+    at, place = F.shiftright(bit, 6), bit.bitwiseAND(63).cast("int")
+    words = keys.groupBy(at.alias("__at")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), place)).alias("__word"))
+    met = rows.join(F.broadcast(words), at == F.col("__at"), "left")
+    hit = F.call_function("shiftright", F.col("__word"), place).bitwiseAND(1) == 1
+    return met.withColumn("__maybe", F.coalesce(hit, F.lit(False))).drop("__at", "__word")
+
+
+KEY = ["__id", "__text"]
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """docs with a key that rows of one id (or stand-in) and one text alone share."""
+    return docs.withColumn("__id", known_id()).withColumn("__text", F.xxhash64("text"))
 
 
 def given_id(column: str) -> Column:
