@@ -23,7 +23,9 @@ import tempfile
 
 import numpy as np
 
-CAP = 255  # common-prefix values saturate here
+def _width(cap: int):
+    """The narrowest type for values up to cap."""
+    return np.uint8 if cap < 1 << 8 else np.uint16 if cap < 1 << 16 else np.int64
 
 
 class Scratch:
@@ -92,10 +94,10 @@ class Buckets:
 BLOCK = 1 << 20
 
 
-def _classify(text: np.ndarray, scratch: Scratch) -> tuple[np.ndarray, np.ndarray]:
+def _classify(text: np.ndarray, scratch: Scratch, cap: int) -> tuple[np.ndarray, np.ndarray]:
     """Whether each suffix is larger than the next one, and how long its first symbol repeats; from right to left in blocks."""
     n = len(text)
-    large, run = scratch.array(n, bool), scratch.array(n, np.uint8)
+    large, run = scratch.array(n, bool), scratch.array(n, _width(cap))
     symbol, next_large, next_run = -1, False, 0
     for hi in range(n, 0, -BLOCK):
         lo = max(0, hi - BLOCK)
@@ -108,7 +110,7 @@ def _classify(text: np.ndarray, scratch: Scratch) -> tuple[np.ndarray, np.ndarra
         block = np.where(inside, t[end] > t[np.minimum(end + 1, len(t) - 1)], next_large)
         length = np.where(inside, end - place + 1, hi - lo - place + next_run)
         large[lo:hi] = block & (t[:-1] != 0)  # the terminator is the least symbol, so the last place of a string is large
-        run[lo:hi] = np.minimum(length, CAP)
+        run[lo:hi] = np.minimum(length, cap)
         symbol, next_large, next_run = int(t[0]), bool(large[lo]), int(length[0])
     return large, run
 
@@ -169,12 +171,12 @@ def _double(names: np.ndarray) -> np.ndarray:
     return np.argsort(rank, kind="stable")
 
 
-def _compare(text: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Common prefix of each pair of suffixes, up to CAP: for the seeds alone."""
+def _compare(text: np.ndarray, a: np.ndarray, b: np.ndarray, cap: int) -> np.ndarray:
+    """Common prefix of each pair of suffixes, up to cap: for the seeds alone."""
     out = np.zeros(len(a), np.int64)
     live = np.arange(len(a))
     n = len(text)
-    for d in range(CAP):
+    for d in range(cap):
         x, y = a[live] + d, b[live] + d
         ok = (x < n) & (y < n)
         same = np.zeros(len(live), bool)
@@ -196,15 +198,15 @@ def _between(values: np.ndarray, places: np.ndarray) -> np.ndarray:
 class _Pass:
     """One sweep over the buckets: output places, common-prefix values and the queue."""
 
-    def __init__(self, text, large, want_large, run, scratch):
-        self.text, self.large, self.want, self.run = text, large, want_large, run
-        self.out, self.lcp, self.n = scratch.array(len(text), np.int64), scratch.array(len(text), np.uint8), 0
+    def __init__(self, text, large, want_large, run, scratch, cap):
+        self.text, self.large, self.want, self.run, self.cap = text, large, want_large, run, cap
+        self.out, self.lcp, self.n = scratch.array(len(text), np.int64), scratch.array(len(text), _width(cap)), 0
         self.queue = Buckets(scratch)
 
     def _emit(self, suffix, lcp):
         m = self.n
         self.out[m : m + len(suffix)] = suffix
-        self.lcp[m : m + len(suffix)] = np.minimum(lcp, CAP)
+        self.lcp[m : m + len(suffix)] = np.minimum(lcp, self.cap)
         self.n += len(suffix)
         return m
 
@@ -236,11 +238,11 @@ class _Pass:
             self._induce(seeds, first, -1)
 
 
-def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | None = None) -> tuple[np.ndarray, np.ndarray]:
+def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | None = None, cap: int = 255) -> tuple[np.ndarray, np.ndarray]:
     """(suffixes in order, common prefix of each with the one before): terminators left out.
 
     text: integers; every string in it ends in 0. Suffixes end before their terminator; equal
-    ones stand in order of place. Common-prefix values saturate at 255. Empty text gives empty arrays.
+    ones stand in order of place. Common-prefix values saturate at `cap`. Empty text gives empty arrays.
     """
     n = len(text)
     if not n:
@@ -249,7 +251,7 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     if text[-1] != 0:
         raise ValueError("the text must end in a terminator")
     top = max(int(text[lo : lo + BLOCK].max()) for lo in range(0, n, BLOCK))
-    large, run = _classify(text, scratch)
+    large, run = _classify(text, scratch, cap)
     seed = _seeds(text, large)
     if not len(seed):  # only empty strings
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -263,10 +265,10 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     else:
         order = _double(names)
     seeds = seed[order]
-    seed_lcp = np.concatenate(([0], _compare(text, seeds[:-1], seeds[1:])))
+    seed_lcp = np.concatenate(([0], _compare(text, seeds[:-1], seeds[1:], cap)))
     symbols = text[seeds]
 
-    up = _Pass(text, large, True, run, scratch)
+    up = _Pass(text, large, True, run, scratch, cap)
     alphabet = np.unique(np.concatenate([np.unique(text[lo : lo + BLOCK]) for lo in range(0, n, BLOCK)]))
     lo = np.searchsorted(symbols, alphabet)
     hi = np.searchsorted(symbols, alphabet, side="right")
@@ -278,7 +280,7 @@ def sort_suffixes(text: np.ndarray, memory: int = 64 << 20, scratch: Scratch | N
     near = np.concatenate(([0], near[1:][::-1]))
     symbols = text[larges]
 
-    down = _Pass(text, large, False, run, scratch)
+    down = _Pass(text, large, False, run, scratch, cap)
     rising = symbols[::-1]
     for c in alphabet[::-1].tolist():
         if c == 0:

@@ -37,11 +37,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
-from adjwalk.llm.induced import CAP, Scratch, sort_suffixes
+from adjwalk.llm.induced import Scratch, sort_suffixes
 from adjwalk.llm.tables import NO_ID, cut, given_id, known_ids, table, width
 
 WINDOW, GRAM, PIECE = 100, 24, 1 << 20
 U = np.uint64
+PLACE = U(32)  # bits of a place in a slice
 
 
 def _cells_of(buf: np.ndarray, offs: np.ndarray, window: int, gram: int):
@@ -54,8 +55,8 @@ def _cells_of(buf: np.ndarray, offs: np.ndarray, window: int, gram: int):
     sums = octets.prefix_sums(buf)
     at = np.arange(n - gram + 1)
     grams = octets.range_hash(sums, at, at + gram)
-    bits = U(max(1, int(n).bit_length()))
-    key = grams >> bits << bits | at.astype(np.uint64)
+    # The upper half of each hash, then the place: ties go to the leftmost gram, alike in equal windows wherever they stand.
+    key = grams >> PLACE << PLACE | at.astype(np.uint64)
     w, span, low = window - gram + 1, 1, key
     while span * 2 <= w:
         low = np.minimum(low[:-span], low[span:])
@@ -66,7 +67,7 @@ def _cells_of(buf: np.ndarray, offs: np.ndarray, window: int, gram: int):
     valid[offs[fit]] += 1
     valid[offs[fit] + lengths[fit] - window + 1] -= 1
     place = np.flatnonzero(np.cumsum(valid[:n]))
-    anchor = (low[place] & ((U(1) << bits) - U(1))).astype(np.int64)
+    anchor = (low[place] & ((U(1) << PLACE) - U(1))).astype(np.int64)
     cuts = np.concatenate(([0], np.flatnonzero((anchor[1:] != anchor[:-1]) | (place[1:] != place[:-1] + 1)) + 1, [len(place)]))
     start, count = place[cuts[:-1]], np.diff(cuts)
     row = np.searchsorted(offs[1:], start, side="right")
@@ -164,7 +165,7 @@ def _sort_cells(batches, window: int, memory: int) -> pa.RecordBatch:
         row = np.repeat(np.arange(len(offs) - 1), np.diff(offs))
         text[at + np.arange(len(body)) + row] = body.astype(np.int16) + 1
         at += len(body) + len(offs) - 1
-    suffixes, common = sort_suffixes(text, memory, scratch)
+    suffixes, common = sort_suffixes(text, memory, scratch, window)
     cell = np.searchsorted(begin, suffixes, side="right") - 1
     offset = suffixes - begin[cell]
     group = np.cumsum(common < window)
@@ -228,8 +229,6 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memo
     """docs(doc_id, text) -> (doc_id, start, count): byte spans to remove; they may overlap."""
     if not 0 < gram <= window:
         raise ValueError("the gram must fit the window")
-    if window > CAP:
-        raise ValueError(f"common prefixes are counted up to {CAP} bytes: no window can be longer")
     spark = docs.sparkSession
     docs = known_ids(docs)  # never null, so that both joins with the texts share one exchange
     cells = docs.mapInArrow(_find_cells(window, gram), CELLS)
