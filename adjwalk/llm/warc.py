@@ -12,8 +12,9 @@ Reading. Segments are dealt to tasks, and members are inflated a chunk at a time
 of the last chunk is that of the payload and is compared with the record's head.
 
 Edge cases: a null or empty payload is a response of 0 bytes (one chunk row); a null url leaves
-its field out; control characters in urls are percent-encoded; rows with one id and
-payload are records of their own and all responses; an empty table gives no archive and no rows; extra columns are left out.
+its field out; control characters in urls are percent-encoded; a null id is below all others, so
+such a record revisits one that has an id; rows with one id and payload are records of their own
+and of one type; rows with one id and different payloads are judged each by its payload; an empty table gives no archive and no rows; extra columns are left out.
 """
 
 from __future__ import annotations
@@ -40,10 +41,11 @@ def plan_records(pages: DataFrame, revisit_from: int = REVISIT_FROM) -> DataFram
     html = F.coalesce("html", F.lit(""))
     full = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", html.alias("html"), F.octet_length(html).cast("long").alias("size"), F.sha1(html.cast("binary")).alias("digest"))
     heads = full.where(F.col("size") >= revisit_from).select("page_id", "digest")
-    # Copies meet by digest as two short columns, pre-aggregated; payloads move once, by page_id.
-    last = heads.groupBy("digest").agg(F.max("page_id").alias("refers_to"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    revisits = heads.join(last, "digest").where("page_id <> refers_to").select(F.col("page_id").alias("__id"), "refers_to").distinct()
-    return full.join(revisits, F.col("page_id") == F.col("__id"), "left").drop("__id")
+    # Copies meet by digest as two short columns, pre-aggregated; payloads move once, by id and digest.
+    last = heads.groupBy("digest").agg(F.max("page_id").alias("refers_to"), F.count(F.lit(1)).alias("n")).where("n > 1 and refers_to is not null").drop("n")
+    others = heads.distinct().join(last, "digest").where("page_id is null or page_id <> refers_to")
+    revisits = others.select(F.col("page_id").alias("__id"), F.col("digest").alias("__digest"), "refers_to")
+    return full.join(revisits, F.col("page_id").eqNullSafe(F.col("__id")) & (F.col("digest") == F.col("__digest")), "left").drop("__id", "__digest")
 
 
 def _uri(url: str) -> str:
