@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Mapping, Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from adjwalk.operators import follow, graph, swap, transition
@@ -17,15 +17,24 @@ FOLD = 100
 STEPS = (1, 5, 9, 13, 17, 20)  # sources in the nested subsets
 
 
-def nested(seqs: DataFrame, index: str, steps: Sequence[int] = STEPS) -> DataFrame:
-    """seqs once for each subset that holds its source: corpus m takes sources numbered below m."""
-    return seqs.select("*", F.explode(F.filter(F.array(*[F.lit(m) for m in steps]), lambda m: F.col(index) < m)).alias("corpus"))
+def step_of(index: Column, steps: Sequence[int] = STEPS) -> Column:
+    """The smallest nested subset that holds a source: subset m takes sources numbered below m; null: none does."""
+    return F.array_min(F.filter(F.array(*[F.lit(m) for m in steps]), lambda m: index < m))
 
 
-def flows(seqs: DataFrame, gaps: Sequence[int]) -> DataFrame:
-    """Flows of seqs(corpus, units), gap = corpus * 100 + gap."""
-    pairs = graph.pairs(seqs, gaps, "corpus").withColumn("gap", F.col("corpus") * FOLD + F.col("gap"))
-    return transition.flow(pairs.groupBy("gap", "src", "dst").agg(F.count(F.lit(1)).alias("w")))
+def grown(seqs: DataFrame, gaps: Sequence[int], corpora: Sequence[int] = (0, *STEPS)) -> DataFrame:
+    """Flows, gap = corpus * 100 + gap, of seqs(step, units): corpus 0 has step 0, corpus m all steps from 1 to m.
+
+    Graphs add up, so every pair is counted once, in its own step, and the counts are summed along the steps.
+    """
+    if max(gaps) >= FOLD:
+        raise ValueError(f"gaps stay below {FOLD}")
+    steps = [s for s in (0, *STEPS) if s <= max(corpora)]
+    counted = graph.pairs(seqs, gaps, "step").groupBy("gap", "src", "dst").agg(*[F.count_if(F.col("step") == s).alias(f"n{s}") for s in steps])
+    total = lambda m: sum((F.col(f"n{s}") for s in steps if 0 < s <= m), F.lit(0).cast("long")) if m else F.col("n0")
+    each = F.array(*[F.struct((F.lit(m * FOLD) + F.col("gap")).alias("gap"), total(m).alias("w")) for m in corpora])
+    edges = counted.select("src", "dst", F.explode(F.filter(each, lambda e: e["w"] > 0)).alias("e")).select("e.gap", "src", "dst", "e.w")
+    return transition.flow(edges)
 
 
 def _mixed(parts: DataFrame, beta: Mapping[int, float], value) -> DataFrame:
@@ -42,8 +51,7 @@ def swap_scores(flows_: DataFrame, seeds: DataFrame, beta: Mapping[int, float],
 
 def follow_scores(flows_: DataFrame, seeds: DataFrame, alpha: Mapping[int, float], beta: Mapping[int, float], direction: str = "forward") -> DataFrame:
     z = follow.masses(flows_, seeds, alpha, direction).withColumnsRenamed({"seed": "target", "node": "associate"})
-    share = z.withColumn("z", F.col("z") / F.sum("z").over(Window.partitionBy("gap", "target")))
-    return _mixed(share, beta, F.col("z"))
+    return _mixed(follow.shares(z, "target"), beta, F.col("z"))
 
 
 def ranked(scores: DataFrame, k: int = 10) -> DataFrame:
@@ -65,9 +73,8 @@ def evaluate(found: DataFrame, truth: DataFrame, n_queries: int, cutoff: int = 1
     return wide.select("corpus", F.explode(F.array(*[F.struct(F.lit(n).alias("metric"), F.round(f"v{i}", 6).alias("value")) for i, n in enumerate(names)])).alias("x")).select("corpus", "x.metric", "x.value")
 
 
-def choices(scores: DataFrame, items: DataFrame) -> DataFrame:
-    """(corpus, n_items, accuracy, answered) of multiple-choice items over scores(corpus, target, associate)."""
-    corpora = scores.select("corpus").distinct()
+def choices(scores: DataFrame, corpora: DataFrame, items: DataFrame) -> DataFrame:
+    """(corpus, n_items, accuracy, answered) of multiple-choice items over scores(corpus, target, associate) of corpora(corpus)."""
     each = items.select("item_id", "target", "answer", F.explode("choices").alias("associate")).crossJoin(F.broadcast(corpora))
     rated = each.join(scores, ["corpus", "target", "associate"], "left").withColumn("s", F.when(F.col("score") > 0, F.round(F.ln("score"), 6)))
     order = Window.partitionBy("corpus", "item_id").orderBy(F.desc_nulls_last("s"), "associate")

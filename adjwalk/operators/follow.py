@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Mapping
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from adjwalk.operators import ranking, walk
@@ -48,6 +48,12 @@ def masses(flows: DataFrame, seeds: DataFrame | None, alpha: Mapping[int, float]
     return out if len(lengths.live) == 1 else out.groupBy("gap", "seed", "node").agg(F.sum("z").alias("z"))
 
 
+def shares(z: DataFrame, seed: str = "seed") -> DataFrame:
+    """z over its sum for each gap and seed: partial sums and an equi-join, so what a hub reaches is never sorted in one task."""
+    total = z.groupBy("gap", seed).agg(F.sum("z").alias("__total"))
+    return z.join(total, ["gap", seed]).withColumn("z", F.col("z") / F.col("__total")).drop("__total")
+
+
 def score(flows: DataFrame, seeds: DataFrame | None, alpha: Mapping[int, float] = FOLLOW_ALPHA, beta: Mapping[int, float] = FOLLOW_BETA, direction: str = "forward", normalize: bool = True) -> DataFrame:
     """(target, associate, score); direction forward: what follows, backward: what precedes.
 
@@ -57,7 +63,7 @@ def score(flows: DataFrame, seeds: DataFrame | None, alpha: Mapping[int, float]
     gaps = GapMix(beta)
     z = masses(flows.where(F.col("gap").isin(gaps.live)), seeds, alpha, direction)
     if normalize:
-        z = z.withColumn("z", F.col("z") / F.sum("z").over(Window.partitionBy("gap", "seed")))
+        z = shares(z)
     mixed = z.groupBy("seed", "node").agg(F.sum(F.col("z") * gaps.weight(F.col("gap"))).alias("score"))
     return mixed.select(F.col("seed").alias("target"), F.col("node").alias("associate"), "score")
 

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.operators import ranking, walk
 from adjwalk.plans.mix import SWAP_ALPHA, SWAP_BETA, GapMix, LengthMix
-from adjwalk.sources.io import shared
+from adjwalk.sources.io import shared, stored
 
 KEY = ["gap", "i", "j"]
 
@@ -38,6 +38,9 @@ def sides(flows: DataFrame, seeds: DataFrame | None, pairs: DataFrame | None = N
         right, left = right.join(of, "i", "left_semi"), left.join(of, "i", "left_semi")
     to_right = flows.select("gap", F.col("src").alias("j"), F.col("dst").alias("c"), F.col("w").alias("wj"), F.col("in_w").alias("mass"), F.col("out_w").alias("out_j"))
     to_left = flows.select("gap", F.col("dst").alias("j"), F.col("src").alias("c"), F.col("w").alias("wj"), F.col("out_w").alias("mass"), F.col("in_w").alias("in_j"))
+    if pairs is not None:  # before the joins: no row is made for another associate
+        ends = pairs.select("j").distinct()
+        to_right, to_left = to_right.join(ends, "j", "left_semi"), to_left.join(ends, "j", "left_semi")
     met_right, met_left = right.join(to_right, ["gap", "c"]), left.join(to_left, ["gap", "c"])
     if pairs is not None:
         met_right, met_left = met_right.join(pairs, ["i", "j"], "left_semi"), met_left.join(pairs, ["i", "j"], "left_semi")
@@ -164,9 +167,7 @@ def all_pairs(flows: DataFrame, max_degree: int | None = None, limit: int = 10**
         kept = flows.join(out, ["gap", "src"], "left_semi").join(into, ["gap", "dst"], "left_semi")
     spark = flows.sparkSession
     if block is not None:
-        path = shared(spark, "flows")
-        kept.write.parquet(path)
-        kept = spark.read.schema(kept.schema).parquet(path)
+        kept = stored(kept, "flows")
     rows = kept.transform(work).agg(F.sum(F.col("right_rows") + F.col("left_rows"))).first()[0] or 0
     if block is None:
         if rows > limit:

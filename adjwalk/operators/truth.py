@@ -11,30 +11,34 @@ def pick(vocab: DataFrame, n: int, low: int = 60, high: int = 3000) -> DataFrame
     return vocab.where(F.col("n_occ").between(low, high)).orderBy(F.md5("unit"), "unit").limit(n).select("unit", "n_occ")
 
 
-def _draw(*keys: str):
-    return F.conv(F.substring(F.md5(F.concat_ws(":", *[F.col(k).cast("string") for k in keys], F.col("pos").cast("string"))), 1, 6), 16, 10).cast("long")
+def _planted(seqs: DataFrame, bases: DataFrame, change, *keys: str) -> DataFrame:
+    """seqs with change(unit, is a base, draw) for each unit: narrow, since the few bases come as one array.
 
+    The draw is a number from the hash of keys and place of the unit.
+    """
+    few = bases.agg(F.collect_list("unit")).scalar()
+    head = F.concat_ws(":", *[F.col(k).cast("string") for k in keys])
 
-def variants(tokens: DataFrame, bases: DataFrame, m: int, *keys: str) -> DataFrame:
-    """tokens(keys..., pos, unit) with each occurrence of a base split by hash into `unit~0` .. `unit~(m-1)`."""
-    marked = tokens.join(F.broadcast(bases.select("unit", F.lit(1).alias("__b"))), "unit", "left")
-    return marked.withColumn("unit", F.when(F.col("__b") == 1, F.concat_ws("~", "unit", F.pmod(_draw(*keys), F.lit(m)).cast("string"))).otherwise(F.col("unit"))).drop("__b")
+    def one(unit, pos):
+        hashed = F.md5(F.concat_ws(":", F.col("__head"), pos.cast("string")))
+        return change(unit, F.array_contains("__few", unit), F.conv(F.substring(hashed, 1, 6), 16, 10).cast("long"))
 
+    return seqs.withColumn("__few", few).withColumn("__head", head).withColumn("units", F.transform("units", one)).drop("__few", "__head")
 
-def successors(tokens: DataFrame, bases: DataFrame, m: int, *keys: str, before: bool = False, drawn: tuple[str, ...] | None = None) -> DataFrame:
-    """tokens with one of m markers `unit>j` put after (before) half of the occurrences of each base.
 
-    drawn: the keys that the draw hashes with the place (all of keys unless given).
-    """
-    marked = tokens.join(F.broadcast(bases.select("unit", F.lit(1).alias("__b"))), "unit", "left").withColumn("__d", _draw(*(drawn or keys)))
-    marked = marked.where((F.col("__b") == 1) & (F.pmod("__d", F.lit(2)) == 0))
-    tag = F.concat_ws("<" if before else ">", "unit", F.pmod(F.floor(F.col("__d") / 2), F.lit(m)).cast("string"))
-    extra = marked.select(*keys, (F.col("pos") + (-0.5 if before else 0.5)).alias("pos"), tag.alias("unit"))
-    return tokens.select(*keys, F.col("pos").cast("double").alias("pos"), "unit").unionByName(extra)
+def variants(seqs: DataFrame, bases: DataFrame, m: int, *keys: str) -> DataFrame:
+    """seqs(keys..., units) with each occurrence of a base split by hash into `unit~0` .. `unit~(m-1)`."""
+    return _planted(seqs, bases, lambda u, base, draw: F.when(base, F.concat_ws("~", u, F.pmod(draw, F.lit(m)).cast("string"))).otherwise(u), *keys)
+
+
+def successors(seqs: DataFrame, bases: DataFrame, m: int, *keys: str, before: bool = False) -> DataFrame:
+    """seqs(keys..., units) with one of m markers `unit>j` put after (before: `unit<j`) half of the occurrences of each base."""
 
+    def change(u, base, draw):
+        tag = F.concat_ws("<" if before else ">", u, F.pmod(F.floor(draw / 2), F.lit(m)).cast("string"))
+        return F.when(base & (F.pmod(draw, F.lit(2)) == 0), F.array(tag, u) if before else F.array(u, tag)).otherwise(F.array(u))
 
-def sequences(tokens: DataFrame, *keys: str) -> DataFrame:
-    return tokens.groupBy(*keys).agg(F.transform(F.sort_array(F.collect_list(F.struct("pos", "unit"))), lambda x: x["unit"]).alias("units"))
+    return _planted(seqs, bases, change, *keys).withColumn("units", F.flatten("units"))
 
 
 def variant_truth(bases: DataFrame, m: int) -> DataFrame:
@@ -51,10 +55,11 @@ def choice_items(bases: DataFrame, vocab: DataFrame, distractors: int = 3) -> Da
     """(item_id, target, choices, answer): `unit~0` against its twin and the units nearest in frequency.
 
     Items are few; each takes its distractors from the frequency bands next to its own, an
-    equi-join on the logarithm of the count, so no item meets the whole vocabulary.
+    equi-join on the logarithm of the count, so no item meets the whole vocabulary. An item is
+    named by its unit.
     """
     band = lambda c: F.floor(F.ln(F.col(c)) * 4)
-    wanted = bases.withColumn("half", F.greatest(F.floor(F.col("n_occ") / 2), F.lit(1))).withColumn("item_id", F.crc32("unit").cast("long"))
+    wanted = bases.withColumn("half", F.greatest(F.floor(F.col("n_occ") / 2), F.lit(1))).withColumn("item_id", F.col("unit"))
     near = wanted.select("unit", "half", "item_id", F.explode(F.array(band("half") - 1, band("half"), band("half") + 1)).alias("band"))
     others = vocab.join(bases.select("unit"), "unit", "left_anti").select(F.col("unit").alias("other"), F.col("n_occ").alias("n"), band("n_occ").alias("band"))
     order = Window.partitionBy("item_id").orderBy(F.abs(F.col("n") - F.col("half")), F.md5("other"), "other")

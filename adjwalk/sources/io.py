@@ -29,6 +29,13 @@ def round_trip(df: DataFrame, kind: str) -> DataFrame:
     return spark.read.format(kind).schema(df.schema).options(**options).load(path)
 
 
+def stored(df: DataFrame, purpose: str) -> DataFrame:
+    """df written once as a table in the shared folder: what several branches of a plan read is made once."""
+    path = shared(df.sparkSession, purpose)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def write_edges(edges: DataFrame, path: str) -> None:
     edges.write.partitionBy("gap").parquet(path)
 

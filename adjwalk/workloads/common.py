@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from adjwalk.operators import graph, sequences, transition
+from adjwalk.sources.io import stored
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,7 +35,18 @@ def counts(seqs: DataFrame) -> DataFrame:
 
 def seeds(spark: SparkSession, sf_dir: str, n: int, low: int = 50, high: int = 2000) -> DataFrame:
     """n query words of middling frequency in hash order: (unit)."""
-    return counts(sentences(spark, sf_dir)).where(F.col("n_occ").between(low, high)).orderBy(F.md5("unit"), "unit").limit(n).select("unit")
+    return middling(counts(sentences(spark, sf_dir)), n, low, high)
+
+
+def middling(vocab: DataFrame, n: int, low: int = 50, high: int = 2000) -> DataFrame:
+    return vocab.where(F.col("n_occ").between(low, high)).orderBy(F.md5("unit"), "unit").limit(n).select("unit")
+
+
+def prepared(spark: SparkSession, sf_dir: str, gaps: Sequence[int], n: int, low: int = 50, high: int = 2000) -> tuple[DataFrame, DataFrame]:
+    """(flows, seeds) of all documents: texts are read into units once, and all scores start from the stored flow."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    f = stored(transition.flow(graph.build(seqs, gaps)), "flows")
+    return f, stored(middling(counts(seqs), n, low, high), "seeds")
 
 
 def event_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:

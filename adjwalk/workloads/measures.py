@@ -9,37 +9,37 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from adjwalk.operators import baselines, experiments, measure, sequences, swap, truth, units
+from adjwalk.operators import baselines, experiments, graph, measure, sequences, swap, transition, truth, units
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
-from adjwalk.workloads.common import SQL_SENTENCES, UNIT, counts, flows, listed, seeds, sentences, sql_circle, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_
+from adjwalk.sources.io import stored
+from adjwalk.workloads.common import SQL_SENTENCES, UNIT, counts, listed, prepared, sentences, sql_circle, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_
 
 QUERIES, ITEMS, SIDE = 70, 80, 20
 VARIANTS, MARKERS = 8, 10
 
 
 def corpora(spark, sf_dir):
-    """(corpus, doc_id, sid, units)."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text", F.expr("try_cast(substr(source, 4) as int)").alias("number"))
-    grown = experiments.nested(sequences.from_text(docs, "doc_id", "number"), "number").select("corpus", "doc_id", "sid", "units")
-    turns = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text")
-    return grown.unionByName(sequences.from_text(turns, "doc_id").select(F.lit(0).alias("corpus"), "doc_id", "sid", "units"))
+    """(step, doc_id, sid, units), read into units once: step 0 are the turns, step m the documents that corpus m adds."""
+    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("string").alias("doc_id"), "text", experiments.step_of(F.expr("try_cast(substr(source, 4) as int)")).alias("step"))
+    turns = table(spark, sf_dir, "conversations").select(F.concat_ws("/", "conv_id", "turn").alias("doc_id"), "text", F.lit(0).alias("step"))
+    return stored(sequences.from_text(docs.unionByName(turns), "step", "doc_id"), "sequences")
 
 
-def bases(spark, sf_dir, n):
-    return truth.pick(counts(sentences(spark, sf_dir)), n)
+def documents_counts(seqs):
+    """(unit, n_occ) of the documents, those of no subset too."""
+    return stored(counts(seqs.where("step is null or step > 0")), "vocab")
 
 
-KEYS = ("corpus", "doc_id", "sid")
+def bases(vocab, n):
+    return stored(truth.pick(vocab, n), "bases")
 
 
-def tokens(spark, sf_dir):
-    return units.explode(corpora(spark, sf_dir), *KEYS)
+DRAWN = ("doc_id", "sid")
 
 
-def _planted(spark, sf_dir, base, m):
-    split = truth.variants(tokens(spark, sf_dir), base, m, "doc_id", "sid")
-    return truth.sequences(split, *KEYS)
+def varied(seqs, base, m):
+    return truth.variants(seqs.where("step is not null"), base, m, *DRAWN)
 
 
 def _steps():
@@ -49,9 +49,9 @@ def _steps():
 SQL_CORPORA = (
     SQL_SENTENCES,
     rf"""turn AS (SELECT doc_id, sid, regexp_extract_all(lower(s), '{UNIT}') AS u FROM (
-      SELECT doc_id, unnest(a) AS s, generate_subscripts(a, 1) - 1 AS sid FROM (SELECT conv_id * 1000 + turn AS doc_id, regexp_split_to_array(text, '[.!?\n]+') AS a FROM conversations)))""",
+      SELECT doc_id, unnest(a) AS s, generate_subscripts(a, 1) - 1 AS sid FROM (SELECT concat_ws('/', conv_id, turn) AS doc_id, regexp_split_to_array(text, '[.!?\n]+') AS a FROM conversations)))""",
     f"""corpora AS (
-      SELECT m AS corpus, seq.doc_id, sid, u FROM seq JOIN documents d ON seq.doc_id = d.doc_id, (VALUES {_steps()}) g(m) WHERE TRY_CAST(substr(source, 4) AS INTEGER) < m
+      SELECT m AS corpus, CAST(seq.doc_id AS VARCHAR) AS doc_id, sid, u FROM seq JOIN documents d ON seq.doc_id = d.doc_id, (VALUES {_steps()}) g(m) WHERE TRY_CAST(substr(source, 4) AS INTEGER) < m
       UNION ALL SELECT 0, doc_id, sid, u FROM turn WHERE len(u) > 0
     )""",
     "tok AS (SELECT corpus, doc_id, sid, i - 1 AS pos, u[i] AS unit FROM (SELECT corpus, doc_id, sid, u, unnest(range(1, len(u) + 1)) AS i FROM corpora))",
@@ -102,8 +102,9 @@ _CAST = "SELECT CAST(corpus AS INTEGER) AS corpus, metric, value FROM ({})".form
 
 
 def _para(spark, sf_dir, norm):
-    base = bases(spark, sf_dir, QUERIES)
-    f = experiments.flows(_planted(spark, sf_dir, base, VARIANTS), (1, 2))
+    seqs = corpora(spark, sf_dir)
+    base = bases(documents_counts(seqs), QUERIES)
+    f = stored(experiments.grown(varied(seqs, base, VARIANTS), (1, 2)), "flows")
     wanted = base.select(F.concat(F.col("unit"), F.lit("~0")).alias("unit"))
     found = experiments.ranked(experiments.swap_scores(f, wanted, SWAP_BETA, norm))
     return experiments.evaluate(found, truth.variant_truth(base, VARIANTS), QUERIES)
@@ -146,25 +147,25 @@ def _choice_sql(select: str) -> str:
 _ACCURACY = "SELECT CAST(corpus AS INTEGER) AS corpus, count(*) AS n_items, round(avg(CASE WHEN associate = unit || '~1' THEN 1.0 ELSE 0.0 END), 6) AS accuracy, round(avg(CASE WHEN score IS NULL THEN 0.0 ELSE 1.0 END), 6) AS answered FROM best"
 
 
-def _items(spark, sf_dir):
-    base = bases(spark, sf_dir, ITEMS)
-    return base, truth.choice_items(base, counts(sentences(spark, sf_dir)))
+def _items(vocab):
+    base = bases(vocab, ITEMS)
+    return base, stored(truth.choice_items(base, vocab), "items")
 
 
-def _choices(spark, sf_dir):
-    base, items = _items(spark, sf_dir)
-    f = experiments.flows(_planted(spark, sf_dir, base, 2), (1, 2))
+def _choices(spark, sf_dir, wanted_corpora=(0, *experiments.STEPS)):
+    """(corpus, target, associate, score) of the items' choices alone, the corpora and the items."""
+    seqs = corpora(spark, sf_dir)
+    base, items = _items(documents_counts(seqs))
+    f = stored(experiments.grown(varied(seqs, base, 2), (1, 2), wanted_corpora), "flows")
     wanted = items.select(F.col("target").alias("i"), F.explode("choices").alias("j"))
     scores = experiments.swap_scores(f, items.select(F.col("target").alias("unit")), SWAP_BETA, pairs=wanted)
-    every = f.select(F.floor(F.col("gap") / experiments.FOLD).cast("int").alias("corpus")).distinct()
-    none = every.select("corpus", F.lit("").alias("target"), F.lit("").alias("associate"), F.lit(0.0).alias("score"))
-    return experiments.choices(scores.unionByName(none), items), items
+    return scores, f.select(F.floor(F.col("gap") / experiments.FOLD).cast("int").alias("corpus")).distinct(), items
 
 
 @query("table3_choice", _choice_sql(_ACCURACY + " GROUP BY corpus"))
 def table3_choice(spark, sf_dir):
     """80 four-choice items in seven corpora: the twin against three words of like frequency."""
-    return _choices(spark, sf_dir)[0]
+    return experiments.choices(*_choices(spark, sf_dir))
 
 
 @query("growth_toefl", _choice_sql(_ACCURACY + " WHERE corpus > 0 GROUP BY corpus"))
@@ -175,26 +176,33 @@ def growth_toefl(spark, sf_dir):
 @query("toefl_accuracy", _choice_sql(_ACCURACY.replace("CAST(corpus AS INTEGER) AS corpus, ", "") + " WHERE corpus = 20"))
 def toefl_accuracy(spark, sf_dir):
     """The whole corpus through the plain measure."""
-    base, items = _items(spark, sf_dir)
-    f = experiments.flows(_planted(spark, sf_dir, base, 2), (1, 2)).where(f"gap between {20 * experiments.FOLD} and {20 * experiments.FOLD + 99}")
-    wanted = items.select(F.col("target").alias("i"), F.explode("choices").alias("j"))
-    scores = experiments.swap_scores(f, items.select(F.col("target").alias("unit")), SWAP_BETA, pairs=wanted)
+    scores, _, items = _choices(spark, sf_dir, (20,))
     found = measure.choice_accuracy(items, scores.drop("corpus"))
     return found.select("n_items", F.round("accuracy", 6).alias("accuracy"), F.round("answered", 6).alias("answered"))
 
 
-@query("base_random")
+_RANDOM = "chance AS (SELECT unit AS item_id, list(associate ORDER BY md5(unit || ':' || associate), associate)[1] AS choice FROM choice GROUP BY unit)"
+_SQL_ITEMS = (SQL_SENTENCES, sql_bases(ITEMS), _ITEMS, _RANDOM)
+
+
+@query("base_random", with_(*_SQL_ITEMS, "SELECT item_id, choice FROM chance"))
 def base_random(spark, sf_dir):
-    """A choice by hash for each item (item ids are CRC-32 values, which DuckDB has no function for)."""
-    return baselines.random_choice(_items(spark, sf_dir)[1])
+    """A choice by hash for each item."""
+    return baselines.random_choice(_items(stored(counts(sentences(spark, sf_dir)), "vocab"))[1])
 
 
-@query("toefl_report")
+@query(
+    "toefl_report",
+    _choice_sql(
+        f"SELECT 'corpus ' || corpus AS who, accuracy FROM ({_ACCURACY} GROUP BY corpus) UNION ALL SELECT 'human', 0.516 UNION ALL "
+        f"SELECT 'random choice', round(avg(CASE WHEN choice = item_id || '~1' THEN 1.0 ELSE 0.0 END), 6) FROM ({_RANDOM.removeprefix('chance AS (')}"
+    ),
+)
 def toefl_report(spark, sf_dir):
     """(who, accuracy): each corpus, chance by hash, and the published human score of 51.6 %."""
-    table3, items = _choices(spark, sf_dir)
+    scores, found, items = _choices(spark, sf_dir)
     random = baselines.random_choice(items).join(items, "item_id").agg(F.round(F.avg((F.col("choice") == F.col("answer")).cast("double")), 6).alias("accuracy"))
-    mine = table3.select(F.concat(F.lit("corpus "), F.col("corpus").cast("string")).alias("who"), "accuracy")
+    mine = experiments.choices(scores, found, items).select(F.concat(F.lit("corpus "), F.col("corpus").cast("string")).alias("who"), "accuracy")
     return mine.unionByName(random.select(F.lit("random choice").alias("who"), "accuracy")).unionByName(spark.createDataFrame([("human", 0.516)], "who string, accuracy double"))
 
 
@@ -214,21 +222,18 @@ def _syn_sql(select: str, where: str = "") -> str:
 @query("table5_syn", _syn_sql(_CAST(sql_evaluate(SIDE))))
 def table5_syn(spark, sf_dir):
     """Followers and predecessors: MAP and precision of 20 planted words a direction in seven corpora."""
-    base = bases(spark, sf_dir, SIDE)
+    seqs = corpora(spark, sf_dir)
+    base = bases(documents_counts(seqs), SIDE)
     out = None
     for direction, before in (("forward", False), ("backward", True)):
-        f = experiments.flows(_marked(spark, sf_dir, base, before), (1, 2, 3))
+        marked = truth.successors(seqs.where("step is not null"), base, MARKERS, *DRAWN, before=before)
+        f = stored(experiments.grown(marked, (1, 2, 3)), "flows")
         found = experiments.ranked(experiments.follow_scores(f, base.select("unit"), FOLLOW_ALPHA, FOLLOW_BETA, direction))
         part = experiments.evaluate(found, truth.successor_truth(base, MARKERS, before), SIDE).select(F.lit(direction).alias("direction"), "*")
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def _marked(spark, sf_dir, base, before):
-    marked = truth.successors(tokens(spark, sf_dir), base, MARKERS, *KEYS, before=before, drawn=("doc_id", "sid"))
-    return truth.sequences(marked, *KEYS)
-
-
 @query("growth_syn", _syn_sql(_CAST(sql_evaluate(SIDE)), " WHERE metric = 'MAP' AND corpus > 0"))
 def growth_syn(spark, sf_dir):
     return table5_syn(spark, sf_dir).where("metric = 'MAP' and corpus > 0")
@@ -237,7 +242,7 @@ def growth_syn(spark, sf_dir):
 @query("table1_listing", with_(SQL_SENTENCES, sql_edges(1, 2), sql_flow(), sql_seeds(9, 60, 3000), sql_circle(), sql_swap(SWAP_BETA), sql_top(10, True)))
 def table1_listing(spark, sf_dir):
     """Ten best substitutes of nine words, themselves included."""
-    return listed(swap.top(flows(spark, sf_dir, (1, 2)), seeds(spark, sf_dir, 9, 60, 3000), include_self=True))
+    return listed(swap.top(*prepared(spark, sf_dir, (1, 2), 9, 60, 3000), include_self=True))
 
 
 @query(
@@ -250,7 +255,7 @@ def table4_listing(spark, sf_dir):
     """Ten best followers and predecessors of five words."""
     from adjwalk.operators import follow
 
-    f, s = flows(spark, sf_dir, (1, 2, 3)), seeds(spark, sf_dir, 5, 60, 3000)
+    f, s = prepared(spark, sf_dir, (1, 2, 3), 5, 60, 3000)
     part = lambda d: listed(follow.top(f, s, direction=d)).select(F.lit(d).alias("direction"), "*")
     return part("forward").unionByName(part("backward"))
 
@@ -265,11 +270,11 @@ SQL_RANKED = (SQL_SENTENCES, sql_bases(QUERIES), "tok AS (SELECT doc_id, sid, i
 
 def planted_ranking(spark, sf_dir):
     """Ranked substitutes of the planted words in all documents, the truth and the queries."""
-    base = bases(spark, sf_dir, QUERIES)
-    split = truth.variants(units.explode(sentences(spark, sf_dir), "doc_id", "sid"), base, VARIANTS, "doc_id", "sid")
-    seqs = truth.sequences(split, "doc_id", "sid").withColumn("corpus", F.lit(0))
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    base = bases(counts(seqs), QUERIES)
     wanted = base.select(F.concat(F.col("unit"), F.lit("~0")).alias("unit"))
-    found = swap.top(experiments.flows(seqs, (1, 2)), wanted)
+    f = stored(transition.flow(graph.build(truth.variants(seqs, base, VARIANTS, *DRAWN), (1, 2))), "flows")
+    found = stored(swap.top(f, wanted), "ranked")
     return found, truth.variant_truth(base, VARIANTS), wanted.withColumnRenamed("unit", "target")
 
 
@@ -301,11 +306,11 @@ def eval_map(spark, sf_dir):
 @query(
     "corpus_profile",
     rf"""SELECT 'documents' AS corpus, count(DISTINCT doc_id) AS n_docs, count(DISTINCT unit) AS n_units, count(*) AS n_tokens FROM (SELECT doc_id, unnest(regexp_extract_all(lower(text), '{UNIT}')) AS unit FROM documents)
-    UNION ALL SELECT 'conversations', count(DISTINCT doc_id), count(DISTINCT unit), count(*) FROM (SELECT conv_id * 1000 + turn AS doc_id, unnest(regexp_extract_all(lower(text), '{UNIT}')) AS unit FROM conversations)""",
+    UNION ALL SELECT 'conversations', count(DISTINCT doc_id), count(DISTINCT unit), count(*) FROM (SELECT concat_ws('/', conv_id, turn) AS doc_id, unnest(regexp_extract_all(lower(text), '{UNIT}')) AS unit FROM conversations)""",
 )
 def corpus_profile(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select(F.lit("documents").alias("corpus"), "doc_id", "text")
-    turns = table(spark, sf_dir, "conversations").select(F.lit("conversations").alias("corpus"), (F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text")
+    turns = table(spark, sf_dir, "conversations").select(F.lit("conversations").alias("corpus"), F.concat_ws("/", "conv_id", "turn").alias("doc_id"), "text")
     part = lambda df, n: measure.corpus_profile(units.explode(units.tokenize(df, "text"), "doc_id"), "doc_id").select(F.lit(n).alias("corpus"), "n_docs", "n_units", "n_tokens")
     return part(docs, "documents").unionByName(part(turns, "conversations"))
 
@@ -313,7 +318,12 @@ def corpus_profile(spark, sf_dir):
 @query("growth_curve", with_(*SQL_CORPORA, "SELECT CAST(corpus AS INTEGER) AS corpus, count(DISTINCT doc_id) AS n_docs, count(DISTINCT unit) AS n_units, count(*) AS n_tokens FROM tok GROUP BY corpus"))
 def growth_curve(spark, sf_dir):
     """Size of each corpus of the growth experiments."""
-    return tokens(spark, sf_dir).groupBy("corpus").agg(F.count_distinct("doc_id").alias("n_docs"), F.count_distinct("unit").alias("n_units"), F.count(F.lit(1)).alias("n_tokens"))
+    seqs = corpora(spark, sf_dir).where("step is not null")
+    inside = F.filter(F.array(*[F.lit(m) for m in (0, *experiments.STEPS)]), lambda m: F.when(F.col("step") == 0, m == 0).otherwise(m >= F.col("step")))
+    docs = seqs.groupBy("step", "doc_id").agg(F.sum(F.size("units")).alias("n")).select(F.explode(inside).alias("corpus"), "n")
+    words = seqs.select("step", F.explode("units").alias("unit")).distinct().select(F.explode(inside).alias("corpus"), "unit").distinct()
+    sizes = docs.groupBy("corpus").agg(F.count(F.lit(1)).alias("n_docs"), F.sum("n").alias("n_tokens"))
+    return sizes.join(words.groupBy("corpus").agg(F.count(F.lit(1)).alias("n_units")), "corpus").select("corpus", "n_docs", "n_units", "n_tokens")
 
 
 @query(
@@ -327,4 +337,4 @@ def growth_curve(spark, sf_dir):
 )
 def work_predicted(spark, sf_dir):
     """Rows that the two joins of the seeded swap score will make."""
-    return swap.work(flows(spark, sf_dir, (1, 2)), seeds(spark, sf_dir, QUERIES))
+    return swap.work(*prepared(spark, sf_dir, (1, 2), QUERIES))

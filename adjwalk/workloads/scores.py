@@ -9,7 +9,7 @@ from adjwalk.operators import baselines, follow, graph, ranking, sequences, swap
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
 from adjwalk.workloads.common import (
-    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, counts, event_flows, flows, listed, seeds, sentences, shown, sql_circle, sql_edges, sql_flow, sql_follow,
+    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, counts, event_flows, flows, listed, prepared, sentences, shown, sql_circle, sql_edges, sql_flow, sql_follow,
     sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_,
 )
 from adjwalk.workloads.graphs import SQL_BRANDS, brand_sequences
@@ -20,7 +20,7 @@ _LN = "round(ln({}), 6)".format
 
 
 def _pair(spark, sf_dir, gaps=(1, 2), n=N):
-    return flows(spark, sf_dir, gaps), seeds(spark, sf_dir, n)
+    return prepared(spark, sf_dir, gaps, n)
 
 
 @query("swap_contexts", with_(*_SWAP, "SELECT gap, i, j, nl AS n_left, nr AS n_right FROM circle"))
