@@ -49,7 +49,7 @@ BITS = 22
 FREQUENT, LOCAL, HELD = 12, 3, 1 << 20  # an element of at least FREQUENT sets is ordered last; a task reports those it saw LOCAL times in HELD
 LEVELS = 16  # doublings of FREQUENT that are tried
 LIGHT_MOST = 64
-FIRST, HUBS, LARGE = 4, 3, 8  # places that are chained, hubs of a list, entries of a large list
+FIRST, HUBS, LARGE, HEAD = 4, 3, 8, 3  # places that are chained, hubs of a list, entries of a large list, large lists that a set names
 U = np.uint64
 
 
@@ -200,8 +200,8 @@ def _compare(size: int, t: Fraction):
     def run(batches):
         for batch in batches:
             sets: dict[int, np.ndarray] = {}
-            for side in ("a", "b"):
-                ids = batch.column("u" if side == "a" else "v").to_pylist()
+            for side in ("u", "v"):
+                ids = batch.column(side).to_pylist()
                 fresh = {}
                 for k, i in enumerate(ids):
                     if i not in sets and i not in fresh:
@@ -234,13 +234,12 @@ def _verify(pairs: DataFrame, people: DataFrame, docs: DataFrame, size: int, t:
     Only texts of a pair are moved.
     """
     ends = pairs.select(F.col("u").alias("sig")).union(pairs.select(F.col("v").alias("sig"))).distinct()
-    asked = people.join(ends, "sig", "left_semi").select("sig", "rep.doc_id", "rep.hash")
-    near = sieve(docs, asked, "doc_id", "hash").where("__maybe").drop("__maybe")
-    texts = near.join(asked, ["doc_id", "hash"]).dropDuplicates(["doc_id", "hash"])
-    texts = cut(texts.select("sig", "text"), "texts")
-    full = pairs.join(texts.select(F.col("sig").alias("u"), F.col("text").alias("text_a")), "u")
-    full = full.join(texts.select(F.col("sig").alias("v"), F.col("text").alias("text_b")), "v")
-    return cut(full.select("u", "v", "text_a", "text_b").mapInArrow(_compare(size, t), "u long, v long"), "links")
+    asked = cut(people.join(ends, "sig", "left_semi").select("sig", "rep.doc_id", "rep.hash"), "asked")
+    near = sieve(docs, asked, "doc_id", "hash").where("__maybe").select("doc_id", "hash", "text").dropDuplicates(["doc_id", "hash"])
+    of = lambda end: asked.select(F.col("sig").alias(end), F.col("doc_id").alias(f"id_{end}"), F.col("hash").alias(f"hash_{end}"))
+    text = lambda end: near.select(F.col("doc_id").alias(f"id_{end}"), F.col("hash").alias(f"hash_{end}"), F.col("text").alias(f"text_{end}"))
+    full = pairs.join(of("u"), "u").join(of("v"), "v").join(text("u"), ["id_u", "hash_u"]).join(text("v"), ["id_v", "hash_v"])
+    return cut(full.select("u", "v", "text_u", "text_v").mapInArrow(_compare(size, t), "u long, v long"), "links")
 
 
 def _bits(counts: DataFrame) -> np.ndarray:
@@ -343,13 +342,13 @@ def _components(docs: DataFrame, size: int, threshold: Fraction) -> DataFrame:
 
     joined = components(links)
     placed = open_lists(joined).withColumn("large", F.col("single") & (F.count(F.lit(1)).over(by) >= LARGE))
-    # Two sets of a family meet in many of its large lists; the first of them in the order is enough.
-    heads = placed.where("large").groupBy("sig").agg(F.transform(F.array_sort(F.collect_list(F.struct("place", "element"))), lambda x: x["element"]).alias("head"))
+    # Two sets of a family meet in many of its large lists; the first of them in the order is enough, where it is among the first few of both.
+    heads = placed.where("large").groupBy("sig").agg(F.transform(F.slice(F.array_sort(F.collect_list(F.struct("place", "element"))), 1, HEAD), lambda x: x["element"]).alias("head"))
     placed = placed.join(heads, "sig", "left").withColumn("head", F.when(F.col("large"), F.col("head")))
     a = placed.where("shallow").select("element", "single", "large", F.col("head").alias("ha"), F.col("sig").alias("u"), F.col("n").alias("nu"), F.col("place").alias("pu"), F.col("component").alias("cu"))
     b = placed.select("element", F.col("single").alias("single_v"), "shallow", F.col("head").alias("hb"), F.col("sig").alias("v"), F.col("n").alias("nv"), F.col("place").alias("pv"), F.col("component").alias("cv"))
     once = (F.col("u") < F.col("v")) | ~F.col("shallow")
-    first = ~F.col("large") | (a["element"] == F.try_element_at(F.array_intersect("ha", "hb"), F.lit(1)))
+    first = ~F.col("large") | F.coalesce(a["element"] == F.try_element_at(F.array_intersect("ha", "hb"), F.lit(1)), F.lit(True))
     met = a.join(b, (a["element"] == b["element"]) & (F.col("single") == F.col("single_v")) & (F.col("cu") != F.col("cv")) & once & can_meet(F.col("nu"), F.col("pu"), F.col("nv"), F.col("pv")) & first)
     swap = F.col("u") > F.col("v")
     met = met.select(*[F.when(swap, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("u", "v", "u"), ("v", "u", "v"), ("nu", "nv", "nu"), ("nv", "nu", "nv"))])
