@@ -3,32 +3,35 @@
 1. Blocks. A page is read once into lines, one a block element, with character references decoded
    and white space joined. Elements that are never the article by their own name or label (menus,
    headers, footers, asides, forms, adverts, notices, comments, scripts, styles) are passed over.
-2. Pairs. Pages of one host are ordered by path inside each directory and leading characters of the
-   name; a page is paired with the one before it (the first with the one after it), and pages
-   left alone are paired the same way in the directory, then on the host. Only ids and paths are dealt for that, and only line
-   hashes of the partner reach a page, if it is one that they can change (see 3).
-3. Differences. The two pages' lines are aligned by their longest common subsequence, and shared
-   lines are template: they are deleted. A page that declares its article (`article`, `main`)
-   keeps the lines declared, shared or not, because copies of an article and common passages
-   are text of both pages, and loses all others.
+2. Pairs. Ids and paths of all pages are sorted by host and path in ranges of like size, so a host
+   with a third of all pages fills many tasks. A page is paired with the nearest before it and the
+   nearest after it on its host; pages with the very same lines are stepped over, since a copy tells no
+   template. Ends of ranges meet once more. `partner_id` is the one of the two that shares more of the path.
+3. Differences. The page's lines are aligned with each partner's by their longest common subsequence; lines that
+   either shares are template and deleted. A page that declares its article (`article`, `main`) keeps the lines
+   declared, shared or not, because passages that two articles share are text of both, and loses
+   all others, unless what the difference leaves outside is more than TEASER times as long: then the declared
+   element is a card, and the lines outside that are not shared stay too.
 
 Edge cases: null, empty and blank pages give an empty text; unclosed and stray tags end with
-their parent; a null url is a host of its own with an empty path; a page alone on its host keeps
-all its blocks; pages with equal urls are ordered by page_id; pages that share an id or have none
-share a partner or have none; an empty table gives no rows; extra columns are left out.
+their parent; a null url is a host of its own with an empty path; a page alone on its host, or with
+copies alone, has no partner and keeps all its blocks; pages with equal urls or ids are rows of
+their own; an empty table gives no rows; extra columns are left out.
 """
 
 from __future__ import annotations
 
 import html as entities
+import os
 import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+import xxhash
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from adjwalk.llm.tables import cut, table
+from adjwalk.llm.tables import cut, table, width
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
 _ATTRIBUTE = re.compile(r"([a-zA-Z-]+)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+)")
@@ -43,6 +46,7 @@ LABELS = frozenset(
     "ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent notice notices gdpr popup modal overlay newsletter subscribe signup sidebar sidebars side widget widgets menu nav navbar navigation breadcrumb breadcrumbs footer header masthead topbar comment comments disqus reply replies respond related recommended recommendations share sharing social pagination pager toolbar login search alert".split()
 )
 ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog form menu menubar toolbar".split())
+TEASER = 2
 _OWN_HEAD = frozenset("article post entry story content title main".split())
 
 
@@ -134,8 +138,6 @@ def blocks(page: str | None) -> list[tuple[str, bool]]:
 
 
 def _hashes(lines: list[str]) -> np.ndarray:
-    import xxhash
-
     return np.array([xxhash.xxh3_64_intdigest(x) for x in lines], np.uint64).view(np.int64)
 
 
@@ -172,80 +174,108 @@ def common(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return mask
 
 
-def difference(lines: list[tuple[str, bool]], own: np.ndarray, partner: np.ndarray | None) -> list[str]:
-    """Lines of the article: the declared ones, or else those that the partner does not share."""
+def difference(lines: list[tuple[str, bool]], own: np.ndarray, partners: list[np.ndarray]) -> tuple[list[str], int]:
+    """Lines of the article, and how many lines the partners share."""
     declared = np.array([d for _, d in lines], bool)
+    shared = np.zeros(len(lines), bool)
+    for other in partners:
+        if len(lines) and len(other):
+            shared |= common(own, other)
+    keep = ~shared
     if declared.any():
-        keep = declared
-    elif partner is not None and len(partner) and len(lines):
-        keep = ~common(own, partner)
-        if not keep.any():  # a copy of its partner has no template to tell
-            keep[:] = True
-    else:
-        keep = np.ones(len(lines), bool)
-    return [text for (text, _), k in zip(lines, keep) if k]
+        size = np.array([len(t) for t, _ in lines])
+        teaser = TEASER * size[declared].sum() < size[~declared & keep].sum()
+        keep = declared | keep if teaser else declared
+    elif not keep.any():  # all its lines are other pages' too: there is no template to tell
+        keep[:] = True
+    return [text for (text, _), k in zip(lines, keep) if k], int(shared.sum())
 
 
-def _lines(batches):
+def _parsed(batches):
+    """Each page's lines, which of them it declares, and their hashes."""
     for batch in batches:
-        found = [blocks(page) for page in batch.column(3).to_pylist()]
-        lines = pa.array([_hashes([t for t, _ in x]).tolist() for x in found], pa.list_(pa.int64()))
-        declared = pa.array([any(d for _, d in x) for x in found], pa.bool_())
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), lines, declared], ["page_id", "host", "path", "lines", "declared"])
+        found = [blocks(page) for page in batch.column(4).to_pylist()]
+        lines = pa.array([[t for t, _ in x] for x in found], pa.list_(pa.string()))
+        declared = pa.array([[d for _, d in x] for x in found], pa.list_(pa.bool_()))
+        hashes = pa.array([_hashes([t for t, _ in x]) for x in found], pa.list_(pa.int64()))
+        yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in range(4)], lines, declared, hashes], ["page_id", "url", "host", "path", "lines", "declared", "hashes"])
 
 
-def partners(pages: DataFrame) -> DataFrame:
-    """pages(page_id, host, path) -> page_id, partner_id: the nearest page by path, in the narrowest group that has one."""
-    folder = F.regexp_extract("path", r"^(.*/)[^/]*/?$", 1)
-    named = pages.select("page_id", "host", "path", folder.alias("folder"), F.regexp_extract("path", r"([^/]{0,2})[^/]*/?$", 1).alias("start"))
-    found, left = None, named
-    for keys in (["host", "folder", "start"], ["host", "folder"], ["host"]):
-        group = Window.partitionBy(*keys)
-        order = group.orderBy("path", "page_id")
-        near = F.coalesce(F.lag("page_id").over(order), F.lead("page_id").over(order))
-        paired = left.withColumn("partner_id", near)
-        some = paired.where("partner_id is not null").select("page_id", "partner_id")
-        found = some if found is None else found.unionByName(some)
-        left = paired.where("partner_id is null").drop("partner_id")
-    return found
+def _shared(a: str, b: str) -> int:
+    return len(os.path.commonprefix((a, b)))
 
 
-def _parsed(batches):
-    """The text of a page that declares its article, or else all its blocks."""
-    for batch in batches:
-        found = [blocks(page) for page in batch.column(2).to_pylist()]
-        declared = [any(d for _, d in x) for x in found]
-        texts = ["\n".join(t for t, d in x if d) if done else None for x, done in zip(found, declared)]
-        left = [None if done else [t for t, _ in x] for x, done in zip(found, declared)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(left, pa.list_(pa.string()))], ["page_id", "url", "text", "blocks"])
+def _neighbours(batches):
+    """Of pages in order of host and path: the nearest on either side with other lines, what the paths share, and whether the page stands at an end of this range."""
+    batches = [b for b in batches if len(b)]
+    if not batches:
+        return
+    held = pa.Table.from_batches(batches)
+    n = len(held)
+    rows, host, path, same = held["row"].to_numpy(), held["host"].to_pylist(), held["path"].to_pylist(), held["same"].to_numpy()
+    new = np.array([True, *[host[k] != host[k - 1] or same[k] != same[k - 1] for k in range(1, n)]])
+    first = np.maximum.accumulate(np.where(new, np.arange(n), 0))
+    last = np.append(np.flatnonzero(new)[1:], n)[np.cumsum(new) - 1]  # past the run of copies
+    out = [held["row"].combine_chunks()]
+    for other in (first - 1, last):
+        inside = [0 <= o < n and host[o] == h for o, h in zip(other.tolist(), host)]
+        share = np.array([_shared(path[k], path[other[k]]) if ok else -1 for k, ok in enumerate(inside)])
+        out += [pa.array(rows[np.clip(other, 0, n - 1)], mask=share < 0), pa.array(share)]
+    out += [*[held[c].combine_chunks() for c in ("host", "path", "same")], pa.array((first == 0) | (last == n))]
+    yield pa.RecordBatch.from_arrays(out, ["row", "before", "before_share", "after", "after_share", "host", "path", "same", "edge"])
+
+
+NEAR = "row long, before long, before_share long, after long, after_share long, host string, path string, same long, edge boolean"
+
+
+def partners(pages: DataFrame) -> DataFrame:
+    """pages(row, host, path, same) -> row, partner, share: the nearest before and after by path on the host whose `same` differs.
+
+    A range's first and last pages, and the copies that reach its ends (one of each kind goes on), meet those of the
+    other ranges in a second pass.
+    """
+    order = ["host", "path", "row"]
+    sorted_ = lambda df, n: df.select("row", "host", "path", "same").repartitionByRange(n, *order).sortWithinPartitions(*order).mapInArrow(_neighbours, NEAR)
+    inside = cut(sorted_(pages, width(pages.sparkSession)), "pairs")
+    ends = inside.where("edge")
+    # Of the copies at one end the first and the last in order stand for all: at most four pages a range.
+    kinds = ends.groupBy("host", "same").agg(F.min(F.struct("path", "row")).alias("x"), F.max(F.struct("path", "row")).alias("y"))
+    few = kinds.select("host", "same", F.explode(F.array_distinct(F.array("x", "y"))).alias("z")).select("z.row", "host", "z.path", "same")
+    best = [F.max_by(side, f"{side}_share").alias(side) for side in ("before", "after")] + [F.max(f"{side}_share").alias(f"{side}_share") for side in ("before", "after")]
+    met = sorted_(few, 1).groupBy("host", "same").agg(*best)
+    columns = ["row", "before", "before_share", "after", "after_share"]
+    found = inside.select(*columns).unionByName(ends.select("row", "host", "same").join(met, ["host", "same"]).select(*columns)).groupBy("row").agg(*best)
+    two = F.array(*[F.struct(F.col(side).alias("partner"), F.col(f"{side}_share").alias("share")) for side in ("before", "after")])
+    return found.select("row", F.explode(two).alias("x")).where("x.partner is not null").select("row", "x.partner", "x.share")
 
 
 def _differ(batches):
     for batch in batches:
-        texts = []
-        for own, other in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-            hashes = _hashes(own) if other else np.zeros(0, np.int64)
-            texts.append("\n".join(difference([(t, False) for t in own], hashes, np.array(other, np.int64) if other else None)))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string())], ["page_id", "url", "text"])
+        texts, shared = [], []
+        for lines, declared, own, other in zip(*[batch.column(k).to_pylist() for k in range(2, 6)]):
+            kept, n = difference(list(zip(lines, declared)), np.array(own, np.int64), [np.array(x, np.int64) for x in other or []])
+            texts.append("\n".join(kept))
+            shared.append(n)
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), batch.column(6), pa.array([len(x) for x in batch.column(2).to_pylist()], pa.int64()), pa.array(shared, pa.int64())], ["page_id", "url", "text", "partner_id", "n_lines", "n_shared"])
 
 
 def extract(pages: DataFrame) -> DataFrame:
-    """pages(page_id, url, html) -> page_id, url, text, n_chars.
+    """pages(page_id, url, html) -> page_id, url, text, n_chars, and partner_id, n_lines, n_shared.
 
-    Pages that declare their article never move; of the others the blocks do, once.
+    Pages are read once; of a partner only the hashes of its lines move.
     """
     url = F.coalesce("url", F.lit(""))
-    pages = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html")
     host = F.lower(F.regexp_extract(url, r"://([^/?#]*)", 1)).alias("host")
     path = F.regexp_extract(url, r"://[^/?#]*([^?#]*)", 1).alias("path")
-    lines = cut(pages.select("page_id", host, path, "html").mapInArrow(_lines, "page_id long, host string, path string, lines array<long>, declared boolean"), "lines")
-    pairs = partners(lines.select("page_id", "host", "path"))
-    pairs = pairs.join(lines.where("not declared").select("page_id"), "page_id", "left_semi")
-    other = pairs.join(lines.select(F.col("page_id").alias("partner_id"), "lines"), "partner_id").select(F.col("page_id").alias("__id"), "lines").dropDuplicates(["__id"])
-    parsed = pages.mapInArrow(_parsed, "page_id long, url string, text string, blocks array<string>")
-    left = parsed.where("text is null").join(other, F.col("page_id") == F.col("__id"), "left").select("page_id", "url", "blocks", "lines")
-    texts = parsed.where("text is not null").select("page_id", "url", "text").unionByName(left.mapInArrow(_differ, "page_id long, url string, text string"))
-    return texts.withColumn("n_chars", F.char_length("text").cast("long"))
+    plain = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", host, path, "html")
+    parsed = plain.mapInArrow(_parsed, "page_id long, url string, host string, path string, lines array<string>, declared array<boolean>, hashes array<long>")
+    parsed = cut(parsed.withColumn("row", F.monotonically_increasing_id()), "lines")
+    pairs = partners(parsed.select("row", "host", "path", F.xxhash64("hashes").alias("same")))
+    other = pairs.join(parsed.select(F.col("row").alias("partner"), F.col("hashes").alias("theirs"), F.col("page_id").alias("partner_id")), "partner")
+    other = other.groupBy("row").agg(F.collect_list("theirs").alias("theirs"), F.max_by("partner_id", F.struct("share", -F.col("partner"))).alias("partner_id"))
+    both = parsed.join(other, "row", "left").select("page_id", "url", "lines", "declared", "hashes", "theirs", "partner_id")
+    texts = both.mapInArrow(_differ, "page_id long, url string, text string, partner_id long, n_lines long, n_shared long")
+    return texts.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"), "partner_id", "n_lines", "n_shared")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
