@@ -145,6 +145,16 @@ def sql_follow(beta: dict[int, float], normalize: bool = True, z: str = "z", nam
     return f"{name} AS (SELECT seed AS target, node AS associate, sum(v * {sql_weights(beta)}) AS score FROM (SELECT gap, seed, node, {value} AS v FROM {z}) GROUP BY seed, node)"
 
 
+def sql_cosine(where: str = "", name: str = "scored") -> tuple[str, ...]:
+    """Cosine of follower counts: the seeds' rows and all norms are made before they meet."""
+    return (
+        f"norm AS MATERIALIZED (SELECT src, sqrt(sum(CAST(w AS DOUBLE) * w)) AS n FROM flow {where} GROUP BY src)",
+        f"mine AS MATERIALIZED (SELECT src, dst, w FROM flow {where} {'AND' if where else 'WHERE'} src IN (SELECT unit FROM seeds))",
+        f"dot AS MATERIALIZED (SELECT a.src AS target, b.src AS associate, sum(CAST(a.w AS DOUBLE) * b.w) AS d FROM mine a JOIN (SELECT * FROM flow {where}) b ON a.dst = b.dst GROUP BY a.src, b.src)",
+        f"{name} AS (SELECT target, associate, d / (x.n * y.n) AS score FROM dot JOIN norm x ON target = x.src JOIN norm y ON associate = y.src)",
+    )
+
+
 SQL_SHOWN = "SELECT target, associate, round(ln(score), 6) AS ln_score FROM scored WHERE score > 0"
 
 

@@ -9,11 +9,11 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from adjwalk.operators import baselines, experiments, graph, measure, sequences, swap, transition, truth, units
+from adjwalk.operators import baselines, experiments, follow, graph, measure, sequences, swap, transition, truth, units
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
 from adjwalk.sources.io import stored
-from adjwalk.workloads.common import SQL_SENTENCES, UNIT, counts, listed, prepared, sentences, sql_circle, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_
+from adjwalk.workloads.common import SQL_SENTENCES, UNIT, counts, listed, prepared, sentences, sql_circle, sql_cosine, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_
 
 QUERIES, ITEMS, SIDE = 70, 80, 20
 VARIANTS, MARKERS = 8, 10
@@ -253,8 +253,6 @@ def table1_listing(spark, sf_dir):
 )
 def table4_listing(spark, sf_dir):
     """Ten best followers and predecessors of five words."""
-    from adjwalk.operators import follow
-
     f, s = prepared(spark, sf_dir, (1, 2, 3), 5, 60, 3000)
     part = lambda d: listed(follow.top(f, s, direction=d)).select(F.lit(d).alias("direction"), "*")
     return part("forward").unionByName(part("backward"))
@@ -338,3 +336,138 @@ def growth_curve(spark, sf_dir):
 def work_predicted(spark, sf_dir):
     """Rows that the two joins of the seeded swap score will make."""
     return swap.work(*prepared(spark, sf_dir, (1, 2), QUERIES))
+
+
+# The rivals under the same measures, on all documents. A method stands where a corpus does in the experiments.
+_SQL_STOP = (
+    "stop AS MATERIALIZED (SELECT unit FROM (SELECT unnest(u) AS unit FROM seq) GROUP BY unit ORDER BY count(*) DESC, unit LIMIT 100)",
+    "without AS MATERIALIZED (SELECT corpus, doc_id, sid, list(u[i] ORDER BY i) AS u FROM (SELECT corpus, doc_id, sid, u, unnest(range(1, len(u) + 1)) AS i FROM planted) WHERE u[i] NOT IN (SELECT unit FROM stop) GROUP BY corpus, doc_id, sid)",
+)
+
+
+def _sql_edges_of(source: str, name: str) -> str:
+    return f"""{name} AS MATERIALIZED (
+      SELECT gap, u[i] AS src, u[i + gap] AS dst, count(*) AS w FROM (SELECT u, gap, unnest(range(1, len(u) - gap + 1)) AS i FROM {source}, (VALUES (1), (2), (3)) g(gap)) GROUP BY ALL)"""
+
+
+_SQL_TOKENS = "tok AS (SELECT 0 AS corpus, doc_id, sid, i - 1 AS pos, u[i] AS unit FROM (SELECT doc_id, sid, u, unnest(range(1, len(u) + 1)) AS i FROM seq))"
+_SQL_LIFT = "SELECT src AS target, dst AS associate, exp(ln(w * (SELECT sum(w) FROM flow WHERE gap = 1) / (ow * iw))) AS score FROM flow WHERE gap = 1 AND src IN (SELECT unit FROM seeds)"
+_SQL_COUNT = "SELECT src AS target, dst AS associate, CAST(w AS DOUBLE) AS score FROM flow WHERE gap = 1 AND src IN (SELECT unit FROM seeds)"
+_SQL_ONE_WAY = f"SELECT src AS target, dst AS associate, sum(pf * {sql_weights(FOLLOW_BETA)}) AS score FROM flow WHERE src IN (SELECT unit FROM seeds) GROUP BY src, dst"
+
+
+def _sql_swap_of(circle: str, norm: int = 1) -> str:
+    return f"SELECT i AS target, j AS associate, sum(trip / pow(CAST(nl AS DOUBLE) * nr, {norm}) * {sql_weights(SWAP_BETA)}) AS score FROM {circle} WHERE gap IN ({', '.join(map(str, SWAP_BETA))}) GROUP BY i, j"
+
+
+def _sql_methods(parts: dict[str, str]) -> str:
+    return "scored AS (" + " UNION ALL ".join(f"SELECT {k} AS corpus, target, associate, score FROM ({sql})" for k, sql in enumerate(parts.values())) + ")"
+
+
+def _sql_named(methods, select: str) -> str:
+    return f"SELECT CASE corpus {' '.join(f"WHEN {k} THEN '{n}'" for k, n in enumerate(methods))} END AS method, * EXCLUDE (corpus) FROM ({select})"
+
+
+_SUBSTITUTES = {
+    "swap": _sql_swap_of("circle"), "swap, not normalised": _sql_swap_of("circle", 0), "swap without stop units": _sql_swap_of("bare_circle"),
+    "cosine": "SELECT * FROM cosine", "count": _SQL_COUNT, "lift": _SQL_LIFT, "one way": _SQL_ONE_WAY,
+}
+_FOLLOWERS = {
+    "follow": f"SELECT seed AS target, node AS associate, sum(v * {sql_weights(FOLLOW_BETA)}) AS score FROM (SELECT gap, seed, node, z / sum(z) OVER (PARTITION BY gap, seed) AS v FROM z) GROUP BY seed, node",
+    "one way": _SQL_ONE_WAY, "count": _SQL_COUNT, "lift": _SQL_LIFT,
+}
+
+
+def _sql_substitutes(n: int, variants: int) -> tuple[str, ...]:
+    return (
+        SQL_SENTENCES, sql_bases(n), _SQL_TOKENS, sql_variants(variants), _sql_edges_of("planted", "edges"), sql_flow(), "seeds AS MATERIALIZED (SELECT unit || '~0' AS unit FROM base)", sql_circle(),
+        *_SQL_STOP, _sql_edges_of("without", "bare_edges"), sql_flow("bare_edges", "bare_flow"), sql_circle("bare_flow", name="bare_circle"), *sql_cosine("WHERE gap = 1", "cosine"), _sql_methods(_SUBSTITUTES),
+    )
+
+
+def _as_methods(parts: list):
+    out = None
+    for k, part in enumerate(parts):
+        part = part.select(F.lit(k).alias("corpus"), "target", "associate", "score")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _name(df, methods):
+    return df.withColumn("method", F.element_at(F.array(*[F.lit(n) for n in methods]), F.col("corpus") + 1)).drop("corpus")
+
+
+def _substitutes(spark, sf_dir, n, m):
+    """Scores of every method on all documents with planted variants, the bases and the vocabulary."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    vocab = stored(counts(seqs), "vocab")
+    base = bases(vocab, n)
+    planted = stored(truth.variants(seqs, base, m, *DRAWN), "planted")
+    wanted = base.select(F.concat(F.col("unit"), F.lit("~0")).alias("unit"))
+    f = stored(transition.flow(graph.build(planted, (1, 2, 3))), "flows")
+    stop = baselines.stop_units(vocab, 100).agg(F.collect_list("unit")).scalar()
+    bare = planted.withColumn("__stop", stop).withColumn("units", F.filter("units", lambda u: ~F.array_contains("__stop", u)))
+    g = stored(transition.flow(graph.build(bare, (1, 2))), "flows")
+    one = [
+        swap.score(f, wanted), swap.score(f, wanted, context_norm=0), swap.score(g, wanted), baselines.context_cosine(f, wanted),
+        baselines.count(f, wanted), baselines.lift(f, wanted), follow.one_way(f, wanted),
+    ]
+    return _as_methods(one), base, vocab
+
+
+@query("table2_baselines", with_(*_sql_substitutes(QUERIES, VARIANTS), f"truth AS (SELECT unit || '~0' AS target, unit || '~' || v AS associate FROM base, range(1, {VARIANTS}) t(v))", SQL_HITS, _sql_named(_SUBSTITUTES, sql_evaluate(QUERIES))))
+def table2_baselines(spark, sf_dir):
+    """MAP and precision of 70 planted words by the swap score and by what it is compared with."""
+    scores, base, _ = _substitutes(spark, sf_dir, QUERIES, VARIANTS)
+    return _name(experiments.evaluate(experiments.ranked(scores), truth.variant_truth(base, VARIANTS), QUERIES), _SUBSTITUTES)
+
+
+@query(
+    "table3_baselines",
+    with_(
+        *_sql_substitutes(ITEMS, 2), _ITEMS,
+        f"""best AS (SELECT * FROM (SELECT c.corpus, unit, choice.associate, score, row_number() OVER (PARTITION BY c.corpus, unit ORDER BY round(ln(score), 6) DESC NULLS LAST, choice.associate) AS r
+           FROM choice CROSS JOIN (SELECT unnest(range({len(_SUBSTITUTES)})) AS corpus) c LEFT JOIN scored s ON s.corpus = c.corpus AND s.target = choice.target AND s.associate = choice.associate) WHERE r = 1)""",
+        _sql_named(_SUBSTITUTES, _ACCURACY + " GROUP BY corpus"),
+    ),
+)
+def table3_baselines(spark, sf_dir):
+    """The choice test by the swap score and by what it is compared with."""
+    scores, base, vocab = _substitutes(spark, sf_dir, ITEMS, 2)
+    items = stored(truth.choice_items(base, vocab), "items")
+    methods = spark.range(len(_SUBSTITUTES)).select(F.col("id").cast("int").alias("corpus"))
+    return _name(experiments.choices(scores, methods, items), _SUBSTITUTES)
+
+
+@query("table3_factorized")
+def table3_factorized(spark, sf_dir):
+    """(method, n_items, accuracy, answered) of the choice test by cosines in latent spaces of the 3,000 most frequent units and those of the items."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    vocab = stored(counts(seqs), "vocab")
+    base, items = _items(vocab)
+    f = stored(transition.flow(graph.build(truth.variants(seqs, base, 2, *DRAWN), (1,))), "flows")
+    wanted = items.select("target", F.explode("choices").alias("associate"))
+    listed_units = baselines.stop_units(vocab, 3000).union(wanted.select("target")).union(wanted.select("associate")).distinct()
+    out = None
+    for rank in (4, 16):
+        found = measure.choice_accuracy(items, baselines.factorized(f, listed_units, rank, rounds=3, pairs=wanted))
+        part = found.select(F.lit(f"factorised, rank {rank}").alias("method"), "n_items", F.round("accuracy", 6).alias("accuracy"), F.round("answered", 6).alias("answered"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(
+    "table5_baselines",
+    with_(
+        SQL_SENTENCES, sql_bases(SIDE), _SQL_TOKENS, sql_successors(MARKERS, False), _sql_edges_of("planted", "edges"), sql_flow(), "seeds AS MATERIALIZED (SELECT unit FROM base)", sql_z(FOLLOW_ALPHA), _sql_methods(_FOLLOWERS),
+        f"truth AS (SELECT unit AS target, unit || '>' || v AS associate FROM base, range(0, {MARKERS}) t(v))", SQL_HITS, _sql_named(_FOLLOWERS, sql_evaluate(SIDE)),
+    ),
+)
+def table5_baselines(spark, sf_dir):
+    """MAP and precision of planted followers by round trips, one-way trips, counts and lift."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    base = bases(counts(seqs), SIDE)
+    f = stored(transition.flow(graph.build(truth.successors(seqs, base, MARKERS, *DRAWN), (1, 2, 3))), "flows")
+    s = base.select("unit")
+    scores = _as_methods([follow.score(f, s), follow.one_way(f, s), baselines.count(f, s), baselines.lift(f, s)])
+    return _name(experiments.evaluate(experiments.ranked(scores), truth.successor_truth(base, MARKERS), SIDE), _FOLLOWERS)

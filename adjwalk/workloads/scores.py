@@ -9,7 +9,7 @@ from adjwalk.operators import baselines, follow, graph, ranking, sequences, swap
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
 from adjwalk.workloads.common import (
-    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, counts, event_flows, flows, listed, prepared, sentences, shown, sql_circle, sql_edges, sql_flow, sql_follow,
+    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, counts, event_flows, flows, listed, prepared, sentences, shown, sql_circle, sql_cosine, sql_edges, sql_flow, sql_follow,
     sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_,
 )
 from adjwalk.workloads.graphs import SQL_BRANDS, brand_sequences
@@ -289,9 +289,7 @@ def base_pmi(spark, sf_dir):
     "base_cosine",
     with_(
         *_ONE,
-        "norm AS (SELECT src, sqrt(sum(CAST(w AS DOUBLE) * w)) AS n FROM flow GROUP BY src)",
-        "dot AS (SELECT a.src AS target, b.src AS associate, sum(CAST(a.w AS DOUBLE) * b.w) AS d FROM flow a JOIN flow b ON a.dst = b.dst WHERE a.src IN (SELECT unit FROM seeds) GROUP BY a.src, b.src)",
-        "scored AS (SELECT target, associate, d / (x.n * y.n) AS score FROM dot JOIN norm x ON target = x.src JOIN norm y ON associate = y.src)",
+        *sql_cosine(),
         "SELECT target, associate, round(score, 8) AS cosine FROM scored",
     ),
 )
