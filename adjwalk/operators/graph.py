@@ -62,6 +62,16 @@ def masses(edges: DataFrame) -> DataFrame:
     return ends.groupBy("gap", F.col("e.unit").alias("unit")).agg(side(F.when(out, F.col("w"))).alias("out_w"), F.count_if(out).alias("out_degree"), side(F.when(~out, F.col("w"))).alias("in_w"), F.count_if(~out).alias("in_degree"))
 
 
+def heavy(edges: DataFrame, least: int) -> DataFrame:
+    """Edges of at least this weight: the bound on the frontier of long walks. An approximation; `lost` tells what it leaves out."""
+    return edges.where(F.col("w") >= least)
+
+
+def lost(edges: DataFrame, least: int) -> DataFrame:
+    """(gap, dropped_mass): the share of weight below `least`."""
+    return edges.groupBy("gap").agg((F.sum(F.when(F.col("w") < least, F.col("w")).otherwise(0)) / F.sum("w")).alias("dropped_mass"))
+
+
 def transpose(edges: DataFrame) -> DataFrame:
     return edges.select("gap", F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
 

@@ -56,6 +56,13 @@ def circle_1(flows: DataFrame, seeds: DataFrame | None, pairs: DataFrame | None
     return r.join(left, KEY).select(*KEY, trip.alias("trip"), "n_left", "n_right")
 
 
+def mixed(circles: DataFrame, beta: Mapping[int, float], context_norm: int = 1) -> DataFrame:
+    """(target, associate, score) of circle_1's rows under other gap weights: the trips are made once for all of them."""
+    gaps = GapMix(beta)
+    part = F.col("trip") / F.pow(F.col("n_left").cast("double") * F.col("n_right"), F.lit(context_norm)) * gaps.weight(F.col("gap"))
+    return circles.where(F.col("gap").isin(gaps.live)).groupBy(F.col("i").alias("target"), F.col("j").alias("associate")).agg(F.sum(part).alias("score"))
+
+
 def _two_legs(flows, seeds, length, first, second, side):
     dist = walk.start(flows, seeds)
     for way in [first] * length + [second] * length:

@@ -68,3 +68,15 @@ def choice_items(bases: DataFrame, vocab: DataFrame, distractors: int = 3) -> Da
     answer = F.concat_ws("~", "unit", F.lit("1"))
     choices = F.array_sort(F.array_union("picked", F.array(answer)))
     return closest.select("item_id", F.concat_ws("~", "unit", F.lit("0")).alias("target"), choices.alias("choices"), answer.alias("answer"))
+
+
+def frequent_items(bases: DataFrame, frequent: DataFrame, distractors: int = 3) -> DataFrame:
+    """(item_id, target, choices, answer): `unit~0` against its twin and some of the frequent(unit) units, drawn by hash.
+
+    A score that favours frequent units fails these. frequent is a list of stated length.
+    """
+    pool = frequent.agg(F.collect_list("unit")).scalar()
+    drawn = F.array_sort(F.transform("__pool", lambda x: F.struct(F.md5(F.concat_ws(":", "unit", x)).alias("h"), x.alias("x"))))
+    answer = F.concat_ws("~", "unit", F.lit("1"))
+    picked = F.transform(F.slice(drawn, 1, distractors), lambda x: x["x"])
+    return bases.withColumn("__pool", pool).select(F.col("unit").alias("item_id"), F.concat_ws("~", "unit", F.lit("0")).alias("target"), F.array_sort(F.array_union(picked, F.array(answer))).alias("choices"), answer.alias("answer"))

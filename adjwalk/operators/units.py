@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 PLAIN = r"([\p{L}\p{N}]+)"
+STOP_MOST = 10_000
 INNER = r"([\p{L}\p{N}]+(?:['’-][\p{L}\p{N}]+)*)"
 
 
@@ -17,13 +18,15 @@ def units(text: Column, lower: bool = True, inner_punct: bool = False) -> Column
 
 
 def tokenize(df: DataFrame, text_col: str, *, lower: bool = True, inner_punct: bool = False, stop: DataFrame | None = None, stem: Callable[[Column], Column] | None = None) -> DataFrame:
-    """df plus `units`. stop(unit): units left out, a short list; stem: a function of a unit column, built in or a UDF."""
+    """df plus `units`. stop(unit): units left out, at most STOP_MOST; stem: a function of a unit column, built in or a UDF."""
     out = df.withColumn("units", F.coalesce(units(F.col(text_col), lower, inner_punct), F.array().cast("array<string>")))
     if stem is not None:
         out = out.withColumn("units", F.transform("units", stem))
     if stop is not None:
-        listed = stop.agg(F.collect_set("unit").alias("__stop"))
-        out = out.crossJoin(F.broadcast(listed)).withColumn("units", F.filter("units", lambda u: ~F.array_contains("__stop", u))).drop("__stop")
+        found = [r["unit"] for r in stop.select("unit").where("unit is not null").distinct().limit(STOP_MOST + 1).collect()]
+        if len(found) > STOP_MOST:
+            raise ValueError(f"a stop list has at most {STOP_MOST} units")
+        out = out.withColumn("units", F.filter("units", lambda u: ~u.isin(found)))  # Spark looks a long list up by hash
     return out
 
 

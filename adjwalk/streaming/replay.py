@@ -52,6 +52,27 @@ def to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(path)
 
 
+def add_up(stream: DataFrame, count, name: str = "edges") -> DataFrame:
+    """Sums over all batches of count(batch), whose last column is a number: each batch writes what it adds, once.
+
+    No batch rewrites what others counted; a repeated batch overwrites its own folder. Reading sums the
+    additions, which is the merge of graphs.
+    """
+    spark, path, made = stream.sparkSession, shared(stream.sparkSession, name), []
+
+    def put(batch: DataFrame, number: int) -> None:
+        added = count(batch)
+        added.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        made[:] = [added.schema]
+
+    run = stream.writeStream.foreachBatch(put).option("checkpointLocation", shared(spark, "progress")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    schema = made[0] if made else count(spark.createDataFrame([], stream.schema)).schema
+    found = spark.read.schema(schema).parquet(path) if made else spark.createDataFrame([], schema)
+    *keys, value = schema.names
+    return found.groupBy(*keys).agg(F.sum(value).cast(schema[value].dataType).alias(value))
+
+
 def keep_counts(counts: DataFrame, name: str = "edges") -> DataFrame:
     """The last state of a running aggregate: each batch's whole result replaces the one before."""
     spark, path = counts.sparkSession, shared(counts.sparkSession, name)

@@ -356,8 +356,12 @@ _SQL_COUNT = "SELECT src AS target, dst AS associate, CAST(w AS DOUBLE) AS score
 _SQL_ONE_WAY = f"SELECT src AS target, dst AS associate, sum(pf * {sql_weights(FOLLOW_BETA)}) AS score FROM flow WHERE src IN (SELECT unit FROM seeds) GROUP BY src, dst"
 
 
-def _sql_swap_of(circle: str, norm: int = 1) -> str:
-    return f"SELECT i AS target, j AS associate, sum(trip / pow(CAST(nl AS DOUBLE) * nr, {norm}) * {sql_weights(SWAP_BETA)}) AS score FROM {circle} WHERE gap IN ({', '.join(map(str, SWAP_BETA))}) GROUP BY i, j"
+def _sql_swap_of(circle: str, norm: int = 1, beta=SWAP_BETA) -> str:
+    return f"SELECT i AS target, j AS associate, sum(trip / pow(CAST(nl AS DOUBLE) * nr, {norm}) * {sql_weights(beta)}) AS score FROM {circle} WHERE gap IN ({', '.join(map(str, beta))}) GROUP BY i, j"
+
+
+def _sql_follow_of(z: str, beta) -> str:
+    return f"SELECT seed AS target, node AS associate, sum(v * {sql_weights(beta)}) AS score FROM (SELECT gap, seed, node, z / sum(z) OVER (PARTITION BY gap, seed) AS v FROM {z} WHERE gap IN ({', '.join(map(str, beta))})) GROUP BY seed, node"
 
 
 def _sql_methods(parts: dict[str, str]) -> str:
@@ -372,10 +376,12 @@ _SUBSTITUTES = {
     "swap": _sql_swap_of("circle"), "swap, not normalised": _sql_swap_of("circle", 0), "swap without stop units": _sql_swap_of("bare_circle"),
     "cosine": "SELECT * FROM cosine", "count": _SQL_COUNT, "lift": _SQL_LIFT, "one way": _SQL_ONE_WAY,
 }
-_FOLLOWERS = {
-    "follow": f"SELECT seed AS target, node AS associate, sum(v * {sql_weights(FOLLOW_BETA)}) AS score FROM (SELECT gap, seed, node, z / sum(z) OVER (PARTITION BY gap, seed) AS v FROM z) GROUP BY seed, node",
-    "one way": _SQL_ONE_WAY, "count": _SQL_COUNT, "lift": _SQL_LIFT,
+_FOLLOWERS = {"follow": _sql_follow_of("z", FOLLOW_BETA), "one way": _SQL_ONE_WAY, "count": _SQL_COUNT, "lift": _SQL_LIFT}
+_MIXES = {"K=1": {1: 1.0}, "K=2, .8 .2": SWAP_BETA, "K=2, .5 .5": {1: 0.5, 2: 0.5}, "K=3, .7 .2 .1": FOLLOW_BETA}
+_WALKS = {
+    "s=1, K=1": ({1: 1.0}, {1: 1.0}), "s=1, K=3": ({1: 1.0}, FOLLOW_BETA), "s=2, K=1": (FOLLOW_ALPHA, {1: 1.0}), "s=2, K=3": (FOLLOW_ALPHA, FOLLOW_BETA), "s=2 only, K=3": ({2: 1.0}, FOLLOW_BETA),
 }
+_LENGTHS = {"short_z": {1: 1.0}, "z": FOLLOW_ALPHA, "long_z": {2: 1.0}}
 
 
 def _sql_substitutes(n: int, variants: int) -> tuple[str, ...]:
@@ -471,3 +477,69 @@ def table5_baselines(spark, sf_dir):
     s = base.select("unit")
     scores = _as_methods([follow.score(f, s), follow.one_way(f, s), baselines.count(f, s), baselines.lift(f, s)])
     return _name(experiments.evaluate(experiments.ranked(scores), truth.successor_truth(base, MARKERS), SIDE), _FOLLOWERS)
+
+
+@query(
+    "table2_mixes",
+    with_(
+        SQL_SENTENCES, sql_bases(QUERIES), _SQL_TOKENS, sql_variants(VARIANTS), _sql_edges_of("planted", "edges"), sql_flow(), "seeds AS MATERIALIZED (SELECT unit || '~0' AS unit FROM base)", sql_circle(),
+        _sql_methods({n: _sql_swap_of("circle", beta=b) for n, b in _MIXES.items()}),
+        f"truth AS (SELECT unit || '~0' AS target, unit || '~' || v AS associate FROM base, range(1, {VARIANTS}) t(v))", SQL_HITS, _sql_named(_MIXES, sql_evaluate(QUERIES)),
+    ),
+)
+def table2_mixes(spark, sf_dir):
+    """How the gap weights move MAP and precision of substitutes."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    base = bases(counts(seqs), QUERIES)
+    f = stored(transition.flow(graph.build(truth.variants(seqs, base, VARIANTS, *DRAWN), (1, 2, 3))), "flows")
+    circles = stored(swap.circle_1(f, base.select(F.concat(F.col("unit"), F.lit("~0")).alias("unit"))), "circles")
+    scores = _as_methods([swap.mixed(circles, beta) for beta in _MIXES.values()])
+    return _name(experiments.evaluate(experiments.ranked(scores), truth.variant_truth(base, VARIANTS), QUERIES), _MIXES)
+
+
+@query(
+    "table5_mixes",
+    with_(
+        SQL_SENTENCES, sql_bases(SIDE), _SQL_TOKENS, sql_successors(MARKERS, False), _sql_edges_of("planted", "edges"), sql_flow(), "seeds AS MATERIALIZED (SELECT unit FROM base)",
+        *[sql_z(alpha, name=z) for z, alpha in _LENGTHS.items()],
+        _sql_methods({n: _sql_follow_of(next(z for z, x in _LENGTHS.items() if x == a), b) for n, (a, b) in _WALKS.items()}),
+        f"truth AS (SELECT unit AS target, unit || '>' || v AS associate FROM base, range(0, {MARKERS}) t(v))", SQL_HITS, _sql_named(_WALKS, sql_evaluate(SIDE)),
+    ),
+)
+def table5_mixes(spark, sf_dir):
+    """How walk lengths and gap weights move MAP and precision of followers."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    base = bases(counts(seqs), SIDE)
+    f = stored(transition.flow(graph.build(truth.successors(seqs, base, MARKERS, *DRAWN), (1, 2, 3))), "flows")
+    scores = _as_methods([follow.score(f, base.select("unit"), alpha, beta) for alpha, beta in _WALKS.values()])
+    return _name(experiments.evaluate(experiments.ranked(scores), truth.successor_truth(base, MARKERS), SIDE), _WALKS)
+
+
+_BIAS = {"swap": _sql_swap_of("circle"), "swap, not normalised": _sql_swap_of("circle", 0), "count": _SQL_COUNT, "one way": _SQL_ONE_WAY}
+FREQUENT = 100
+
+
+@query(
+    "table3_frequency",
+    with_(
+        SQL_SENTENCES, sql_bases(ITEMS), _SQL_TOKENS, sql_variants(2), _sql_edges_of("planted", "edges"), sql_flow(), "seeds AS MATERIALIZED (SELECT unit || '~0' AS unit FROM base)", sql_circle(), _sql_methods(_BIAS),
+        f"pool AS MATERIALIZED (SELECT unit AS other FROM (SELECT unit, count(*) AS n FROM (SELECT unnest(u) AS unit FROM seq) GROUP BY unit) WHERE unit NOT IN (SELECT unit FROM base) ORDER BY n DESC, unit LIMIT {FREQUENT})",
+        """choice AS (SELECT unit, unit || '~0' AS target, other AS associate FROM (SELECT unit, other, row_number() OVER (PARTITION BY unit ORDER BY md5(unit || ':' || other), other) AS r FROM base, pool) WHERE r <= 3
+           UNION ALL SELECT unit, unit || '~0', unit || '~1' FROM base)""",
+        f"""best AS (SELECT * FROM (SELECT c.corpus, unit, choice.associate, score, row_number() OVER (PARTITION BY c.corpus, unit ORDER BY round(ln(score), 6) DESC NULLS LAST, choice.associate) AS r
+           FROM choice CROSS JOIN (SELECT unnest(range({len(_BIAS)})) AS corpus) c LEFT JOIN scored s ON s.corpus = c.corpus AND s.target = choice.target AND s.associate = choice.associate) WHERE r = 1)""",
+        _sql_named(_BIAS, _ACCURACY + " GROUP BY corpus"),
+    ),
+)
+def table3_frequency(spark, sf_dir):
+    """The choice test against very frequent words: what the division by context pairs is meant for."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    vocab = stored(counts(seqs), "vocab")
+    base = bases(vocab, ITEMS)
+    items = stored(truth.frequent_items(base, baselines.stop_units(vocab.join(base.select("unit"), "unit", "left_anti"), FREQUENT)), "items")
+    f = stored(transition.flow(graph.build(truth.variants(seqs, base, 2, *DRAWN), (1, 2, 3))), "flows")
+    wanted = items.select(F.col("target").alias("i"), F.explode("choices").alias("j"))
+    s = items.select(F.col("target").alias("unit"))
+    scores = _as_methods([swap.score(f, s, pairs=wanted), swap.score(f, s, context_norm=0, pairs=wanted), baselines.count(f, s), follow.one_way(f, s)])
+    methods = spark.range(len(_BIAS)).select(F.col("id").cast("int").alias("corpus"))
+    return _name(experiments.choices(scores, methods, items), _BIAS)

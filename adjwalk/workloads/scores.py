@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from adjwalk.operators import baselines, follow, graph, ranking, sequences, swap, transition
 from adjwalk.plans.mix import FOLLOW_ALPHA, FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
+from adjwalk.sources.io import stored
 from adjwalk.workloads.common import (
     SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, counts, event_flows, flows, listed, prepared, sentences, shown, sql_circle, sql_cosine, sql_edges, sql_flow, sql_follow,
     sql_seeds, sql_swap, sql_top, sql_weights, sql_z, table, with_,
@@ -80,22 +81,27 @@ def swap_squared_norm(spark, sf_dir):
     return shown(swap.score(*_pair(spark, sf_dir), context_norm=2))
 
 
+_LENGTH_PARTS = (
+    _M("m1", "f", "b"),
+    _M("n1", "b", "f"),
+    "r1 AS (SELECT x.gap, x.i, y.j, count(*) AS c FROM f x JOIN b y ON x.gap = y.gap AND x.j = y.i GROUP BY x.gap, x.i, y.j)",
+    "l1 AS (SELECT x.gap, x.i, y.j, count(*) AS c FROM b x JOIN f y ON x.gap = y.gap AND x.j = y.i GROUP BY x.gap, x.i, y.j)",
+    "r2 AS (SELECT x.gap, x.i, y.i AS j, count(*) AS c FROM f2 x JOIN f2 y ON x.gap = y.gap AND x.j = y.j GROUP BY x.gap, x.i, y.i)",
+    "l2 AS (SELECT x.gap, x.i, y.i AS j, count(*) AS c FROM b2 x JOIN b2 y ON x.gap = y.gap AND x.j = y.j GROUP BY x.gap, x.i, y.i)",
+    *[
+        f"""t{k} AS (SELECT m.gap, m.i, m.j, m.p * nt.p * n.p * mt.p / (r.c * l.c) AS t FROM {m} m JOIN {n} n USING (gap, i, j)
+        JOIN {m} mt ON m.gap = mt.gap AND m.i = mt.j AND m.j = mt.i JOIN {n} nt ON m.gap = nt.gap AND m.i = nt.j AND m.j = nt.i
+        JOIN r{k} r ON m.gap = r.gap AND m.i = r.i AND m.j = r.j JOIN l{k} l ON m.gap = l.gap AND m.i = l.i AND m.j = l.j)"""
+        for k, m, n in ((1, "m1", "n1"), (2, "m", "n"))
+    ],
+)
+
+
 @query(
     "swap_length_mix",
     with_(
         *_EVENT_M,
-        _M("m1", "f", "b"),
-        _M("n1", "b", "f"),
-        "r1 AS (SELECT x.gap, x.i, y.j, count(*) AS c FROM f x JOIN b y ON x.gap = y.gap AND x.j = y.i GROUP BY x.gap, x.i, y.j)",
-        "l1 AS (SELECT x.gap, x.i, y.j, count(*) AS c FROM b x JOIN f y ON x.gap = y.gap AND x.j = y.i GROUP BY x.gap, x.i, y.j)",
-        "r2 AS (SELECT x.gap, x.i, y.i AS j, count(*) AS c FROM f2 x JOIN f2 y ON x.gap = y.gap AND x.j = y.j GROUP BY x.gap, x.i, y.i)",
-        "l2 AS (SELECT x.gap, x.i, y.i AS j, count(*) AS c FROM b2 x JOIN b2 y ON x.gap = y.gap AND x.j = y.j GROUP BY x.gap, x.i, y.i)",
-        *[
-            f"""t{k} AS (SELECT m.gap, m.i, m.j, m.p * nt.p * n.p * mt.p / (r.c * l.c) AS t FROM {m} m JOIN {n} n USING (gap, i, j)
-            JOIN {m} mt ON m.gap = mt.gap AND m.i = mt.j AND m.j = mt.i JOIN {n} nt ON m.gap = nt.gap AND m.i = nt.j AND m.j = nt.i
-            JOIN r{k} r ON m.gap = r.gap AND m.i = r.i AND m.j = r.j JOIN l{k} l ON m.gap = l.gap AND m.i = l.i AND m.j = l.j)"""
-            for k, m, n in ((1, "m1", "n1"), (2, "m", "n"))
-        ],
+        *_LENGTH_PARTS,
         "parts AS (SELECT gap, i, j, 0.5 * t AS t FROM t1 UNION ALL SELECT gap, i, j, 0.3 * t FROM t2 UNION ALL SELECT DISTINCT gap, i, i, 0.2::DOUBLE FROM f)",
         f"scored AS (SELECT i AS target, j AS associate, sum(t * {sql_weights(SWAP_BETA)}) AS score FROM parts GROUP BY i, j)",
         SQL_SHOWN,
@@ -105,6 +111,39 @@ def swap_length_mix(spark, sf_dir):
     return shown(swap.score(event_flows(spark, sf_dir, (1, 2)), _all_types(spark, sf_dir), alpha={0: 0.2, 1: 0.5, 2: 0.3}))
 
 
+LEAST, LONG_ALPHA = 20, {1: 0.6, 2: 0.4}
+_HEAVY = (
+    SQL_SENTENCES, sql_edges(1, 2), f"kept AS MATERIALIZED (SELECT * FROM edges WHERE w >= {LEAST})", sql_flow("kept"),
+    "f AS MATERIALIZED (SELECT gap, src AS i, dst AS j, pf AS p FROM flow)", "b AS MATERIALIZED (SELECT gap, dst AS i, src AS j, pb AS p FROM flow)",
+    _M("f2", "f", "f"), _M("b2", "b", "b"), _M("m", "f2", "b2"), _M("n", "b2", "f2"),
+)
+_HEAVY_SEEDS = f"seeds AS MATERIALIZED (SELECT unit FROM (SELECT DISTINCT src AS unit FROM flow WHERE src IN (SELECT dst FROM flow)) ORDER BY md5(unit), unit LIMIT {N})"
+
+
+@query(
+    "swap_length_mix_documents",
+    with_(
+        *_HEAVY, _HEAVY_SEEDS, *_LENGTH_PARTS,
+        f"parts AS (SELECT gap, i, j, {LONG_ALPHA[1]} * t AS t FROM t1 UNION ALL SELECT gap, i, j, {LONG_ALPHA[2]} * t FROM t2)",
+        f"scored AS (SELECT i AS target, j AS associate, sum(t * {sql_weights(SWAP_BETA)}) AS score FROM parts WHERE i IN (SELECT unit FROM seeds) GROUP BY i, j)",
+        SQL_SHOWN,
+    ),
+)
+def swap_length_mix_documents(spark, sf_dir):
+    """Trips of one and two steps on documents, over the edges of weight LEAST and more: that bound keeps the frontier of the long walks small."""
+    seqs = stored(sentences(spark, sf_dir), "sequences")
+    f = stored(transition.flow(graph.heavy(graph.build(seqs, (1, 2)), LEAST)), "flows")
+    both = f.select(F.col("src").alias("unit")).distinct().join(f.select(F.col("dst").alias("unit")).distinct(), "unit", "left_semi")
+    wanted = stored(both.orderBy(F.md5("unit"), "unit").limit(N), "seeds")
+    return shown(swap.score(f, wanted, alpha=LONG_ALPHA))
+
+
+@query("swap_weight_loss", with_(SQL_SENTENCES, sql_edges(1, 2), f"SELECT gap, round(sum(CASE WHEN w < {LEAST} THEN w ELSE 0 END) / sum(w), 9) AS dropped_mass FROM edges GROUP BY gap"))
+def swap_weight_loss(spark, sf_dir):
+    """The share of edge weight that the bound on weights leaves out."""
+    return graph.lost(graph.build(sentences(spark, sf_dir), (1, 2)), LEAST).select("gap", F.round("dropped_mass", 9).alias("dropped_mass"))
+
+
 @query("swap_score", with_(*_SWAP, sql_swap(SWAP_BETA), SQL_SHOWN))
 def swap_score(spark, sf_dir):
     return shown(swap.score(*_pair(spark, sf_dir)))

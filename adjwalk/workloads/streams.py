@@ -61,9 +61,9 @@ def stream_late(spark, sf_dir):
 
 @query("stream_graph", with_(SQL_SENTENCES, sql_edges(1, 2), "SELECT * FROM edges"))
 def stream_graph(spark, sf_dir):
-    """The gap graphs of documents, counted as files of documents arrive."""
+    """The gap graphs of documents: each batch of arriving files adds its counts."""
     docs = replay.source(spark, sf_dir, "documents", schemas.DOCUMENTS)
-    return replay.keep_counts(graphs.edge_counts(graphs.document_pairs(docs, (1, 2))))
+    return replay.add_up(docs, lambda batch: graphs.edge_counts(graphs.document_pairs(batch, (1, 2))))
 
 
 _PASSED = SQL_EVENTS.replace("FROM events", "FROM events WHERE epoch_us(ts) <= ((SELECT max(epoch_us(ts)) FROM events) // 1000 - 3600000) * 1000")

@@ -24,7 +24,7 @@ def duck(small):
     return con
 
 
-HEAVY = {"table5_syn", "growth_syn", "growth_para", "growth_toefl", "toefl_report", "table2_para_raw", "toefl_accuracy"}  # the same plans as their siblings
+HEAVY = {"table5_syn", "growth_syn", "growth_para", "growth_toefl", "table2_para_raw"}  # the same plans as their siblings
 
 
 @pytest.mark.parametrize("name", sorted(set(catalog.queries()) - HEAVY))
