@@ -396,4 +396,19 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(table(spark, sf_dir, "documents"))
 
 
-ORACLE = None
+ORACLE = rf"""
+WITH RECURSIVE word AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+), element AS MATERIALIZED (
+  SELECT DISTINCT doc_id, array_to_string(w[i:i + {SIZE - 1}], ' ') AS e FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - {SIZE - 1}, least(len(w), 1)) + 1)) AS i FROM word)
+), size AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM element GROUP BY doc_id),
+pair AS (
+  SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS c FROM element a JOIN element b ON a.e = b.e AND a.doc_id < b.doc_id GROUP BY 1, 2
+), link AS MATERIALIZED (
+  SELECT u, v FROM pair JOIN size x ON u = x.doc_id JOIN size y ON v = y.doc_id WHERE {THRESHOLD.denominator} * c >= {THRESHOLD.numerator} * (x.n + y.n - c)
+), both_ways AS MATERIALIZED (SELECT u, v FROM link UNION ALL SELECT v, u FROM link),
+reach AS (SELECT u AS a, u AS b FROM both_ways UNION SELECT a, v FROM reach JOIN both_ways ON b = u),
+least AS (SELECT a, min(b) AS b FROM reach GROUP BY a)
+SELECT d.doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, coalesce(b, d.doc_id) AS component_id
+FROM documents d LEFT JOIN size ON d.doc_id = size.doc_id LEFT JOIN least ON d.doc_id = a
+"""
