@@ -243,7 +243,8 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memo
     found = cut(ranked.withColumn("kind", kind).where("kind is not null").select("kind", "anchor", "doc_id", "start", "count"))
     wanted = found.where("kind = 'sort'").groupBy("doc_id").agg(F.collect_list(F.struct("anchor", "start", "count")).alias("wanted"))
     texts = wanted.join(docs, "doc_id").select("doc_id", "text", "wanted").mapInArrow(_slice_texts(window), "anchor long, doc_id long, start long, count long, body binary")
-    sorted_out = texts.repartition(width(spark), "anchor").mapInArrow(_sort_shard(window, memory), SPANS)
+    # Twice the session's width: a sort holds several arrays of its shard's length.
+    sorted_out = texts.repartition(2 * width(spark), "anchor").mapInArrow(_sort_shard(window, memory), SPANS)
     plain = found.where("kind <> 'sort'").select("doc_id", "start", F.when(F.col("kind") == "cell", F.col("count") + window - 1).otherwise(F.col("count")).alias("count"))
     return plain.unionByName(sorted_out)
 
