@@ -1,7 +1,8 @@
 """Corpus pipeline: five stages from raw documents to a mixed training corpus.
 
 Each stage reads what the one before wrote. The first four return the columns of documents; the
-last adds how often each document that is left goes into the mix.
+last adds how often each document that is left goes into the mix. Stages judge rows: null and repeated
+ids, null, empty and very long texts and extra columns are as good as any; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from adjwalk.llm import decontaminate, jaccard_join, rule_ensemble, source_mix, suffix_dedup
-from adjwalk.llm.tables import shared_folder, table
+from adjwalk.llm.tables import known_id, shared_folder, table
 
 
 def drop_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,9 +38,17 @@ def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document with its words in the mix."""
-    plan = source_mix.mix(docs).withColumnRenamed("doc_id", "__id").dropDuplicates(["__id"])
-    return docs.join(plan, F.col("doc_id").eqNullSafe(F.col("__id")), "left").drop("__id")
+    """Every row with its words in the mix.
+
+    Rows that share id and length share the least of their plans; a null id is one of its own by its
+    text; a column that has the name of one of the plan's makes way for it.
+    """
+    plan = source_mix.mix(docs.withColumn("doc_id", known_id()))
+    made = [c for c in plan.columns if c != "doc_id"]
+    one = plan.groupBy(F.col("doc_id").alias("__id"), F.col("size").alias("__size")).agg(F.min(F.struct(*made)).alias("__plan"))
+    names = [F.col(f"`{c}`") for c in docs.columns if c not in made]
+    sized = docs.withColumn("__id", known_id()).withColumn("__size", source_mix.words(F.col("text")))
+    return sized.join(one, ["__id", "__size"], "left").select(*names, "__plan.*")
 
 
 STAGES = [
