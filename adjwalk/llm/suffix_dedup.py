@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.llm import octets
 from adjwalk.llm.induced import Scratch, sort_suffixes
-from adjwalk.llm.tables import NO_ID, cut, given_id, known_ids, table, width
+from adjwalk.llm.tables import cut, given_id, known_id, known_ids, table, width
 
 WINDOW, GRAM, PIECE = 100, 24, 1 << 20
 U = np.uint64
@@ -227,10 +227,14 @@ def _sort_shard(window: int, memory: int):
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memory: int = 96 << 20) -> DataFrame:
     """docs(doc_id, text) -> (doc_id, start, count): byte spans to remove; they may overlap."""
+    return _spans(known_ids(docs), window, gram, memory)
+
+
+def _spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, memory: int = 96 << 20) -> DataFrame:
+    """The spans of docs whose ids are known: their ids can't be null, so this join with the texts and a later one share one exchange."""
     if not 0 < gram <= window:
         raise ValueError("the gram must fit the window")
     spark = docs.sparkSession
-    docs = known_ids(docs)  # never null, so that both joins with the texts share one exchange
     cells = docs.mapInArrow(_find_cells(window, gram), CELLS)
     same = Window.partitionBy("anchor", "content").orderBy("doc_id", "start")
     shared = Window.partitionBy("anchor")
@@ -254,7 +258,7 @@ def _cut_texts(make, names):
         for batch in batches:
             buf, offs = octets.buffer(batch.column("text"))
             raw = buf.tobytes()
-            spans = batch.column("spans")
+            spans = batch.column("__spans" if "__spans" in batch.schema.names else "spans")
             flat = spans.flatten()
             bounds = spans.offsets.to_numpy()
             bounds = bounds - bounds[0]
@@ -299,31 +303,40 @@ def _digest(batches):
         yield pa.RecordBatch.from_arrays([ids, pa.array(size, pa.int64()), pa.array(removed, pa.int64()), pa.array(n, pa.int64()), pa.array(digest, pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
-def _strip(batches):
+def _strip(names):
     def make(kept, size, removed, n):
-        return b"".join(kept).decode("utf-8", "ignore") if removed else None
+        return b"".join(kept).decode("utf-8", "ignore")
 
-    for (ids,), out in _cut_texts(make, ["doc_id"])(batches):
-        yield pa.RecordBatch.from_arrays([ids, pa.array(out, pa.string())], ["doc_id", "stripped"])
+    def run(batches):
+        at = names.index("text")
+
+        def noted():
+            for batch in batches:
+                seen.append(batch.column("text").is_null())
+                yield batch
+
+        seen: list[pa.Array] = []
+        for columns, out in _cut_texts(make, names)(noted()):
+            columns[at] = pa.array(out, pa.string(), mask=np.array(seen.pop(0)))
+            yield pa.RecordBatch.from_arrays(columns, names)
+
+    return run
 
 
 def digest_repeats(docs: DataFrame, **options) -> DataFrame:
     """One row per document: sizes before and removed, spans, and the hash of what is kept."""
     docs = known_ids(docs)
-    out = _with_spans(docs, repeated_spans(docs, **options)).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    out = _with_spans(docs, _spans(docs, **options)).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     return out.withColumn("doc_id", given_id("doc_id"))
 
 
 def strip_repeats(docs: DataFrame, **options) -> DataFrame:
     """docs with the repeats cut out of `text` (broken characters at a cut go too); other columns as they were."""
-    names = docs.columns
-    plain = known_ids(docs)
-    spans = repeated_spans(plain, **options).groupBy("doc_id").agg(F.collect_list(F.struct("start", "count")).alias("spans"))
-    done = plain.join(spans, "doc_id").select("doc_id", "text", "spans").mapInArrow(_strip, "doc_id long, stripped string")
-    done = done.select(F.col("doc_id").alias("__id"), F.col("stripped").alias("__stripped"))
-    stand_in = F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61))
-    joined = docs.join(done.dropDuplicates(["__id"]), F.coalesce(F.col("doc_id").cast("long"), stand_in) == F.col("__id"), "left")
-    return joined.withColumn("text", F.coalesce("__stripped", "text")).select(*[f"`{c}`" for c in names])
+    spans = _spans(known_ids(docs), **options).groupBy(F.col("doc_id").alias("__id")).agg(F.collect_list(F.struct("start", "count")).alias("spans"))
+    spans = spans.withColumnRenamed("spans", "__spans")
+    joined = docs.withColumn("__id", known_id()).join(spans, "__id", "left").drop("__id")
+    empty = F.array().cast("array<struct<start:bigint,count:bigint>>")
+    return joined.withColumn("__spans", F.coalesce("__spans", empty)).mapInArrow(_strip(docs.columns), docs.schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

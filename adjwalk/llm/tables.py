@@ -36,7 +36,7 @@ NO_ID = 1 << 62
 
 def known_id() -> Column:
     """doc_id, or where it is null a stand-in above all given ids, from a hash of the text."""
-    return F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID) + F.pmod(F.xxhash64("text"), F.lit(1 << 61)))
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID) + F.xxhash64("text").bitwiseAND((1 << 61) - 1))
 
 
 def known_ids(docs: DataFrame) -> DataFrame:
