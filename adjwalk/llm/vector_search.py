@@ -7,10 +7,13 @@ inner products; codes are found by coordinate descent over the subspaces, codewo
 weighted least squares of the same loss.
 
 Index: every row gets its cell and its code. Cells are split into blocks of rows, so one vector
-repeated in a third of all rows fills many blocks. Search: a query probes the cells of largest
-centroid score, in blocks of queries against blocks of rows; the sums of its table entries rank
-the rows of a block, the best `rerank` of them are scored exactly in double precision from the original
-vectors, and the best `k` of each block meet per query.
+repeated in a third of all rows fills many blocks; every row keeps how far its code is from it.
+Search: a query meets every block of rows; the sums of its table entries rank the rows of a block, and
+the best `rerank` of them are scored exactly in double precision from the original vectors. The k-th of these
+scores is a floor: a row's score is at most that of its code plus the lengths of the query and of the code's error
+multiplied, so rows whose bound is under the floor are out and all others are scored exactly too. The best
+`k` of each block meet per query. So no row is missed, whatever the vectors are; codes that fit badly
+cost exact scores. `probed` under 1 leaves out the cells of least centroid score: an approximation.
 
 Broadcast: centroids and codewords, at most CELLS * d + 16 * d numbers.
 
@@ -32,7 +35,8 @@ from pyspark.sql import functions as F
 from adjwalk.llm.tables import cut, table, width
 
 K, EVERY, SAMPLE, CELLS, RERANK = 20, 20, 8192, 64, 60
-PROBED = 0.7  # share of the cells that a query looks into
+PROBED = 1.0  # share of the cells that a query looks into; under 1 rows are missed
+SLACK = 1e-9  # share of the lengths that rounding may add to a bound
 ROWS, QUERIES = 4096, 1024  # rows and queries of one block
 THRESHOLD = 0.2  # inner products under this share of the norms don't matter to the loss
 
@@ -138,10 +142,15 @@ class Quantiser:
         cell = _nearest(x, self.centroids)
         return cell, self._codes(self._rest(x, cell), x)
 
+    def errors(self, x: np.ndarray, cell: np.ndarray, codes: np.ndarray) -> np.ndarray:
+        """How far each row is from what its cell and code say."""
+        said = self.words[np.arange(len(self.words))[None], codes].reshape(len(x), -1)
+        return np.linalg.norm(self._rest(x, cell) - said, axis=1)
+
     def tables(self, q: np.ndarray) -> np.ndarray:
         """(queries, subspaces, 16): what each codeword adds to the score."""
         parts = np.pad(q, ((0, 0), (0, self.pad))).reshape(len(q), -1, 2)
-        return np.einsum("qmd,mwd->qmw", parts, self.words).astype(np.float32)
+        return np.einsum("qmd,mwd->qmw", parts, self.words)
 
 
 def _pack(codes: np.ndarray) -> np.ndarray:
@@ -177,7 +186,8 @@ def _index(shared):
             for lo in range(0, len(rows), 4096):
                 part = x[lo : lo + 4096]
                 cell, codes = model.encode(part)
-                yield pa.RecordBatch.from_arrays([pa.array(ids[lo : lo + 4096]), pa.array(cell.astype(np.int32)), _binary(_pack(codes)), _binary(part)], ["vec_id", "cell", "code", "vector"])
+                columns = [pa.array(ids[lo : lo + 4096]), pa.array(cell.astype(np.int32)), _binary(_pack(codes)), pa.array(model.errors(part, cell, codes)), _binary(part)]
+                yield pa.RecordBatch.from_arrays(columns, ["vec_id", "cell", "code", "error", "vector"])
 
     return run
 
@@ -207,22 +217,23 @@ def _meet(shared, k: int, rerank: int):
             ids, code, x = rows["vec_id"].to_numpy(), _unpack(_array(rows["code"], np.uint8, (len(model.words) + 1) // 2), len(model.words)), _array(rows["vector"], np.float64, model.d)
             names, q = queries["query_id"].to_numpy(), _array(queries["query"], np.float64, model.d)
             centroid = model.centroids[int(rows["cell"][0].as_py())]
+            spread = rows["error"].to_numpy() + SLACK * (np.linalg.norm(x, axis=1) + rows["error"].to_numpy() + np.linalg.norm(centroid))
+            long = np.linalg.norm(q, axis=1)
             step = max(1, (1 << 19) // len(ids))
             for lo in range(0, len(q), step):
                 part = q[lo : lo + step]
                 tables = model.tables(part)
-                rough = np.repeat((part @ centroid).astype(np.float32)[:, None], len(ids), axis=1)
+                rough = np.repeat((part @ centroid)[:, None], len(ids), axis=1)
                 for j in range(len(model.words)):
                     rough += tables[:, j][:, code[:, j]]
                 for i in range(len(part)):
-                    near = rough[i]
-                    if len(ids) > rerank:
-                        limit = np.partition(near, len(ids) - rerank)[len(ids) - rerank]
-                        over = np.flatnonzero(near > limit)
-                        near = np.concatenate((over, np.flatnonzero(near == limit)[: rerank - len(over)]))
-                    else:
-                        near = np.arange(len(ids))
-                    near = near[ids[near] != names[lo + i]]
+                    other = ids != names[lo + i]
+                    if len(ids) > rerank > k:
+                        some = np.argpartition(-rough[i], rerank)[:rerank]
+                        some = some[other[some]]
+                        floor = np.sort((x[some] * part[i]).sum(axis=1))[-k] if len(some) >= k else -np.inf
+                        other &= ~(rough[i] + long[lo + i] * spread < floor)
+                    near = np.flatnonzero(other)
                     score = (x[near] * part[i]).sum(axis=1)
                     top = np.lexsort((ids[near], -score))[:k]
                     out["query_id"].append(np.full(len(top), names[lo + i]))
@@ -253,7 +264,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, rerank: int = RER
     shared = spark.sparkContext.broadcast(model)
     probes = max(min(16, len(model.centroids)), math.ceil(probed * len(model.centroids)))
     vectors, queries = vectors.where("vec_id is not null"), queries.where("query_id is not null")
-    index = cut(vectors.select("vec_id", "embedding").mapInArrow(_index(shared), "vec_id long, cell int, code binary, vector binary"), "index")
+    index = cut(vectors.select("vec_id", "embedding").mapInArrow(_index(shared), "vec_id long, cell int, code binary, error double, vector binary"), "index")
     asked = queries.select("query_id", "embedding").mapInArrow(_probes(shared, probes), "query_id long, cells array<int>, query binary")
     asked = cut(asked, "queries")
     # At most CELLS rows each: how many blocks a cell and its queries are dealt into.
@@ -270,7 +281,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, rerank: int = RER
     probing = probing.select("*", salt("query_id", "query_blocks").alias("query_block"), every("row_blocks").alias("row_block"))
     key = ["cell", "row_block", "query_block"]
     left = probing.select(*key, "query_id", "query").repartition(width(spark), *key).groupBy(*key)
-    right = rows.select(*key, "vec_id", "code", "vector").repartition(width(spark), *key).groupBy(*key)
+    right = rows.select(*key, "vec_id", "code", "error", "vector").repartition(width(spark), *key).groupBy(*key)
     found = left.cogroup(right).applyInArrow(_meet(shared, k, rerank), "query_id long, vec_id long, score double")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
