@@ -142,6 +142,11 @@ def scan(files: DataFrame, templates=TEMPLATES, least: float = LEAST) -> DataFra
     if not marked.isEmpty():
         both = own.unionByName(file_licences(marked, least=least))
         own = both.groupBy("id").agg(F.max_by("licence", "cosine").alias("licence"), F.max("cosine").alias("cosine"))
+    return inherited(files, own)
+
+
+def inherited(files: DataFrame, own: DataFrame) -> DataFrame:
+    """files(id, folder, is_licence_file) and own(id, licence, cosine) -> id, folder, licence, how, cosine."""
     here = files.select("id", "folder", "is_licence_file").join(own, "id", "left")
     here = cut(here, "files")
     folders = here.where("licence is not null and coalesce(is_licence_file, true)").groupBy("folder").agg(F.min(F.struct("id", "licence")).alias("least"))
@@ -165,7 +170,8 @@ def folder_of() -> Column:
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     files = docs.select(F.col("doc_id").cast("long").alias("id"), folder_of().alias("folder"), F.lit(None).cast("boolean").alias("is_licence_file"), "text")
-    return scan(files).withColumnRenamed("id", "doc_id")
+    # Without file names no row is marked as a licence file, so there is none to compare as a whole.
+    return inherited(files, own_licences(files.select("id", "text"))).withColumnRenamed("id", "doc_id")
 
 
 def _oracle() -> str:

@@ -52,3 +52,10 @@ def test_no_licence_files(spark):
     blank = license_scan.placed(spark.createDataFrame([(1, "a/LICENSE", None), (1, "a/LICENSE", ""), (2, "a/b", "x")], "id long, path string, text string"))
     assert blank.where(F.col("is_licence_file")).count() == 2
     assert [r["licence"] for r in license_scan.scan(blank.dropDuplicates(["id"])).collect()] == [None, None]
+
+
+def test_query_has_no_stage_that_changes_nothing(spark, small, monkeypatch):
+    """The documents have no file names, so the query compares no licence files as a whole and doesn't look for any."""
+    monkeypatch.setattr(license_scan, "file_licences", None)
+    monkeypatch.setattr(license_scan, "scan", None)
+    assert license_scan.query(spark, small).count() == spark.read.parquet(f"{small}/documents.parquet").count()
