@@ -6,13 +6,13 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from adjwalk.functions import udfs
-from adjwalk.operators import graph, measure, relational, units
+from adjwalk.operators import graph, measure, near, relational, units
 from adjwalk.plans.mix import FOLLOW_BETA, SWAP_BETA
 from adjwalk.registry import query
 from adjwalk.sources import io
 from adjwalk.workloads import measures
 from adjwalk.workloads.common import (
-    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, UNIT, edges, event_flows, event_sequences, flows, seeds, sql_circle, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap,
+    SQL_EVENTS, SQL_SENTENCES, SQL_SHOWN, UNIT, around, edges, event_flows, event_sequences, flows, seeds, sql_circle, sql_edges, sql_flow, sql_follow, sql_seeds, sql_swap,
     sql_z, table, with_,
 )
 
@@ -337,18 +337,17 @@ def grouped_matrix(spark, sf_dir):
 
 @query("sql_swap", with_(SQL_SENTENCES, sql_edges(1, 2), sql_flow(), sql_seeds(10), sql_circle(), sql_swap(SWAP_BETA), SQL_SHOWN))
 def sql_swap_text(spark, sf_dir):
-    """The swap score as SQL over the views flow and seeds."""
+    """The swap score as SQL over the view of the contexts that the seeds share with other units."""
     return spark.sql(
         """
-        WITH r AS (SELECT a.gap, a.src AS i, b.src AS j, sum(a.w * b.w / b.in_w) AS r, count(*) AS nr, first(a.out_w) AS oi, first(b.out_w) AS oj
-                   FROM {flow} a JOIN {flow} b ON a.gap = b.gap AND a.dst = b.dst WHERE a.src IN (SELECT unit FROM {seeds}) GROUP BY a.gap, a.src, b.src),
-             l AS (SELECT a.gap, a.dst AS i, b.dst AS j, sum(a.w * b.w / b.out_w) AS l, count(*) AS nl, first(a.in_w) AS ii, first(b.in_w) AS ij
-                   FROM {flow} a JOIN {flow} b ON a.gap = b.gap AND a.src = b.src WHERE a.dst IN (SELECT unit FROM {seeds}) GROUP BY a.gap, a.dst, b.dst)
-        SELECT i AS target, j AS associate, round(ln(sum(CASE r.gap WHEN 1 THEN :b1 ELSE :b2 END * pow(r * l, 2) / (CAST(oi AS DOUBLE) * oj * ii * ij) / (CAST(nr AS DOUBLE) * nl))), 6) AS ln_score
-        FROM r JOIN l USING (gap, i, j) GROUP BY i, j""",
+        WITH c AS (SELECT gap, i, j, sum(CASE WHEN right THEN wi * w / near_in END) AS r, count_if(right) AS nr, sum(CASE WHEN NOT right THEN wi * w / near_out END) AS l, count_if(NOT right) AS nl,
+                          first(out_i) AS oi, first(out_j) AS oj, first(in_i) AS ii, first(in_j) AS ij
+                   FROM {shared} GROUP BY gap, i, j),
+             s AS (SELECT i AS target, j AS associate, sum(CASE gap WHEN 1 THEN :b1 ELSE :b2 END * pow(r * l, 2) / (CAST(oi AS DOUBLE) * oj * ii * ij) / (CAST(nr AS DOUBLE) * nl)) AS score
+                   FROM c WHERE nr > 0 AND nl > 0 GROUP BY i, j)
+        SELECT target, associate, round(ln(score), 6) AS ln_score FROM s WHERE score > 0""",
         args={"b1": SWAP_BETA[1], "b2": SWAP_BETA[2]},
-        flow=flows(spark, sf_dir, (1, 2)),
-        seeds=seeds(spark, sf_dir, 10),
+        shared=near.contexts(*around(spark, sf_dir, (1, 2), 10)),
     )
 
 

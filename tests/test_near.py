@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from adjwalk.operators import follow, graph, near, swap, transition
 from adjwalk.sources import io
-from adjwalk.workloads import common, measures, scores
+from adjwalk.workloads import common, measures, relational, scores
 
 
 @pytest.fixture(scope="module")
@@ -98,3 +98,17 @@ def test_more_seeds_than_one_pass_takes(spark, seqs, monkeypatch):
     found = near.follow(seqs, near.masses(seqs, (1, 2)), wanted, (1, 2), beta={1: 0.8, 2: 0.2})
     want = follow.score(transition.flow(graph.build(seqs, (1, 2))), wanted, beta={1: 0.8, 2: 0.2})
     assert rows_of(found) == near_to(rows_of(want))
+
+
+def test_sql_swap_stores_no_flow(spark, small, monkeypatch):
+    made = []
+    keep = lambda df, purpose: (made.append(purpose), io.stored(df, purpose))[1]
+    for module in (common, near):
+        monkeypatch.setattr(module, "stored", keep)
+    found = relational.sql_swap_text(spark, small)
+    assert "masses" in made and "documents.parquet" not in "".join(found.inputFiles())
+
+
+def test_pieces_are_read_into_units_once(spark, small):
+    plan = common.sentences(spark, small).select("units")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("regexp_extract_all") == 1
