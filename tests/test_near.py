@@ -112,3 +112,28 @@ def test_sql_swap_stores_no_flow(spark, small, monkeypatch):
 def test_pieces_are_read_into_units_once(spark, small):
     plan = common.sentences(spark, small).select("units")._jdf.queryExecution().executedPlan().toString()
     assert plan.count("regexp_extract_all") == 1
+
+
+@pytest.mark.parametrize("most", [2, 4])
+@pytest.mark.parametrize("busy", [1, 1 << 18])
+def test_capped_flows_are_those_of_the_whole_graph(seqs, monkeypatch, most, busy):
+    monkeypatch.setattr(near, "BUSY", busy)
+    f = transition.flow(graph.build(seqs, (1, 2)))
+    few = lambda end: f.groupBy("gap", end).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") <= most).drop("n")
+    want = rows_of(f.join(few("src"), ["gap", "src"], "left_semi").join(few("dst"), ["gap", "dst"], "left_semi").select(f.columns))
+    assert want and rows_of(near.capped(seqs, (1, 2), most)) == near_to(want)
+
+
+def test_capped_counts_neighbours_of_frequent_units(spark):
+    rows = ["x y " * 30, "p q", "p q", *[f"m v{i}" for i in range(12)], *[f"n w{i % 3}" for i in range(40)]]
+    found = near.capped(spark.createDataFrame([(t.split(),) for t in rows], "units array<string>"), (1,), 8)
+    assert {(r["src"], r["dst"], r["w"]) for r in found.collect()} == {("x", "y", 30), ("y", "x", 29), ("p", "q", 2), ("n", "w0", 14), ("n", "w1", 13), ("n", "w2", 13)}
+
+
+def test_capped_swap_stores_no_flow_of_the_whole_graph(spark, small, monkeypatch):
+    made = []
+    keep = lambda df, purpose: (made.append(purpose), io.stored(df, purpose))[1]
+    for module in (scores, near):
+        monkeypatch.setattr(module, "stored", keep)
+    scores.swap_all_capped(spark, small)
+    assert made == ["sequences", "sides", "capped"]
