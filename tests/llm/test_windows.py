@@ -30,6 +30,18 @@ def test_anchors_are_alike_in_slices_of_any_size():
     assert all((a == b[second]).all() for a, b in zip((alone[0], alone[1], alone[3], alone[4]), (both[0], both[1], both[3], both[4])))
 
 
+def test_only_cells_that_may_share_a_window_are_sorted(spark):
+    rng = random.Random(8)
+    some = lambda k: "".join(rng.choices("abcdefghijklmnop ", k=k))
+    short, long = some(45), some(112)
+    apart = [(k, some(150) + short + some(150)) for k in range(8)]
+    alike = [(k + 8, some(150) + long + some(150)) for k in range(8)]
+    kinds = lambda texts: {r["doc_id"] for r in suffix_dedup._kinds(spark.createDataFrame(texts, "doc_id long, text string"), 100, 24).collect() if r["kind"] == "sort"}
+    assert kinds(apart) == set() and kinds(apart + alike) == {k for k, _ in alike}
+    got = rows(suffix_dedup.digest_repeats(spark.createDataFrame(apart + alike, "doc_id long, text string")))
+    assert got == brute_repeats(apart + alike, 100) and sum(r[1] for r in got.values()) >= 7 * 112
+
+
 def test_revisits_go_by_id_and_payload(spark):
     a, b = "a" * 1500, "b" * 1200
     pages = spark.createDataFrame([(1, None, a), (5, None, a), (1, None, b), (None, None, a), (None, None, b[:50])], "page_id long, url string, html string")
