@@ -1,5 +1,7 @@
 """Scores of few seeds need no flow of the whole graph and equal those made from it."""
 
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -137,3 +139,9 @@ def test_capped_swap_stores_no_flow_of_the_whole_graph(spark, small, monkeypatch
         monkeypatch.setattr(module, "stored", keep)
     scores.swap_all_capped(spark, small)
     assert made == ["sequences", "sides", "capped"]
+
+
+def test_scores_with_totals_deal_the_places_once(spark, seqs, seeds):
+    vocab = near.masses(seqs, (1, 2))
+    plan = near.follow(seqs, vocab, seeds, (1, 2), {1: 0.7, 2: 0.3}, {1: 0.8, 2: 0.2})._jdf.queryExecution().executedPlan().toString()
+    assert "posexplode" not in plan and "Exchange hashpartitioning(node" not in plan
