@@ -145,3 +145,15 @@ def test_scores_with_totals_deal_the_places_once(spark, seqs, seeds):
     vocab = near.masses(seqs, (1, 2))
     plan = near.follow(seqs, vocab, seeds, (1, 2), {1: 0.7, 2: 0.3}, {1: 0.8, 2: 0.2})._jdf.queryExecution().executedPlan().toString()
     assert "posexplode" not in plan and "Exchange hashpartitioning(node" not in plan
+
+
+def test_stored_tables_leave_no_exchange_behind(spark):
+    manager = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    held = lambda: manager.getAllFiles().size()
+    io.stored(spark.range(5), "warm")
+    before = held()
+    io.stored(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), "counts")
+    until = time.time() + 20
+    while held() > before and time.time() < until:
+        time.sleep(0.2)
+    assert held() <= before
