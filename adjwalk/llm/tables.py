@@ -8,6 +8,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from adjwalk.sources.io import released
 
 BATCH = 8 << 20
 
@@ -92,7 +93,8 @@ def cut(df: DataFrame, purpose: str = "cut") -> DataFrame:
     """Write df as a table in the shared folder and read it again: a lost executor never needs its lineage."""
     bound_batches(df.sparkSession)
     path = shared_folder(df.sparkSession, purpose)
-    df.write.parquet(path)
+    with released(df.sparkSession):
+        df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
