@@ -26,6 +26,11 @@ def _planted(seqs: DataFrame, bases: DataFrame, change, *keys: str) -> DataFrame
     return seqs.withColumn("__few", few).withColumn("__head", head).withColumn("units", F.transform("units", one)).drop("__few", "__head")
 
 
+def holding(seqs: DataFrame, bases: DataFrame) -> DataFrame:
+    """The seqs(units) that hold a base."""
+    return seqs.where(F.arrays_overlap("units", bases.agg(F.collect_list("unit")).scalar()))
+
+
 def variants(seqs: DataFrame, bases: DataFrame, m: int, *keys: str) -> DataFrame:
     """seqs(keys..., units) with each occurrence of a base split by hash into `unit~0` .. `unit~(m-1)`."""
     return _planted(seqs, bases, lambda u, base, draw: F.when(base, F.concat_ws("~", u, F.pmod(draw, F.lit(m)).cast("string"))).otherwise(u), *keys)
