@@ -172,11 +172,11 @@ def _items(vocab):
 def _choices(spark, sf_dir, wanted_corpora=(0, *experiments.STEPS)):
     """(corpus, target, associate, score) of the items' choices alone, the corpora and the items."""
     seqs = corpora(spark, sf_dir)
-    base, items = _items(documents_counts(seqs))
-    f = stored(experiments.grown(varied(seqs, base, 2), (1, 2), wanted_corpora), "flows")
-    wanted = items.select(F.col("target").alias("i"), F.explode("choices").alias("j"))
-    scores = experiments.swap_scores(f, items.select(F.col("target").alias("unit")), SWAP_BETA, pairs=wanted)
-    return scores, f.select(F.floor(F.col("gap") / experiments.FOLD).cast("int").alias("corpus")).distinct(), items
+    vocab = nested_masses(seqs, wanted_corpora)
+    base, items = _items(vocab.where("n_occ > 0"))
+    wanted = stored(items.select(F.col("target").alias("i"), F.explode("choices").alias("j")), "wanted")
+    scores = nested.of_pairs(*planting(seqs, vocab, base, 2, wanted_corpora), wanted, (1, 2), wanted_corpora, SWAP_BETA)
+    return scores, nested.paired(vocab, wanted_corpora), items
 
 
 @query("table3_choice", _choice_sql(_ACCURACY + " GROUP BY corpus"))

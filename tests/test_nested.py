@@ -74,7 +74,7 @@ def test_blocks_cut_batches_anywhere_and_keep_the_best(monkeypatch, most):
     assert found[0] == found[1] == found[2] == [("s", "s", score(9)), ("s", "c", score(5)), ("s", "a", score(2))]
 
 
-@pytest.mark.parametrize("name", ["growth_para"])
+@pytest.mark.parametrize("name", ["growth_para", "growth_toefl"])
 def test_growth_stores_no_flow_of_the_corpora(spark, small, monkeypatch, name):
     made = []
     keep = lambda df, purpose: (made.append(purpose), io.stored(df, purpose))[1]
